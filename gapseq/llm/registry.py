@@ -2,7 +2,16 @@
 
 from __future__ import annotations
 
+from gapseq.llm.decontamination import OP2_SQL, op2_decontamination
+from gapseq.llm.license_scan import OP3_SQL, op3_licenses
 from gapseq.llm.spot_fingerprints import op1_fingerprints
 
-QUERIES = {"op1_fingerprints": op1_fingerprints}
-ORACLES: dict[str, str] = {}
+QUERIES = {
+    "op1_fingerprints": op1_fingerprints,
+    "op2_decontamination": op2_decontamination,
+    "op3_licenses": op3_licenses,
+}
+ORACLES = {
+    "op2_decontamination": OP2_SQL,
+    "op3_licenses": OP3_SQL,
+}
