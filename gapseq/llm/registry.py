@@ -2,16 +2,23 @@
 
 from __future__ import annotations
 
+from gapseq.llm.byte_bpe import op6_byte_bpe
+from gapseq.llm.chat_format import OP10_SQL, op10_chat_format
 from gapseq.llm.decontamination import OP2_SQL, op2_decontamination
 from gapseq.llm.license_scan import OP3_SQL, op3_licenses
+from gapseq.llm.sharding import op5_sharding
 from gapseq.llm.spot_fingerprints import op1_fingerprints
 
 QUERIES = {
     "op1_fingerprints": op1_fingerprints,
     "op2_decontamination": op2_decontamination,
     "op3_licenses": op3_licenses,
+    "op5_sharding": op5_sharding,
+    "op6_byte_bpe": op6_byte_bpe,
+    "op10_chat_format": op10_chat_format,
 }
 ORACLES = {
     "op2_decontamination": OP2_SQL,
     "op3_licenses": OP3_SQL,
+    "op10_chat_format": OP10_SQL,
 }
