@@ -6,6 +6,7 @@ from gapseq.llm.byte_bpe import op6_byte_bpe
 from gapseq.llm.chat_format import OP10_SQL, op10_chat_format
 from gapseq.llm.decontamination import OP2_SQL, op2_decontamination
 from gapseq.llm.license_scan import OP3_SQL, op3_licenses
+from gapseq.llm.quality_classifier import op8_quality
 from gapseq.llm.secret_scan import op7_secrets
 from gapseq.llm.sharding import op5_sharding
 from gapseq.llm.spot_fingerprints import op1_fingerprints
@@ -17,6 +18,7 @@ QUERIES = {
     "op5_sharding": op5_sharding,
     "op6_byte_bpe": op6_byte_bpe,
     "op7_secrets": op7_secrets,
+    "op8_quality": op8_quality,
     "op10_chat_format": op10_chat_format,
 }
 ORACLES = {
