@@ -5,6 +5,7 @@ from __future__ import annotations
 from gapseq.llm.byte_bpe import op6_byte_bpe
 from gapseq.llm.chat_format import OP10_SQL, op10_chat_format
 from gapseq.llm.decontamination import OP2_SQL, op2_decontamination
+from gapseq.llm.jaccard_join import op9_jaccard_join
 from gapseq.llm.license_scan import OP3_SQL, op3_licenses
 from gapseq.llm.quality_classifier import op8_quality
 from gapseq.llm.secret_scan import op7_secrets
@@ -19,6 +20,7 @@ QUERIES = {
     "op6_byte_bpe": op6_byte_bpe,
     "op7_secrets": op7_secrets,
     "op8_quality": op8_quality,
+    "op9_jaccard_join": op9_jaccard_join,
     "op10_chat_format": op10_chat_format,
 }
 ORACLES = {
