@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from gapseq.llm.byte_bpe import op6_byte_bpe
 from gapseq.llm.chat_format import OP10_SQL, op10_chat_format
+from gapseq.llm.class_lm import op4_class_lm
 from gapseq.llm.decontamination import OP2_SQL, op2_decontamination
 from gapseq.llm.jaccard_join import op9_jaccard_join
 from gapseq.llm.license_scan import OP3_SQL, op3_licenses
@@ -16,6 +17,7 @@ QUERIES = {
     "op1_fingerprints": op1_fingerprints,
     "op2_decontamination": op2_decontamination,
     "op3_licenses": op3_licenses,
+    "op4_class_lm": op4_class_lm,
     "op5_sharding": op5_sharding,
     "op6_byte_bpe": op6_byte_bpe,
     "op7_secrets": op7_secrets,
