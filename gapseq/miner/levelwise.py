@@ -8,11 +8,9 @@ For sequences of up to 63 positions; longer ones take the other strategies.
 
 from __future__ import annotations
 
-import tempfile
-import uuid
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -21,9 +19,7 @@ from gapseq.kernel import Pattern
 from gapseq.miner.planner import Job
 from gapseq.model import to_bitmaps
 from gapseq.pattern import decoded
-
-CANDIDATE = "pid int, code int, kind string, child int, free_known boolean"
-
+from gapseq.plans.shared import written
 
 @dataclass
 class Node:
@@ -36,27 +32,15 @@ class Node:
     free_count: int = 0
 
 
-def _shared(spark: SparkSession) -> str:
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    return named or spark.sparkContext._jsc.sc().getCheckpointDir().getOrElse(None) or tempfile.mkdtemp(prefix="gapseq-")
-
-
-def _written(df: DataFrame, folder: str, name: str) -> DataFrame:
-    path = f"{folder.rstrip('/')}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
-
-
 def levels(seqs: DataFrame, job: Job, on_cut=None):
     """Yields the surviving nodes level by level, as lists."""
     spark = seqs.sparkSession
-    folder = _shared(spark)
     codes = F.create_map(*[x for k, i in enumerate(job.items) for x in (F.lit(i), F.lit(k))]) if job.items else None
     if codes is None:
         return
     usable = [k for k, i in enumerate(job.items) if job.automaton is None or job.prune.regex != "items" or i in job.automaton.used]
     bitmaps = to_bitmaps(seqs).where(F.col("item").isin(list(job.items))).select("cid", "weight", F.element_at(codes, F.col("item")).alias("code"), "bits")
-    bitmaps = _written(bitmaps.repartition("cid"), folder, "bitmaps")
+    bitmaps = written(bitmaps.repartition("cid"), "bitmaps")
     counts = {r.code: r.n for r in bitmaps.groupBy("code").agg(F.sum("weight").alias("n")).collect()}
     frequent = [c for c in usable if counts.get(c, 0) >= job.threshold]
     nodes: list[Node] = []
@@ -90,7 +74,7 @@ def levels(seqs: DataFrame, job: Job, on_cut=None):
         sums = grown.groupBy("pid", "code", "kind").agg(F.sum("weight").alias("free_n"), F.sum(F.when(F.col("gap") != 0, F.col("weight")).otherwise(0)).alias("gap_n")).collect()
         nodes, frontier = _next(nodes, sums, grown, job, on_cut, usable)
         if nodes:
-            frontier = _written(frontier, folder, "frontier")
+            frontier = written(frontier, "frontier")
             yield nodes
         size += 1
 
