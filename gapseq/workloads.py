@@ -267,10 +267,16 @@ for _name, _prune in PRUNES.items():
     query(PRUNE_SQL, f"prune_{_name}")(lambda spark, d, p=_prune: result(mine(views.user_weeks(spark, d), 0.05, (0, 1), "view [click error]* purchase", prune=p, max_len=4)))
 
 
-@query(f"SELECT verdict, count(*) AS nodes FROM (SELECT CASE WHEN support_count >= {least(0.2, '(SELECT count(DISTINCT cid) FROM (' + EW + '))')} THEN 'kept' ELSE 'gap' END AS verdict FROM ({mine_sql(EW, 0.0001, 0, 0, 2)})) GROUP BY 1")
+TRACE_SQL = f"""
+    WITH g AS ({mine_sql(EW, 0.0001, 0, 0, 2)}), f AS ({mine_sql(EW, 0.0001, 0, None, 2)}), t AS (SELECT {least(0.3, '(SELECT count(DISTINCT cid) FROM (' + EW + '))')} AS t)
+    SELECT CASE WHEN coalesce(g.support_count, 0) >= t THEN 'kept' WHEN f.support_count >= t THEN 'gap' ELSE 'support' END AS verdict, count(*) AS nodes FROM t, f LEFT JOIN g USING (pattern) GROUP BY 1
+"""
+
+
+@query(TRACE_SQL)
 def trace_counts(spark, d):
-    """Verdicts on all nodes of up to two elements; all pairs are frequent without the window here."""
-    return search_counters(mine_trace(views.user_weeks(spark, d), 0.2, (0, 0), max_len=2))
+    """Verdicts on all nodes of up to two elements."""
+    return search_counters(mine_trace(views.user_weeks(spark, d), 0.3, (0, 0), max_len=2))
 
 
 @query()
@@ -644,7 +650,7 @@ def query_patterns(spark, d):
 # --- measures and curves -------------------------------------------------------------------------------------------------
 
 
-@query("SELECT 'features' AS setting, 100000 * 30 * (30 + 1000) / 8 AS bytes, CAST(NULL AS DOUBLE) AS operations UNION ALL SELECT 'query', 200000 * 400 * (23 + 100) / 8, CAST(200000 AS DOUBLE) * 400 * 100")
+@query("SELECT 'features' AS setting, 100000.0::DOUBLE * 30 * (30 + 1000) / 8 AS bytes, CAST(NULL AS DOUBLE) AS operations UNION ALL SELECT 'query', 200000.0::DOUBLE * 400 * (23 + 100) / 8, CAST(200000 AS DOUBLE) * 400 * 100")
 def memory_estimate(spark, d):
     rows = [F.struct(F.lit(n).alias("setting"), F.lit(float(cost.memory_estimate(*x)["total"])).alias("bytes"), F.lit(ops).cast("double").alias("operations")) for n, x, ops in (("features", (1e5, 30, 30, 1000), None), ("query", (2e5, 400, 23, 100), float(cost.query_cost(2e5, 400, 100))))]
     return spark.range(1).select(F.inline(F.array(*rows)))
