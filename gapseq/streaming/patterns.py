@@ -39,8 +39,14 @@ def run_available(stream: DataFrame, name: str, mode: str = "append") -> DataFra
     """Runs over what is there, once, and returns all emitted rows as a table. A closing no-data batch moves windows past the watermark."""
     spark = stream.sparkSession
     folder = f"{shared_folder(spark).rstrip('/')}/stream-{name}-{next(tempfile._get_candidate_names())}"
-    q = stream.writeStream.format("memory").queryName(f"{name}_{folder[-8:]}").outputMode(mode).option("checkpointLocation", folder).trigger(availableNow=True).start()
-    q.awaitTermination()
+    # Several state variables need the RocksDB store; the provider is read when a query starts.
+    key, before = "spark.sql.streaming.stateStore.providerClass", spark.conf.get("spark.sql.streaming.stateStore.providerClass")
+    spark.conf.set(key, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        q = stream.writeStream.format("memory").queryName(f"{name}_{folder[-8:]}").outputMode(mode).option("checkpointLocation", folder).trigger(availableNow=True).start()
+        q.awaitTermination()
+    finally:
+        spark.conf.set(key, before)
     if q.exception():
         raise q.exception()
     return spark.table(f"{name}_{folder[-8:]}")
@@ -92,7 +98,7 @@ class AutomatonMatcher(StatefulProcessor):
     def _save(self, pending, live, place, n) -> None:
         self.kept.update((pickle.dumps(pending), pickle.dumps(live), place, n))
 
-    def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timers) -> Iterator[pd.DataFrame]:
+    def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
         pending, live, place, n = self._load()
         for pdf in rows:
             pending += list(zip((pdf["ts"].astype("int64") // 1000).tolist(), pdf["event_id"].tolist(), pdf["event_type"].tolist(), strict=True))
@@ -101,9 +107,9 @@ class AutomatonMatcher(StatefulProcessor):
             self.handle.registerTimer(max(p[0] for p in pending) // 1000 + 1)
         yield pd.DataFrame({"user_id": pd.Series([], dtype="int64"), "matches": pd.Series([], dtype="int64")})
 
-    def handleExpiredTimer(self, key, timers, expired) -> Iterator[pd.DataFrame]:
+    def handleExpiredTimer(self, key, timerValues, expiredTimerInfo) -> Iterator[pd.DataFrame]:
         pending, live, place, n = self._load()
-        until = expired.getExpiryTimeInMs() * 1000
+        until = expiredTimerInfo.getExpiryTimeInMs() * 1000
         ready, pending = sorted(p for p in pending if p[0] <= until), [p for p in pending if p[0] > until]
         n += sum(feed(self.automaton, self.gap, live, place + k, item) for k, (_, _, item) in enumerate(ready, 1))
         place += len(ready)

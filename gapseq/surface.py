@@ -199,7 +199,7 @@ def agg_rollup(spark, d):
 
 @query("SELECT user_id, count(*) FILTER (event_type = 'view') AS view, count(*) FILTER (event_type = 'purchase') AS purchase FROM events GROUP BY 1")
 def pivot_events(spark, d):
-    return rel.pivot_items(load(spark, d, "events"), ["user_id"], "event_type", ["view", "purchase"], F.count("*")).na.fill(0)
+    return rel.pivot_items(load(spark, d, "events"), ["user_id"], "event_type", ["view", "purchase"], F.count(F.lit(1))).na.fill(0)
 
 
 @query("SELECT p_partkey, 'p_brand' AS name, p_brand AS value FROM part UNION ALL SELECT p_partkey, 'p_type', p_type FROM part")
