@@ -114,21 +114,22 @@ def candidates(docs: DataFrame, own: DataFrame, classes: list[SizeClass], sketch
 
 
 def contained(docs: DataFrame, items: DataFrame, sketch: Sketch, threshold: float = SIMILARITY, id_col: str = "doc_id", text_col: str = "text", item_id: str = "item_id", item_text: str = "text") -> DataFrame:
-    """docs with one more column, hits: array of (item, n_shared, n_item, containment) for the items that a row contains."""
+    """(_row, _id, _text, hits) per row of docs: the row itself as a struct, whatever its columns are called, its id and text, and
+    an array of (item, n_shared, n_item, containment) for the items that it contains."""
     kind = f"array<struct<item:{dict(items.dtypes)[item_id]},n_shared:int,n_item:int,containment:double>>"
+    rows = docs.select(F.struct(*docs.columns).alias("_row"), F.col(id_col).alias("_id"), F.col(text_col).alias("_text"))
     own = written(item_shingles(items, item_id, item_text), "items")
     classes = size_classes(own, threshold)
     if not classes:
-        return docs.withColumn("hits", F.array().cast(kind))
+        return rows.withColumn("hits", F.array().cast(kind))
     found = written(candidates(docs, own, classes, sketch, id_col, text_col), "candidates")
-    n = found.count()
     # A candidate row holds a list of items, so the bound on what is broadcast counts the listed items.
-    listed = found.agg(F.coalesce(F.sum(F.size("items")), F.lit(0))).first()[0]
-    marked = docs.join(broadcast_if_small(found, max(n, listed)), docs[id_col].eqNullSafe(found["candidate_id"]), "left").drop("candidate_id")
-    rows = own.groupBy().agg(F.count("*").alias("n"), F.coalesce(F.sum(F.size("item_shingles")), F.lit(0)).alias("m")).first()
-    if rows.n * 4 + rows.m <= BROADCAST_ROWS:
-        return _verified_in_place(marked, own, threshold, kind, text_col)
-    return _verified_by_join(marked, own, threshold, kind, id_col, text_col)
+    listed = found.agg(F.coalesce(F.sum(F.size("items") + 1), F.lit(0))).first()[0]
+    marked = rows.join(broadcast_if_small(found, listed), F.col("_id").eqNullSafe(F.col("candidate_id")), "left").drop("candidate_id")
+    size = own.agg(F.count("*").alias("n"), F.coalesce(F.sum(F.size("item_shingles")), F.lit(0)).alias("m")).first()
+    if size.n * 4 + size.m <= BROADCAST_ROWS:
+        return _verified_in_place(marked, own, threshold, kind)
+    return _verified_by_join(marked, own, threshold, kind)
 
 
 def _hit(item: Column, own: Column, held: Column) -> Column:
@@ -136,7 +137,7 @@ def _hit(item: Column, own: Column, held: Column) -> Column:
     return F.struct(item.alias("item"), shared.alias("n_shared"), F.size(own).alias("n_item"), (shared / F.size(own)).alias("containment"))
 
 
-def _verified_in_place(marked: DataFrame, own: DataFrame, threshold: float, kind: str, text_col: str) -> DataFrame:
+def _verified_in_place(marked: DataFrame, own: DataFrame, threshold: float, kind: str) -> DataFrame:
     """The items' shingles within the bound ride along as one small list per candidate row; other rows stay untouched."""
     sets = own.select(F.lit(True).alias("listed"), F.struct("item", "item_shingles").alias("one")).groupBy("listed").agg(F.collect_list("one").alias("known"))
     joined = marked.withColumn("listed", F.col("items").isNotNull()).join(F.broadcast(sets), "listed", "left").drop("listed")
@@ -145,14 +146,14 @@ def _verified_in_place(marked: DataFrame, own: DataFrame, threshold: float, kind
         asked = F.filter(F.col("known"), lambda o: F.array_contains(F.col("items"), o["item"]))
         return F.filter(F.transform(asked, lambda o: _hit(o["item"], o["item_shingles"], held)), lambda x: x["containment"] >= threshold)
 
-    hits = F.when(F.col("items").isNotNull(), let(shingles(F.col(text_col)), verify))
+    hits = F.when(F.col("items").isNotNull(), let(shingles(F.col("_text")), verify))
     return joined.withColumn("hits", F.coalesce(hits, F.array()).cast(kind)).drop("items", "known")
 
 
-def _verified_by_join(marked: DataFrame, own: DataFrame, threshold: float, kind: str, id_col: str, text_col: str) -> DataFrame:
-    """For item tables beyond the bound: candidate rows meet their items by a shuffled join, then hits go back by row hash."""
-    asked = marked.where(F.col("items").isNotNull()).select(F.col(id_col).alias("hit_id"), F.xxhash64(text_col).alias("hit_text"), F.array_distinct(shingles(F.col(text_col))).alias("held"), F.explode("items").alias("item"))
+def _verified_by_join(marked: DataFrame, own: DataFrame, threshold: float, kind: str) -> DataFrame:
+    """For item tables beyond the bound: candidate rows meet their items by a shuffled join, then hits go back by id and text hash."""
+    asked = marked.where(F.col("items").isNotNull()).select(F.col("_id").alias("hit_id"), F.xxhash64("_text").alias("hit_text"), F.array_distinct(shingles(F.col("_text"))).alias("held"), F.explode("items").alias("item"))
     hit = asked.join(own, "item").select("hit_id", "hit_text", _hit(F.col("item"), F.col("item_shingles"), F.col("held")).alias("hit")).where(F.col("hit.containment") >= threshold)
     hits = hit.groupBy("hit_id", "hit_text").agg(F.collect_set("hit").alias("hits"))
-    on = marked[id_col].eqNullSafe(hits["hit_id"]) & (F.xxhash64(marked[text_col]) == hits["hit_text"])
+    on = F.col("_id").eqNullSafe(F.col("hit_id")) & (F.xxhash64("_text") == F.col("hit_text"))
     return marked.drop("items").join(hits, on, "left").drop("hit_id", "hit_text").withColumn("hits", F.coalesce("hits", F.array()).cast(kind))

@@ -16,13 +16,13 @@ from gapseq.llm.containment import contained, lowest_values
 def leaks(docs: DataFrame, benchmark: DataFrame, threshold: float = SIMILARITY) -> DataFrame:
     """(doc_id, item_id, n_shared, n_item, containment), one row for each item that a document contains."""
     found = contained(docs.select("doc_id", "text"), benchmark, lowest_values, threshold)
-    each = found.where(F.size("hits") > 0).select("doc_id", F.explode("hits").alias("hit"))
+    each = found.where(F.size("hits") > 0).select(F.col("_id").alias("doc_id"), F.explode("hits").alias("hit"))
     best = each.groupBy("doc_id", F.col("hit.item").alias("item_id")).agg(F.max("hit").alias("hit"))
     return best.select("doc_id", "item_id", *[F.col(f"hit.{c}").cast(t).alias(c) for c, t in (("n_shared", "bigint"), ("n_item", "bigint"), ("containment", "double"))])
 
 
 def decontaminated(docs: DataFrame, benchmark: DataFrame, threshold: float = SIMILARITY) -> DataFrame:
-    return contained(docs, benchmark, lowest_values, threshold).where(F.size("hits") == 0).select(*docs.columns)
+    return contained(docs, benchmark, lowest_values, threshold).where(F.size("hits") == 0).select("_row.*")
 
 
 def op2_decontamination(spark, sf_dir: str) -> DataFrame:

@@ -299,8 +299,8 @@ def linked_classes(docs: DataFrame, threshold: float = SIMILARITY, id_col: str =
 def one_per_class(docs: DataFrame, threshold: float = SIMILARITY) -> DataFrame:
     """docs with one document of each class: the one of the lowest id; rows without an id stay."""
     classes = written(linked_classes(docs, threshold), "classes")
-    extra = classes.where("doc_id <> class_id").select(F.col("doc_id").alias("extra_id")).distinct()
-    return docs.join(broadcast_if_small(extra, extra.count()), docs["doc_id"] == F.col("extra_id"), "left_anti")
+    extra = classes.where("doc_id <> class_id").select(F.col("doc_id").alias("_extra_id")).distinct()
+    return docs.join(broadcast_if_small(extra, extra.count()), docs["doc_id"] == F.col("_extra_id"), "left_anti")
 
 
 def op9_jaccard_join(spark, sf_dir: str) -> DataFrame:

@@ -42,7 +42,7 @@ def template_table(spark: SparkSession, templates: dict[str, str] = TEMPLATES) -
 def licenses(docs: DataFrame, templates: DataFrame, threshold: float = SIMILARITY) -> DataFrame:
     """(doc_id, license, n_shared, n_item, containment), one row for each template that a document contains."""
     found = contained(docs.select("doc_id", "text"), templates, band_values, threshold, item_id="license")
-    each = found.where(F.size("hits") > 0).select("doc_id", F.explode("hits").alias("hit"))
+    each = found.where(F.size("hits") > 0).select(F.col("_id").alias("doc_id"), F.explode("hits").alias("hit"))
     best = each.groupBy("doc_id", F.col("hit.item").alias("license")).agg(F.max("hit").alias("hit"))
     return best.select("doc_id", "license", *[F.col(f"hit.{c}").cast(t).alias(c) for c, t in (("n_shared", "bigint"), ("n_item", "bigint"), ("containment", "double"))])
 

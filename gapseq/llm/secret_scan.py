@@ -155,8 +155,8 @@ def scanned(docs: DataFrame, model: MarkovRatio | None, text_col: str = "text")
 
 def redacted(docs: DataFrame, model: MarkovRatio | None, text_col: str = "text", mask: str = MASK) -> DataFrame:
     """docs with every span's text replaced by the mask, spans that overlap as one; all other rows and columns unchanged."""
-    columns = docs.columns
-    text = F.col(text_col)
+    rows = docs.select(F.struct(*docs.columns).alias("_row"), F.col(text_col).alias("_text"))
+    text = F.col("_text")
     state = F.struct(F.lit(0).alias("at"), F.array().cast("array<string>").alias("kept"))
 
     def step(acc: Column, s: Column) -> Column:
@@ -165,10 +165,11 @@ def redacted(docs: DataFrame, model: MarkovRatio | None, text_col: str = "text",
         return F.struct(F.greatest(acc["at"], s["end"]).alias("at"), F.when(apart, F.concat(acc["kept"], F.array(piece))).otherwise(acc["kept"]).alias("kept"))
 
     masked = F.aggregate(F.col("spans"), state, step, lambda acc: F.concat(F.array_join(acc["kept"], ""), F.substring(text, acc["at"] + 1, F.length(text))))
-    changed = scanned(docs, model, text_col).withColumn(text_col, F.when(F.size("spans") > 0, masked).otherwise(text))
-    if "n_chars" in columns:
-        changed = changed.withColumn("n_chars", F.when(F.size("spans") > 0, F.length(text_col).cast("bigint")).otherwise(F.col("n_chars")))
-    return changed.select(*columns)
+    changed = scanned(rows, model, "_text").withColumn("_new", F.when(F.size("spans") > 0, masked))
+    new = {text_col: F.coalesce("_new", text)}
+    if "n_chars" in docs.columns:
+        new["n_chars"] = F.coalesce(F.length("_new").cast("bigint"), F.col("_row.n_chars"))
+    return changed.select(*[new[c].alias(c) if c in new else F.col("_row").getField(c).alias(c) for c in docs.columns])
 
 
 def rendered(spans: Column) -> Column:
