@@ -7,7 +7,7 @@ Clustering works on units. The words of the highest counts are units of their ow
 the unit of its form, a hash of its ending into FORMS groups. So every word of any corpus is given its class by exchange, on
 counts of all training text, while the matrix of unit pairs has a fixed size and is clustered in one place.
 
-Scoring needs each token's count, and the vocabulary grows with the corpus. Workers hold the counts of the HELD most frequent
+Scoring needs each token's count, and the vocabulary grows with the corpus. Workers hold the counts of at most HELD frequent
 words; all other words of a document are looked up by a join on their hash, so no table that grows is sent out.
 
 Defined results: a null text counts as empty and is one end token; rows are scored one by one, so repeated rows, equal ids
@@ -73,6 +73,20 @@ def word_counts(texts: DataFrame) -> DataFrame:
     return texts.select("text").mapInArrow(batches, "word binary, n bigint").groupBy("word").agg(F.sum("n").alias("n"))
 
 
+def most_frequent(counts: DataFrame, most: int) -> pa.Table:
+    """(word, n) of all words at or above the lowest count at which they are no more than most: a histogram of the logarithms of
+    counts gives that count, so that nothing is sorted in one place."""
+    step = F.floor(F.log2(F.col("n").cast("double")) * 16)
+    bars = sorted(counts.groupBy(step.alias("k")).agg(F.count("*").alias("words"), F.min("n").alias("least")).collect(), key=lambda r: -r.k)
+    words, least = 0, None
+    for bar in bars:
+        words += bar.words
+        if words > most:
+            break
+        least = bar.least
+    return counts.where(F.col("n") >= F.lit(least) if least is not None else F.lit(False)).select("word", "n").toArrow()
+
+
 class Units(dict):
     """word -> unit; words without one of their own get their form's. The end is unit 0."""
 
@@ -185,8 +199,9 @@ class ClassModel:
 def fit(texts: DataFrame, counts: DataFrame) -> ClassModel:
     """counts: the written word counts of the same texts."""
     size = counts.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.count("*").alias("v")).first()
-    top = counts.where(F.col("word") != F.lit(END)).orderBy(F.desc("n"), "word").limit(UNITS).collect()
-    frequent = [bytes(r.word) for r in top]
+    top = most_frequent(counts, 64 * UNITS)
+    ranked = sorted(zip(top.column("n").to_pylist(), top.column("word").to_pylist(), strict=True), key=lambda x: (-x[0], x[1]))
+    frequent = [w for _, w in ranked if w != END][:UNITS]
     pairs = pair_counts(texts, frequent)
     cls = exchange_clusters(pairs)
     shared = texts.sparkSession.sparkContext.broadcast(frequent)
@@ -213,11 +228,11 @@ def fit(texts: DataFrame, counts: DataFrame) -> ClassModel:
 def scored(docs: DataFrame, model: ClassModel, counts: DataFrame, held: int = HELD) -> DataFrame:
     """(doc_id, held_out, n_tokens, n_known, base_score, score) for every row."""
     spark = docs.sparkSession
-    top = counts.orderBy(F.desc("n"), "word").limit(held).toArrow()
+    top = most_frequent(counts, held)
     known = dict(zip(top.column("word").to_pylist(), np.log10(top.column("n").to_numpy() + ADD).tolist(), strict=True))
     shared = spark.sparkContext.broadcast((model, known))
     # Where all words are held, a word that is not among them has count 0.
-    whole = model.n_words <= held
+    whole = model.n_words <= len(known)
     plain = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), is_held_out(F.col("doc_id")).alias("held_out"), "text", F.monotonically_increasing_id().alias("row"))
     schema = "doc_id bigint, held_out boolean, row bigint, n_tokens bigint, known bigint, logs double, fixed double, fixed_base double, rare array<struct<h:bigint,tf:int>>"
     kinds = [pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.float64(), pa.list_(pa.struct([("h", pa.int64()), ("tf", pa.int32())]))]

@@ -52,16 +52,32 @@ def test_class_probabilities_sum_to_one(spark):
         assert sum(1 for _ in [c]) * (total[c] + 0.5 * (cls[c] + 1)) == pytest.approx(10 ** m.divisor[c])
 
 
-def test_exchange_raises_likelihood_and_finds_classes():
+def likelihood(pairs, cls, n):
+    member = np.zeros((len(pairs), n))
+    member[np.arange(len(pairs)), cls] = 1
+    own = member.T @ pairs @ member
+    return class_lm._xlogx(own).sum() - class_lm._xlogx(own.sum(1)).sum() - class_lm._xlogx(own.sum(0)).sum()
+
+
+def test_exchange_ends_where_no_single_move_helps():
     rng = np.random.default_rng(0)
-    side = [k < 13 for k in range(40)]
-    pairs = np.zeros((41, 41), np.int64)
-    for _ in range(20_000):
-        a, b = rng.integers(1, 41, 2)
-        if side[a - 1] != side[b - 1]:
+    side = rng.integers(0, 4, 30)
+    pairs = np.zeros((31, 31), np.int64)
+    for _ in range(4000):
+        a, b = rng.integers(1, 31, 2)
+        if rng.random() < 0.2 or (side[a - 1] + 1) % 4 == side[b - 1]:
             pairs[a, b] += 1
-    cls = class_lm.exchange_clusters(pairs, 3)
-    assert cls[0] == 0 and len(set(cls[1:14])) == 1 and len(set(cls[14:])) == 1 and cls[1] != cls[14]
+    pairs[0], pairs[:, 0] = rng.integers(0, 9, 31), rng.integers(0, 9, 31)
+    steps = [likelihood(pairs, class_lm.exchange_clusters(pairs, 6, k), 6) for k in range(6)]
+    assert all(b >= a - 1e-6 for a, b in zip(steps, steps[1:])) and steps[-1] > steps[0]
+    cls = class_lm.exchange_clusters(pairs, 6, 50)
+    assert cls[0] == 0 and 0 not in cls[1:]
+    best = likelihood(pairs, cls, 6)
+    for w in range(1, 31):
+        for c in range(1, 6):
+            other = cls.copy()
+            other[w] = c
+            assert likelihood(pairs, other, 6) <= best + 1e-6
 
 
 def test_class_lm_without_training_text(spark):
