@@ -163,7 +163,8 @@ def exchange_clusters(pairs: np.ndarray, n_classes: int = CLASSES, sweeps: int =
             gain = (_xlogx(n + after) - _xlogx(n)).sum(1) + (_xlogx(n + before[:, None]) - _xlogx(n)).sum(0)
             d = np.diagonal(n)
             gain += _xlogx(d + after + before + stay) - _xlogx(d + after) - _xlogx(d + before) + _xlogx(d)
-            left, right, out, into = n.sum(1), n.sum(0), after.sum() + stay, before.sum() + stay
+            # Pairs with the unit on the far side belong to the other classes' totals wherever it goes.
+            left, right, out, into = n.sum(1) + before, n.sum(0) + after, after.sum() + stay, before.sum() + stay
             gain -= _xlogx(left + out) - _xlogx(left) + _xlogx(right + into) - _xlogx(right)
             gain[0] = -np.inf
             best = int(np.argmax(gain))
