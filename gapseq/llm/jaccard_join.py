@@ -305,3 +305,17 @@ def one_per_class(docs: DataFrame, threshold: float = SIMILARITY) -> DataFrame:
 
 def op9_jaccard_join(spark, sf_dir: str) -> DataFrame:
     return linked_classes(table(spark, sf_dir, "documents"))
+
+
+_WORDS = "list_filter(string_split_regex(lower(coalesce(text, '')), '[^\\p{L}\\p{N}]+'), lambda x: x <> '')"
+#: DuckDB: all pairs that share a shingle, exact Jaccard, classes by reachability.
+OP9_SQL = f"""
+    WITH RECURSIVE w AS (SELECT doc_id, coalesce(text, '') AS text, {_WORDS} AS w FROM documents),
+    s AS (SELECT DISTINCT doc_id, unnest(list_transform(range(1, greatest(len(w) - 4, 1) + 1), lambda i: array_to_string(w[i:i + 4], ' '))) AS g FROM w WHERE len(w) > 0
+        UNION ALL SELECT doc_id, '=' || text FROM w WHERE len(w) = 0),
+    n AS (SELECT doc_id, count(*) AS n FROM s GROUP BY 1),
+    p AS (SELECT a.doc_id AS x, b.doc_id AS y, count(*) AS k FROM s a JOIN s b ON a.g = b.g AND a.doc_id <> b.doc_id GROUP BY ALL),
+    l AS (SELECT x, y FROM p JOIN n a ON a.doc_id = x JOIN n b ON b.doc_id = y WHERE 5 * k >= 4 * (a.n + b.n - k)),
+    r AS (SELECT doc_id, doc_id AS c FROM w UNION SELECT y, c FROM r JOIN l ON x = doc_id)
+    SELECT doc_id, min(c) AS class_id, (SELECT count(*) FROM l WHERE x = doc_id) AS n_links FROM r GROUP BY doc_id
+"""

@@ -6,7 +6,7 @@ from gapseq.llm.byte_bpe import op6_byte_bpe
 from gapseq.llm.chat_format import OP10_SQL, op10_chat_format
 from gapseq.llm.class_lm import op4_class_lm
 from gapseq.llm.decontamination import OP2_SQL, op2_decontamination
-from gapseq.llm.jaccard_join import op9_jaccard_join
+from gapseq.llm.jaccard_join import OP9_SQL, op9_jaccard_join
 from gapseq.llm.license_scan import OP3_SQL, op3_licenses
 from gapseq.llm.quality_classifier import op8_quality
 from gapseq.llm.secret_scan import op7_secrets
@@ -28,5 +28,6 @@ QUERIES = {
 ORACLES = {
     "op2_decontamination": OP2_SQL,
     "op3_licenses": OP3_SQL,
+    "op9_jaccard_join": OP9_SQL,
     "op10_chat_format": OP10_SQL,
 }
