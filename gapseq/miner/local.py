@@ -17,4 +17,4 @@ def run(seqs: DataFrame, job: Job) -> DataFrame:
             found = search(block(pa.Table.from_batches(batches), job), job.threshold, job.gaps, job.automaton, list(job.items), **job.search_options)
             yield counted(((f.pattern, f.count) for f in found if job.final(f.states)), job)
 
-    return seqs.select("seq", "weight").coalesce(1).mapInArrow(mined, COUNTS)
+    return seqs.select("seq", "weight").repartition(1).mapInArrow(mined, COUNTS)

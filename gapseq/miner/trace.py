@@ -35,7 +35,7 @@ def mine_trace(seqs: DataFrame, min_sup, gaps=None, regex: str | None = None, **
         columns = list(zip(*rows, strict=True)) if rows else [()] * 6
         yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], ["pattern", "kind", "sup_free", "sup_gap", "state", "verdict"])
 
-    return seqs.select("seq", "weight").coalesce(1).mapInArrow(traced, TRACE)
+    return seqs.select("seq", "weight").repartition(1).mapInArrow(traced, TRACE)
 
 
 def search_counters(trace: DataFrame) -> DataFrame:
