@@ -12,6 +12,8 @@ word). Rows with equal ids are ordered by a hash of their text. Extra columns do
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -64,22 +66,40 @@ def likeness(a: Column, b: Column) -> Column:
 
 def length_class(size: Column, threshold: float) -> Column:
     """Sets of classes that are neither equal nor adjacent cannot reach the threshold."""
-    import math
-
     return F.when(size > 0, F.floor(F.log(size.cast("double")) / F.lit(-math.log(threshold)) + F.lit(1e-9))).otherwise(F.lit(-1)).cast("int")
 
 
-def pruned_likeness(a: Column, b: Column, threshold: float) -> Column:
-    """likeness, or null without looking at the members when the lengths rule the threshold out."""
-    low, high = F.least(F.size(a), F.size(b)), F.greatest(F.size(a), F.size(b))
-    return F.when(low >= F.lit(threshold) * high, likeness(a, b))
-
-
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, text, spots) for every row."""
     return docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")).withColumn("spots", spots(F.col("text")))
 
 
+def near_pairs(prints: DataFrame, threshold: float) -> tuple[DataFrame, DataFrame]:
+    """(pairs, members): pairs (a, b, likeness) of different fingerprints at or above the threshold, each named by its lowest id, and
+    (doc_id, rep) for every document. Empty fingerprints pair with nothing.
+
+    Sets are partitioned by length class and only meet their own and the next class. There they meet through their rarest
+    spots: two sets of the threshold share one among the n - ceil(threshold * n) + 1 rarest of each. Lengths that cannot
+    reach the threshold are cut before the members are compared.
+    """
+    members = prints.select("doc_id", "spots")
+    reps = members.groupBy("spots").agg(F.min("doc_id").alias("rep"))
+    named = members.join(reps, "spots").select("doc_id", "rep")
+    n = F.size("spots")
+    each = reps.where(n > 0).select("rep", n.alias("n"), F.explode("spots").alias("spot"))
+    rare = each.join(each.groupBy("spot").agg(F.count("*").alias("df")), "spot")
+    rare = rare.withColumn("place", F.row_number().over(Window.partitionBy("rep").orderBy("df", "spot")))
+    rare = rare.where(F.col("place") <= F.col("n") - F.ceil(F.lit(threshold) * F.col("n") - 1e-9) + 1).withColumn("cls", length_class(F.col("n"), threshold))
+    left = rare.select("spot", "cls", F.col("rep").alias("a"), F.col("n").alias("n_a"), F.col("cls").alias("own"))
+    right = rare.select("spot", F.explode(F.array("cls", F.col("cls") + 1)).alias("cls"), F.col("rep").alias("b"), F.col("n").alias("n_b"), F.col("cls").alias("other"))
+    met = left.join(right, ["spot", "cls"]).where((F.col("own") != F.col("other")) | (F.col("a") < F.col("b")))
+    met = met.where(F.least("n_a", "n_b") >= F.lit(threshold) * F.greatest("n_a", "n_b") - 1e-9).select("a", "b").distinct()
+    sets = lambda k: reps.select(F.col("rep").alias(k), F.col("spots").alias(f"spots_{k}"))
+    alike = met.join(sets("a"), "a").join(sets("b"), "b").withColumn("likeness", likeness(F.col("spots_a"), F.col("spots_b")))
+    pairs = alike.where(F.col("likeness") >= threshold - 1e-12).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"), "likeness")
+    return pairs, named
+
+
 def with_next(prints: DataFrame, ids: DataFrame) -> DataFrame:
     """Each row with next_text and next_spots: the row after it by descending id, and after the last the first.
 

@@ -67,3 +67,27 @@ def test_length_classes_prune_soundly(spark):
     sizes = list(range(1, 60))
     cls = {r.n: r.c for r in spark.createDataFrame([(n,) for n in sizes], "n int").select("n", sf_.length_class(F.col("n"), 0.8).alias("c")).collect()}
     assert all(abs(cls[a] - cls[b]) <= 1 for a, b in itertools.product(sizes, sizes) if min(a, b) >= 0.8 * max(a, b))
+
+
+def test_near_pairs_equal_brute_force(spark):
+    import random
+
+    rng = random.Random(6)
+    words = [f"w{k}" for k in range(60)] + list(sf_.ANCHORS[:20]) * 3
+    rows = []
+    for g in range(15):
+        text = [rng.choice(words) for _ in range(rng.choice([0, 6, 40, 150]))]
+        for _ in range(rng.choice([1, 2, 6])):
+            own = list(text)
+            if own and rng.random() < 0.7:
+                own[rng.randrange(len(own))] = rng.choice(words)
+            rows.append((len(rows), " ".join(own)))
+    prints = sf_.fingerprints(spark.createDataFrame(rows, "doc_id bigint, text string")).cache()
+    sets = {r.doc_id: frozenset(r.spots) for r in prints.collect()}
+    rep = {}
+    for i in sorted(sets):
+        rep.setdefault(sets[i], i)
+    want = {(a, b) for x, a in rep.items() for y, b in rep.items() if a < b and x and y and len(x & y) / len(x | y) >= 0.8}
+    pairs, members = sf_.near_pairs(prints, 0.8)
+    assert {(r.a, r.b) for r in pairs.collect()} == want and len(want) > 5
+    assert {r.doc_id: r.rep for r in members.collect()} == {i: rep[s] for i, s in sets.items()}
