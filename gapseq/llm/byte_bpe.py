@@ -14,7 +14,8 @@ from __future__ import annotations
 import base64
 import hashlib
 import itertools
-from collections.abc import Iterator
+import os
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass, field
 from functools import lru_cache
 
@@ -43,6 +44,8 @@ def read_ranks(path: str) -> dict[bytes, int]:
 
 def tokenizer_of(ranks: dict[bytes, int]):
     """A tokenizers BPE model in which any two neighbours whose union has a rank merge, lowest rank first."""
+    # A task has one core: the library's own threads would only get in its way.
+    os.environ["TOKENIZERS_PARALLELISM"] = "false"
     from tokenizers import Tokenizer, models, pre_tokenizers
 
     letters = byte_alphabet()
@@ -100,6 +103,31 @@ class Codec:
                 ids += own
         return ids
 
+    def encode_all(self, texts: Iterable[str | None]) -> Iterator[list[int]]:
+        """encode() of each text in turn; new pieces of several short texts are asked for together."""
+        held: list[list[str]] = []
+        n = 0
+
+        def flushed() -> Iterator[list[int]]:
+            self._learn(list(itertools.chain.from_iterable(held)), spans=False)
+            for pieces in held:
+                yield list(itertools.chain.from_iterable(map(self._ids.__getitem__, pieces)))
+            held.clear()
+
+        for text in texts:
+            text = text or ""
+            if len(text) > HELD_MATCHES:
+                yield from flushed()
+                yield self.encode(text)
+                n = 0
+                continue
+            held.append(self._split.findall(text))
+            n += len(held[-1])
+            if n > HELD_MATCHES:
+                yield from flushed()
+                n = 0
+        yield from flushed()
+
     def encode_with_offsets(self, text: str | None) -> tuple[list[int], list[int], list[int]]:
         """ids, and the first and the next code point of each token."""
         ids: list[int] = []
@@ -185,8 +213,7 @@ def round_trips(docs: DataFrame, ranks_path: str, pattern: str) -> DataFrame:
         codec = _codec(shared, key)
         for part in parts:
             rows = []
-            for text in part.column("text"):
-                ids = codec.encode(text.as_py())
+            for ids in codec.encode_all(x.as_py() for x in part.column("text")):
                 rows.append((len(ids), digest(codec.numerals(ids).encode()), digest(codec.decode_bytes(ids))))
             n, said, back = zip(*rows, strict=True) if rows else ((), (), ())
             yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(n, pa.int64()), pa.array(said, pa.string()), pa.array(back, pa.string())], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
