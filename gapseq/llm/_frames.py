@@ -13,6 +13,15 @@ from pyspark.sql import functions as F
 BROADCAST_ROWS = 200_000
 
 
+#: Bytes of rows that a Python worker is handed at once; long texts make smaller batches of rows.
+BATCH_BYTES = 8 << 20
+
+
+def bounded_batches(spark: SparkSession) -> None:
+    """Bounds what workers hold, whatever the length of the texts; the setting is one of those a running session may change."""
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
+
+
 def shared_folder(spark: SparkSession) -> str:
     """The folder all executors share; a temporary one is set only where the session names none (tests)."""
     sc = spark.sparkContext

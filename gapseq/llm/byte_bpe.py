@@ -23,10 +23,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gapseq.llm._frames import table
+from gapseq.llm._frames import bounded_batches, table
 
 #: Pieces a worker keeps before it starts anew, and matches of one text that are held at once.
-KEPT_PIECES, HELD_MATCHES = 400_000, 100_000
+KEPT_PIECES, HELD_MATCHES = 200_000, 50_000
 
 
 @lru_cache(1)
@@ -166,6 +166,7 @@ def _codec(shared, key: str) -> Codec:
 
 
 def _shared(df: DataFrame, ranks_path: str, pattern: str):
+    bounded_batches(df.sparkSession)
     ranks = read_ranks(ranks_path)
     key = hashlib.sha256(repr((pattern, len(ranks), sorted(ranks.items())[:9], ranks_path)).encode()).hexdigest()
     return df.sparkSession.sparkContext.broadcast((ranks, pattern)), key

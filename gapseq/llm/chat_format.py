@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gapseq.llm._frames import table
+from gapseq.llm._frames import bounded_batches, table
 
 #: Control strings of public chat templates.
 CONTROL_STRINGS = ("<|im_start|>", "<|im_end|>", "<|endoftext|>", "<|system|>", "<|user|>", "<|assistant|>", "<s>", "</s>", "[INST]", "[/INST]", "<<SYS>>", "<</SYS>>")
@@ -75,6 +75,7 @@ SEGMENTS = "conv_id bigint, turn_no bigint, role string, valid boolean, state st
 
 def formatted(conversations: DataFrame, template: Template = Template()) -> DataFrame:
     """The segments of every conversation, in order within its partition; all of a conversation is in one partition."""
+    bounded_batches(conversations.sparkSession)
     turns = conversations.select(F.col("conv_id").cast("bigint").alias("conv_id"), "turn", F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text"))
     inorder = turns.repartition("conv_id").sortWithinPartitions("conv_id", F.asc_nulls_first("turn"), "role", "text")
 

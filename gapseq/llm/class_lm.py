@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from gapseq.llm._frames import table, written
+from gapseq.llm._frames import bounded_batches, table, written
 
 #: Frequent words and form groups that are clustered, and classes.
 UNITS, FORMS, CLASSES = 768, 256, 64
@@ -70,6 +70,7 @@ def word_counts(texts: DataFrame) -> DataFrame:
                     yield handed()
         yield handed()
 
+    bounded_batches(texts.sparkSession)
     return texts.select("text").mapInArrow(batches, "word binary, n bigint").groupBy("word").agg(F.sum("n").alias("n"))
 
 

@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gapseq.llm._frames import broadcast_if_small, table, written
+from gapseq.llm._frames import bounded_batches, broadcast_if_small, table, written
 from gapseq.llm._shingles import SHINGLE, SIMILARITY
 
 ROWS, BANDS = 6, 40
@@ -116,6 +116,7 @@ def members(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
                 keys.append([xxhash.xxh3_64_intdigest(v.tobytes(), k) >> 1 for k, v in enumerate(values)])
             yield pa.RecordBatch.from_arrays([part.column(0), pa.array(digests, pa.binary()), pa.array(keys, pa.list_(pa.int64()))], ["doc_id", "words", "bands"])
 
+    bounded_batches(docs.sparkSession)
     return docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text")).where("doc_id is not null").mapInArrow(batches, "doc_id bigint, words binary, bands array<bigint>")
 
 

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from gapseq.llm._frames import BROADCAST_ROWS, table, written
+from gapseq.llm._frames import BROADCAST_ROWS, bounded_batches, table, written
 
 PUNCTUATION = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
 OTHER, UPPER, DIGIT, SPACE, BREAK = 0, 1, 2, 3, 4
@@ -89,6 +89,7 @@ def triple_counts(texts: DataFrame, text_col: str = "text") -> DataFrame:
         seen = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(seen), pa.array(total[seen])], ["code", "n"])
 
+    bounded_batches(texts.sparkSession)
     counted = texts.select(F.col(text_col).alias("text")).mapInArrow(batches, "code bigint, n bigint").groupBy("code").agg(F.sum("n").alias("n"))
     place = lambda power: F.expr(f"cast((code div {SIDE**power}) % {SIDE} as int)")
     return counted.select(place(2).alias("a"), place(1).alias("b"), place(0).alias("c"), "n")
@@ -156,6 +157,7 @@ def fit(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS) -> np.ndar
 
 def cost_column(docs: DataFrame, model: np.ndarray, text_col: str = "text") -> Column:
     """The summed negative log-probability of a text's symbols."""
+    bounded_batches(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     @F.pandas_udf("double")
