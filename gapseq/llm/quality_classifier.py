@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from gapseq.llm._frames import BROADCAST_ROWS, bounded_batches, table, written
+from gapseq.llm._frames import BROADCAST_ROWS, bounded_batches, broadcast_if_small, table, written
 
 PUNCTUATION = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
 OTHER, UPPER, DIGIT, SPACE, BREAK = 0, 1, 2, 3, 4
@@ -110,7 +110,11 @@ def _order(counts: DataFrame, context: list[str]) -> tuple[DataFrame, DataFrame]
     d = discounts(counts)
     taken = F.when(F.col("n") == 1, d[0]).when(F.col("n") == 2, d[1]).otherwise(d[2])
     sums = counts.groupBy(*context).agg(F.sum("n").alias("total"), (F.sum(taken)).alias("left"))
-    shares = counts.join(sums, context) if context else counts.crossJoin(F.broadcast(sums))
+    if not context:
+        whole = sums.first()
+        share = (F.col("n") - taken) / F.lit(whole.total)
+        return counts.select("c", share.alias("share")), sums.select((F.col("left") / F.col("total")).alias("weight"))
+    shares = counts.join(sums, context)
     return shares.select(*context, "c", ((F.col("n") - taken) / F.col("total")).alias("share")), sums.select(*context, (F.col("left") / F.col("total")).alias("weight"))
 
 
@@ -174,7 +178,7 @@ def _language_figures(scored: DataFrame, labels: DataFrame, quantile: float, mar
     trusted = written(trusted.select("lang", "cost", "symbols"), "trusted")
     known = trusted.where(F.col("lang").isNotNull())
     means = known.rollup("lang").agg((F.sum("cost") / F.sum("symbols")).alias("mean"))
-    joined = known.join(F.broadcast(means.where(F.col("lang").isNotNull()).withColumnRenamed("lang", "l")), F.col("lang") == F.col("l"))
+    joined = known.join(means.where(F.col("lang").isNotNull()).withColumnRenamed("lang", "l"), F.col("lang") == F.col("l"))
     drawn = joined.withColumn("score", (F.col("cost") + PRIOR * F.col("mean")) / (F.col("symbols") + PRIOR))
     limits = drawn.rollup("lang").agg((F.percentile_approx("score", quantile, 10_000) + margin).alias("threshold"))
     return means.join(limits, means["lang"].eqNullSafe(limits["lang"])).select(means["lang"], "mean", "threshold")
@@ -188,12 +192,13 @@ def figures(docs: DataFrame, labels: DataFrame, model: np.ndarray, quantile: flo
 
 def judged(costs: DataFrame, by_language: DataFrame) -> DataFrame:
     """costs with score, perplexity, threshold and keep; by_language has one row per language."""
-    by_language = by_language.select(F.col("lang").alias("of_lang"), F.struct("mean", "threshold").alias("own"))
-    whole = by_language.where("of_lang is null").select(F.lit(True).alias("_all"), F.col("own").alias("any"))
-    joined = costs.join(F.broadcast(by_language.where("of_lang is not null")), F.col("lang") == F.col("of_lang"), "left").withColumn("_all", F.lit(True)).join(F.broadcast(whole), "_all", "left")
-    used = F.coalesce("own", "any")
+    own = by_language.select(F.col("lang").alias("of_lang"), F.struct("mean", "threshold").alias("own")).where("of_lang is not null")
+    whole = by_language.where("lang is null").first()
+    of_all = F.struct(F.lit(whole.mean if whole else None).cast("double").alias("mean"), F.lit(whole.threshold if whole else None).cast("double").alias("threshold"))
+    used = F.coalesce("own", of_all)
+    joined = costs.join(broadcast_if_small(own, own.count()), F.col("lang") == F.col("of_lang"), "left")
     score = (F.col("cost") + PRIOR * used["mean"]) / (F.col("symbols") + PRIOR)
-    out = joined.withColumns({"score": score, "threshold": used["threshold"]}).drop("of_lang", "own", "any", "_all")
+    out = joined.withColumns({"score": score, "threshold": used["threshold"]}).drop("of_lang", "own")
     return out.withColumns({"perplexity": F.exp("score"), "keep": F.coalesce(F.col("score") <= F.col("threshold"), F.lit(True))})
 
 
@@ -220,7 +225,7 @@ def costs_by_joins(docs: DataFrame, tables: dict[str, DataFrame]) -> DataFrame:
     own = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").mapInArrow(batches, "doc_id bigint, a int, b int, c int, n bigint").groupBy("doc_id", "a", "b", "c").agg(F.sum("n").alias("n"))
     for order, on in ((3, ["a", "b"]), (2, ["b"])):
         own = own.join(tables[f"share{order}"].withColumnRenamed("share", f"s{order}"), [*on, "c"], "left").join(tables[f"weight{order}"].withColumnRenamed("weight", f"w{order}"), on, "left")
-    own = own.join(F.broadcast(tables["share1"].withColumnRenamed("share", "s1")), "c", "left").crossJoin(F.broadcast(tables["weight1"].withColumnRenamed("weight", "w1")))
+    own = own.join(F.broadcast(tables["share1"].withColumnRenamed("share", "s1")), "c", "left").withColumn("w1", F.lit(tables["weight1"].first().weight))
     p = lambda s, w, lower: F.coalesce(s, F.lit(0.0)) + F.coalesce(w, F.lit(1.0)) * lower
     prob = p(F.col("s3"), F.col("w3"), p(F.col("s2"), F.col("w2"), p(F.col("s1"), F.col("w1"), F.lit(1 / SIDE))))
     return own.groupBy("doc_id").agg(F.sum(-F.log(prob) * F.col("n")).alias("cost"))
