@@ -1,9 +1,9 @@
 """All patterns of one length in one job, in native columns.
 
 The frontier has a row per pattern and sequence with the end positions as a BIGINT. A level joins it with the item bitmaps
-on cid, where both are co-partitioned, filters by the broadcast candidates and sums two weights per candidate; only those
-sums leave the partitions. The frontier of each level is written, so lineage does not pile up.
-For sequences of up to 63 positions; longer ones take the other strategies.
+on cid, filters by the broadcast candidates and sums two weights per candidate; of those sums alone anything comes to the
+driver. The frontier of each level is written, so lineage does not pile up; the next level's join shuffles it by cid again,
+which is why deep runs over large inputs are better served by two_pass. For sequences of up to 63 positions; longer ones take the other strategies.
 """
 
 from __future__ import annotations

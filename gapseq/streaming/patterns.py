@@ -76,45 +76,48 @@ def interval_join(events: DataFrame, first: str, second: str, within: str = "1 h
 
 
 class AutomatonMatcher(StatefulProcessor):
-    """Counts, per user, the events at which an unbroken run of the automaton accepts; events are taken in order of time.
+    """Counts, per user and automaton, the events at which it accepts; events are taken in order of time.
 
-    State: the pending events not yet passed by the watermark, the live automaton states and the count. Each time the watermark
-    passes, the pending events before it are put in order and fed; late events have been dropped before.
+    State: the pending events not yet passed by the watermark, the live states of each automaton with the last places they were
+    reached at, the place and the counts. Each time the watermark passes, the pending events before it are put in order and
+    fed; late events have been dropped before.
     """
 
-    def __init__(self, automaton: Automaton, live_gap: GapWindow) -> None:
-        self.automaton, self.gap = automaton, live_gap
+    def __init__(self, automata: dict[str, Automaton], gap: GapWindow) -> None:
+        self.automata, self.gap = automata, gap
 
     def init(self, handle: StatefulProcessorHandle) -> None:
         self.handle = handle
-        self.kept = handle.getValueState("kept", "pending binary, live binary, place bigint, n bigint")
+        self.kept = handle.getValueState("kept", "pending binary, live binary, place bigint, counts binary")
 
     def _load(self):
         if not self.kept.exists():
-            return [], {}, 0, 0
-        pending, live, place, n = self.kept.get()
-        return pickle.loads(bytes(pending)), pickle.loads(bytes(live)), place, n
+            return [], {name: {} for name in self.automata}, 0, dict.fromkeys(self.automata, 0)
+        pending, live, place, counts = self.kept.get()
+        return pickle.loads(bytes(pending)), pickle.loads(bytes(live)), place, pickle.loads(bytes(counts))
 
-    def _save(self, pending, live, place, n) -> None:
-        self.kept.update((pickle.dumps(pending), pickle.dumps(live), place, n))
+    def _save(self, pending, live, place, counts) -> None:
+        self.kept.update((pickle.dumps(pending), pickle.dumps(live), place, pickle.dumps(counts)))
 
     def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
-        pending, live, place, n = self._load()
+        pending, live, place, counts = self._load()
         for pdf in rows:
             pending += list(zip((pdf["ts"].astype("int64") // 1000).tolist(), pdf["event_id"].tolist(), pdf["event_type"].tolist(), strict=True))
-        self._save(pending, live, place, n)
+        self._save(pending, live, place, counts)
         if pending:
             self.handle.registerTimer(max(p[0] for p in pending) // 1000 + 1)
-        yield pd.DataFrame({"user_id": pd.Series([], dtype="int64"), "matches": pd.Series([], dtype="int64")})
+        yield pd.DataFrame({"user_id": pd.Series([], dtype="int64"), "pattern": pd.Series([], dtype="str"), "matches": pd.Series([], dtype="int64")})
 
     def handleExpiredTimer(self, key, timerValues, expiredTimerInfo) -> Iterator[pd.DataFrame]:
-        pending, live, place, n = self._load()
+        pending, live, place, counts = self._load()
         until = expiredTimerInfo.getExpiryTimeInMs() * 1000
         ready, pending = sorted(p for p in pending if p[0] <= until), [p for p in pending if p[0] > until]
-        n += sum(feed(self.automaton, self.gap, live, place + k, item) for k, (_, _, item) in enumerate(ready, 1))
+        for k, (_, _, item) in enumerate(ready, 1):
+            for name, automaton in self.automata.items():
+                counts[name] += feed(automaton, self.gap, live[name], place + k, item)
         place += len(ready)
-        self._save(pending, live, place, n)
-        yield pd.DataFrame({"user_id": [key[0]], "matches": [n]})
+        self._save(pending, live, place, counts)
+        yield pd.DataFrame({"user_id": [key[0]] * len(counts), "pattern": list(counts), "matches": list(counts.values())})
 
     def close(self) -> None:
         pass
@@ -140,10 +143,15 @@ def feed(automaton: Automaton, gap: GapWindow, live: dict[int, list[int]], place
     return any(s in automaton.accept for s in new)
 
 
-def stateful_matches(events: DataFrame, regex: str, alphabet: list[str], gap: GapWindow = GapWindow(0, 0)) -> DataFrame:
-    """(user_id, matches): running counts of the places where the regex is completed within the gap window."""
-    processor = AutomatonMatcher(compile_regex(regex, alphabet), gap)
-    return events.select("user_id", "event_id", "ts", "event_type").groupBy("user_id").transformWithStateInPandas(processor, "user_id bigint, matches bigint", "append", "eventTime")
+def stateful_matches(events: DataFrame, regexes: dict[str, str], alphabet: list[str], gap: GapWindow = GapWindow(0, 0)) -> DataFrame:
+    """(user_id, pattern, matches): running counts of the places where each regex is completed within the gap window."""
+    processor = AutomatonMatcher({name: compile_regex(text, alphabet) for name, text in regexes.items()}, gap)
+    return events.select("user_id", "event_id", "ts", "event_type").groupBy("user_id").transformWithStateInPandas(processor, "user_id bigint, pattern string, matches bigint", "append", "eventTime")
+
+
+def incremental_support(matches: DataFrame) -> DataFrame:
+    """(pattern, support_count): users for whom a given pattern has been completed so far, from emitted running counts."""
+    return matches.where("matches > 0").groupBy("pattern").agg(F.countDistinct("user_id").alias("support_count"))
 
 
 def batch_matches(events: DataFrame, regex: str, alphabet: list[str], gap: GapWindow = GapWindow(0, 0)) -> DataFrame:

@@ -457,5 +457,13 @@ def batch_stateful_matches(spark, d):
 @query()
 def stream_stateful_matches(spark, d):
     """Matches per user among the events that the watermark has passed."""
-    out = streams.run_available(streams.stateful_matches(streams.event_stream(spark, d), "view purchase", ALPHABET), "stateful")
+    out = streams.run_available(streams.stateful_matches(streams.event_stream(spark, d), {"view purchase": "view purchase"}, ALPHABET), "stateful")
     return out.groupBy("user_id").agg(F.max("matches").alias("matches"))
+
+
+@query()
+def stream_incremental_support(spark, d):
+    """Support of given patterns over growing sequences, as far as the watermark has come."""
+    given = {"view > purchase": "view purchase", "view > click > purchase": "view click purchase"}
+    out = streams.run_available(streams.stateful_matches(streams.event_stream(spark, d), given, ALPHABET, GapWindow(0, 2)), "support")
+    return streams.incremental_support(out)

@@ -412,6 +412,13 @@ def run_uniqueness_consonant(spark, d):
     return run_uniqueness(spark, d, "consonant", True, 8)
 
 
+@query(f"SELECT n_elements, round(uniqueness / (uniqueness + 1), 5) AS implied_precision FROM ({runs_sql(VOWELS, False, 8)})")
+def run_precision_vowel(spark, d):
+    """The precision that each uniqueness implies under equal priors; five implies 83 %."""
+    u = run_uniqueness(spark, d, "vowel", False, 8)
+    return u.select("n_elements", rounded(score.implied_precision(F.col("uniqueness")), 5).alias("implied_precision"))
+
+
 def motif_sql(min_len: int, shape: str, english: bool, n: int) -> str:
     side = "lang = 'en'" if english else "lang <> 'en'"
     grams = " UNION ALL ".join(f"SELECT DISTINCT lang, word, weight, word[i:i + {k - 1}] AS g FROM (SELECT *, unnest(range(1, greatest(length(word) - {k - 1}, 0) + 1)) AS i FROM w)" for k in range(min_len, n + 1))
