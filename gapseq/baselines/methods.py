@@ -104,8 +104,9 @@ def baseline_levelwise(seqs: DataFrame, min_sup, gaps=None, max_len: int = 4, sl
         seqs = substitute(seqs, taxonomy, "both")
     if slide:
         seqs = slid(seqs, slide)
+    seqs = written(seqs, "sequences")
     job, _ = job_of(seqs, min_sup, gaps)
-    known = pattern_support(seqs, job.items, gaps).where(F.col("support_count") >= job.threshold)
+    known = written(pattern_support(seqs, job.items, gaps).where(F.col("support_count") >= job.threshold), "level")
     out, level = known, [tuple(r.pattern.split(" > ")) for r in known.select("pattern").collect()]
     for _ in range(2, max_len + 1):
         by_head: dict[tuple, list[tuple]] = {}
@@ -114,7 +115,7 @@ def baseline_levelwise(seqs: DataFrame, min_sup, gaps=None, max_len: int = 4, sl
         candidates = [" > ".join((*p, q[-1])) for p in level for q in by_head.get(p[1:], [])]
         if not candidates:
             break
-        known = pattern_support(seqs, candidates, gaps).where(F.col("support_count") >= job.threshold)
+        known = written(pattern_support(seqs, candidates, gaps).where(F.col("support_count") >= job.threshold), "level")
         level = [tuple(r.pattern.split(" > ")) for r in known.select("pattern").collect()]
         out = out.unionByName(known)
     return out

@@ -14,6 +14,7 @@ from gapseq.kernel import Prune
 from gapseq.miner.planner import Job, mine, shaped
 from gapseq.miner.two_pass import count_patterns
 from gapseq.model import item_dictionary, total_weight
+from gapseq.plans.shared import written
 
 
 def apr(elements: Column, property_items: Iterable[str]) -> Column:
@@ -47,6 +48,7 @@ def filter_features(features: DataFrame, min_len: int | None = None, min_sup: fl
 def pattern_support(seqs: DataFrame, patterns: Iterable[str], gaps=None) -> DataFrame:
     """Exact support of given patterns, those that never occur included: the same columns as mine()."""
     texts = sorted(set(patterns))
+    seqs = seqs if seqs.is_cached else written(seqs, "counted")
     items = tuple(sorted({i for t in texts for e in t.split(" > ") for i in e.split(",")}))
     job = Job(items, 1, total_weight(seqs), plan_of(gaps), None, Prune(), "linear", None, None, True)
     return shaped(count_patterns(seqs, job, texts), job)
@@ -58,6 +60,7 @@ def uniqueness(features: DataFrame, outside: DataFrame, gaps=None, mode: str = "
     exact: the features are counted outside. floored: outside is mined at the floor, so that rarer features have no figure.
     Never found outside: uniqueness null and exclusive true.
     """
+    features = written(features, "features")
     if mode == "exact":
         texts = [r.pattern for r in features.select("pattern").distinct().collect()]
         other = pattern_support(outside, texts, gaps)

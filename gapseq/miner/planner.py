@@ -11,6 +11,7 @@ from gapseq.automaton import Automaton, compile_regex
 from gapseq.gaps import GapPlan, GapWindow, plan_of
 from gapseq.kernel import Prune
 from gapseq.model import item_dictionary, threshold_of
+from gapseq.plans.shared import written
 
 RESULT = "pattern string, elements array<array<string>>, n_elements int, n_items int, support_count bigint, support double"
 #: Frequent items that a run may have: they become the columns of the bitmaps.
@@ -73,6 +74,9 @@ def mine(seqs: DataFrame, min_sup, gaps: GapWindow | GapPlan | tuple | None = No
     """
     from gapseq.miner import levelwise, local, prefix_tasks, two_pass
 
+    if not seqs.is_cached:
+        # Sizes, items and the search read the sequences in turn; building them once is cheaper than thrice.
+        seqs = written(seqs, "sequences")
     job, stats = job_of(seqs, min_sup, gaps, regex, **options)
     run = {"local": local.run, "levelwise": levelwise.run, "two_pass": two_pass.run, "prefix_tasks": prefix_tasks.run}[choose(job, stats) if strategy == "auto" else strategy]
     return shaped(run(seqs, job), job)
