@@ -23,6 +23,7 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from gapseq.llm._frames import BROADCAST_ROWS, bounded_batches, broadcast_if_small, table, written
 
@@ -36,6 +37,8 @@ FIT_ROWS = 20_000
 QUANTILE = 0.999
 MARGIN = 0.15
 PRIOR = 100
+#: Bars of a score's unit that quantiles are read from.
+BARS = 1000
 #: Code points of a text that are scored at once.
 PART = 1 << 20
 
@@ -180,7 +183,12 @@ def _language_figures(scored: DataFrame, labels: DataFrame, quantile: float, mar
     means = known.rollup("lang").agg((F.sum("cost") / F.sum("symbols")).alias("mean"))
     joined = known.join(means.where(F.col("lang").isNotNull()).withColumnRenamed("lang", "l"), F.col("lang") == F.col("l"))
     drawn = joined.withColumn("score", (F.col("cost") + PRIOR * F.col("mean")) / (F.col("symbols") + PRIOR))
-    limits = drawn.rollup("lang").agg((F.percentile_approx("score", quantile, 10_000) + margin).alias("threshold"))
+    # Quantiles from bars of the scores: few rows per language, and the same whatever order rows come in.
+    bars = drawn.select("lang", F.floor(F.col("score") * BARS).alias("bar")).groupBy("lang", "bar").agg(F.count("*").alias("n"))
+    bars = bars.unionByName(bars.groupBy("bar").agg(F.sum("n").alias("n")).select(F.lit(None).cast("string").alias("lang"), "bar", "n"))
+    upto = F.sum("n").over(Window.partitionBy("lang").orderBy("bar"))
+    reached = bars.withColumn("reached", upto >= F.lit(quantile) * F.sum("n").over(Window.partitionBy("lang")))
+    limits = reached.where("reached").groupBy("lang").agg(((F.min("bar") + 1) / F.lit(BARS) + margin).alias("threshold"))
     return means.join(limits, means["lang"].eqNullSafe(limits["lang"])).select(means["lang"], "mean", "threshold")
 
 
