@@ -87,7 +87,7 @@ class _MineTable:
     def terminate(self):
         items = sorted({i for s in self.rows for e in s for i in e})
         block = block_of(pa.array(self.rows, pa.list_(pa.list_(pa.string()))), np.ones(len(self.rows), np.int64), items)
-        for f in search(block, self.min_count, plan_of((0, self.max_gap)), max_len=3):
+        for f in search(block, self.min_count, plan_of((0, self.max_gap))):
             yield " > ".join(",".join(items[c] for c in e) for e in f.pattern), f.count
 
 

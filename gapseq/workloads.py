@@ -156,12 +156,12 @@ def collapse_roles(spark, d):
 
 WINDOWS = {"free": (0, None), "maxgap0": (0, 0), "maxgap1": (0, 1), "maxgap2": (0, 2), "maxgap5": (0, 5), "mingap1": (1, None), "mingap2": (2, None), "gap_1_3": (1, 3)}
 for _name, (_lo, _hi) in WINDOWS.items():
-    query(mine_sql(EW, 0.2, _lo, _hi), f"mine_{_name}")(lambda spark, d, lo=_lo, hi=_hi: result(mine(views.user_weeks(spark, d), 0.2, (lo, hi), max_len=5)))
+    query(mine_sql(EW, 0.2, _lo, _hi), f"mine_{_name}")(lambda spark, d, lo=_lo, hi=_hi: result(mine(views.user_weeks(spark, d), 0.2, (lo, hi))))
 
 
 @query(mine_sql(EW, 0.05, 0, 0))
 def mine_contig(spark, d):
-    return result(mine(views.user_weeks(spark, d), 0.05, GapWindow(0, 0), max_len=5))
+    return result(mine(views.user_weeks(spark, d), 0.05, GapWindow(0, 0)))
 
 
 @query(mine_sql(EU, 0.2, 0, 3, 3))
@@ -195,6 +195,19 @@ def mine_order_states(spark, d):
     return result(mine(views.order_states(spark, d), 0.2, GapWindow(0, 1), max_len=3, max_items=4))
 
 
+#: Queries whose SQL bounds the length, here without a bound: the recursion of the SQL gets too slow for them.
+WHOLE = {
+    "mine_roles_all": (views.roles, 0.3, (0, None), {}),
+    "mine_tags_all": (views.page_tags, 0.5, (0, 0), {}),
+    "mine_baskets_all": (views.baskets, 0.2, (0, 0), {}),
+    "mine_baskets_gap_all": (views.baskets, 0.2, (1, 2), {}),
+    "mine_order_states_all": (views.order_states, 0.2, (0, 1), {}),
+    "mine_regex_macro_all": (views.user_weeks, 0.05, (0, 2), {"regex": "/browse+ purchase", "properties": {"view": ["browse"], "click": ["browse"]}}),
+}
+for _name, (_view, _sup, _gaps, _options) in WHOLE.items():
+    query(name=_name)(lambda spark, d, view=_view, s=_sup, gaps=_gaps, options=_options: result(mine(view(spark, d), s, gaps, **options)))
+
+
 @query(mine_sql(EW, 0.1, max_len=4, per_place=[(0, 0), (1, 3), (0, None)]))
 def mine_local_gaps(spark, d):
     """A window of its own for each place of a pattern."""
@@ -227,7 +240,7 @@ REGEXES = {
     "any": ("view . purchase", r"^view > [a-z]+ > purchase$"),
 }
 for _name, (_regex, _sql) in REGEXES.items():
-    query(mine_sql(EW, 0.05, 0, 2, 5, f"regexp_matches(pattern, '{_sql}')"), f"mine_regex_{_name}")(lambda spark, d, regex=_regex: result(mine(views.user_weeks(spark, d), 0.05, (0, 2), regex, max_len=5)))
+    query(mine_sql(EW, 0.05, 0, 2, 5, f"regexp_matches(pattern, '{_sql}')"), f"mine_regex_{_name}")(lambda spark, d, regex=_regex: result(mine(views.user_weeks(spark, d), 0.05, (0, 2), regex)))
 
 
 @query(mine_sql(EW, 0.05, 0, 2, 4, "regexp_matches(pattern, '^(view|click)( > (view|click))* > purchase$')"))
@@ -259,7 +272,7 @@ def mine_regex_element(spark, d):
 
 STRATEGY_SQL = mine_sql(EW, 0.2, 0, 2, 4)
 for _name in ("local", "levelwise", "two_pass", "prefix_tasks", "auto"):
-    query(STRATEGY_SQL, f"strategy_{_name}")(lambda spark, d, s=_name: result(mine(views.user_weeks(spark, d), 0.2, (0, 2), strategy=s, max_len=4)))
+    query(STRATEGY_SQL, f"strategy_{_name}")(lambda spark, d, s=_name: result(mine(views.user_weeks(spark, d), 0.2, (0, 2), strategy=s)))
 
 PRUNE_SQL = mine_sql(EW, 0.05, 0, 1, 4, "regexp_matches(pattern, '^view( > (click|error))* > purchase$')")
 PRUNES = {"none": Prune(regex="none"), "items": Prune(regex="items"), "legal": Prune(), "live": Prune(regex="live"), "live_bounded": Prune(regex="live_bounded"), "no_lists": Prune(lists=False), "single": Prune(count="single"), "pairs": Prune(pairs=True)}
@@ -281,7 +294,7 @@ def trace_counts(spark, d):
 
 @query()
 def trace_regex(spark, d):
-    return mine_trace(views.user_weeks(spark, d), 0.2, (0, 1), "view+ [click error]2 purchase", max_len=5)
+    return mine_trace(views.user_weeks(spark, d), 0.2, (0, 1), "view+ [click error]2 purchase")
 
 
 # --- baselines -----------------------------------------------------------------------------------------------------------
@@ -668,7 +681,7 @@ def memory_actual(spark, d):
     return cost.word_bytes(views.user_events(spark, d), 5).withColumn("mean_positions", rounded("mean_positions"))
 
 
-def curve(spark, d, settings: list[tuple[str, float, tuple]], max_len: int = 5):
+def curve(spark, d, settings: list[tuple[str, float, tuple]], max_len: int | None = None):
     weeks = views.user_weeks(spark, d).cache()
     rows = [cost.output_size(mine(weeks, s, w, max_len=max_len)).select(F.lit(n).alias("setting"), "patterns") for n, s, w in settings]
     out = rows[0]
@@ -701,6 +714,12 @@ def curve_minsup_output(spark, d):
     return curve(spark, d, MINSUP, 4)
 
 
+@query()
+def curve_minsup_output_all(spark, d):
+    """Output sizes with patterns of every length; the SQL of curve_minsup_output counts up to four elements."""
+    return curve(spark, d, MINSUP)
+
+
 @query(f"WITH c AS ({curve_sql(MAXGAP)}) SELECT setting, patterns, round(1 - patterns / max(patterns) OVER (), 6) AS removed FROM c")
 def curve_reduction(spark, d):
     return score.reduction(curve(spark, d, MAXGAP), "setting", "patterns").select("setting", "patterns", rounded("removed").alias("removed"))
@@ -716,7 +735,7 @@ def curve_size_output(spark, d):
     out = None
     for p in SIZES:
         own = weeks.where((F.substring_index("cid", "-", 1).cast("bigint") * 37) % 100 < p)
-        row = cost.output_size(mine(own, 0.2, (0, 2), max_len=5)).select(F.lit(p).alias("share"), F.lit(own.count()).cast("bigint").alias("sequences"), "patterns")
+        row = cost.output_size(mine(own, 0.2, (0, 2))).select(F.lit(p).alias("share"), F.lit(own.count()).cast("bigint").alias("sequences"), "patterns")
         out = row if out is None else out.unionByName(row)
     return out
 
@@ -730,6 +749,6 @@ def curve_runtime(spark, d):
         own = weeks.where((F.substring_index("cid", "-", 1).cast("bigint") * 37) % 100 < p)
         n = own.count()
         for name, w in (("maxgap 0", (0, 0)), ("maxgap 2", (0, 2)), ("none", (0, None))):
-            rows.append(F.struct(F.lit(name).alias("window"), F.lit(n).alias("sequences"), F.lit(cost.measure_runtime(lambda own=own, w=w: mine(own, 0.2, w, max_len=5))).alias("seconds")))
+            rows.append(F.struct(F.lit(name).alias("window"), F.lit(n).alias("sequences"), F.lit(cost.measure_runtime(lambda own=own, w=w: mine(own, 0.2, w))).alias("seconds")))
     points = spark.range(1).select(F.inline(F.array(*rows)))
     return cost.linear_fit(points, "sequences", "seconds", ["window"])
