@@ -6,10 +6,13 @@ whatever the corpus, which is why a complete table of probabilities may be sent
 shards by a hash of the n-gram; continuation counts, discounts and back-off weights come from joins of those shards.
 
 A document's score is its mean negative log-probability per symbol, drawn towards its language's mean by PRIOR symbols so
-that short texts are not judged on chance. Its threshold is a quantile of the scores of all trusted documents of its language.
+that short texts are not judged on chance. It is kept between two limits, too unlikely and too predictable, and while few of
+its word pairs repeat within a stretch of words: one good word over and over is likely under any model of good text. Each
+limit is read from the labelled documents of its language: of all that keep the share LEAST of the good ones, toxic or
+not, the limit that best parts good from poor.
 
 Defined results: a null text counts as empty, scores its language's mean and is kept; a null or unseen language takes the
-figures of all languages together; with no trusted documents at all every row is kept; repeated ids are scored row by
+figures of all languages together; with no good documents at all every row is kept; repeated ids are scored row by
 row, and a repeated label counts once. Columns that the labels and the documents share do not clash.
 """
 
@@ -32,11 +35,14 @@ OTHER, UPPER, DIGIT, SPACE, BREAK = 0, 1, 2, 3, 4
 LETTERS, MARKS, FOREIGN = 5, 5 + 26, 5 + 26 + len(PUNCTUATION)
 FOREIGN_LETTERS = 24
 SIDE = FOREIGN + FOREIGN_LETTERS
-#: Trusted documents the counts are taken from, the lowest by hash of their id; thresholds use all of them.
+#: Trusted documents the counts are taken from, the lowest by hash of their id; limits use all labelled ones.
 FIT_ROWS = 20_000
-QUANTILE = 0.999
-MARGIN = 0.15
+#: The share of documents of good quality that each limit keeps at least.
+LEAST = 0.997
 PRIOR = 100
+#: Words of a stretch in which repeated pairs are counted, and pairs without repeat that are added to every text.
+STRETCH = 100
+PRIOR_PAIRS = 20
 #: Bars of a score's unit that quantiles are read from.
 BARS = 1000
 #: Code points of a text that are scored at once.
@@ -175,39 +181,79 @@ def cost_column(docs: DataFrame, model: np.ndarray, text_col: str = "text") -> C
     return cost(F.col(text_col))
 
 
-def _language_figures(scored: DataFrame, labels: DataFrame, quantile: float, margin: float) -> DataFrame:
-    """(lang, mean, threshold) from all trusted documents; lang null holds the figures of all languages together."""
-    trusted = scored.join(trusted_ids(labels), F.col("doc_id") == F.col("trusted_id"), "left_semi").where("symbols > 0")
-    trusted = written(trusted.select("lang", "cost", "symbols"), "trusted")
-    known = trusted.where(F.col("lang").isNotNull())
-    means = known.rollup("lang").agg((F.sum("cost") / F.sum("symbols")).alias("mean"))
-    joined = known.join(means.where(F.col("lang").isNotNull()).withColumnRenamed("lang", "l"), F.col("lang") == F.col("l"))
-    drawn = joined.withColumn("score", (F.col("cost") + PRIOR * F.col("mean")) / (F.col("symbols") + PRIOR))
-    # Quantiles from bars of the scores: few rows per language, and the same whatever order rows come in.
-    bars = drawn.select("lang", F.floor(F.col("score") * BARS).alias("bar")).groupBy("lang", "bar").agg(F.count("*").alias("n"))
-    bars = bars.unionByName(bars.groupBy("bar").agg(F.sum("n").alias("n")).select(F.lit(None).cast("string").alias("lang"), "bar", "n"))
-    upto = F.sum("n").over(Window.partitionBy("lang").orderBy("bar"))
-    reached = bars.withColumn("reached", upto >= F.lit(quantile) * F.sum("n").over(Window.partitionBy("lang")))
-    limits = reached.where("reached").groupBy("lang").agg(((F.min("bar") + 1) / F.lit(BARS) + margin).alias("threshold"))
-    return means.join(limits, means["lang"].eqNullSafe(limits["lang"])).select(means["lang"], "mean", "threshold")
+def repeated_pairs(text: str) -> float:
+    """The share of a text's word pairs that stood before in the same stretch of words."""
+    pairs = repeats = 0
+    for at in range(0, len(text), PART):
+        words = text[at : at + PART].lower().split()
+        for k in range(0, len(words) - 1, STRETCH):
+            own = words[k : k + STRETCH + 1]
+            pairs += len(own) - 1
+            repeats += len(own) - 1 - len(set(zip(own, own[1:])))
+    return repeats / (pairs + PRIOR_PAIRS)
+
+
+def repeats_column(text_col: str = "text") -> Column:
+    @F.pandas_udf("double")
+    def repeats(texts: pd.Series) -> pd.Series:
+        return pd.Series([repeated_pairs(t or "") for t in texts], dtype="float64")
+
+    return repeats(F.col(text_col))
+
 
+def measures(docs: DataFrame, model: np.ndarray) -> list[Column]:
+    return [cost_column(docs, model).alias("cost"), repeats_column().alias("repeats"), F.length(F.coalesce("text", F.lit(""))).cast("bigint").alias("symbols")]
 
-def figures(docs: DataFrame, labels: DataFrame, model: np.ndarray, quantile: float = QUANTILE, margin: float = MARGIN) -> tuple[DataFrame, DataFrame]:
+
+def labelled_ids(labels: DataFrame, id_col: str = "doc_id") -> DataFrame:
+    """(labelled_id, good): ids of good quality, toxic or not, as only quality is judged; and ids of poor quality alone. Once each."""
+    own = labels.where(F.col("quality").isin(0, 1) & F.col(id_col).isNotNull())
+    return own.groupBy(F.col(id_col).alias("labelled_id")).agg(F.max("quality").cast("int").alias("good"))
+
+
+LIMITS = ("threshold", "lower", "most_repeats")
+
+
+def _language_figures(scored: DataFrame, labels: DataFrame, least: float) -> DataFrame:
+    """(lang, mean and the three limits) from all labelled documents; lang null holds the figures of all languages together."""
+    labelled = scored.join(labelled_ids(labels), F.col("doc_id") == F.col("labelled_id")).where("symbols > 0")
+    labelled = written(labelled.select("lang", "cost", "symbols", "repeats", "good"), "labelled")
+    known = labelled.where(F.col("lang").isNotNull())
+    means = known.where("good = 1").rollup("lang").agg((F.sum("cost") / F.sum("symbols")).alias("mean"))
+    joined = known.join(means.where(F.col("lang").isNotNull()).withColumnRenamed("lang", "l"), F.col("lang") == F.col("l"))
+    drawn = joined.withColumn("score", (F.col("cost") + PRIOR * F.col("mean")) / (F.col("symbols") + PRIOR))
+    # Limits from bars of the scores: few rows per language, and the same whatever order rows come in. All three limit from above.
+    sides = zip(LIMITS, (F.col("score"), -F.col("score"), F.col("repeats")), strict=True)
+    each = F.explode(F.array(*[F.struct(F.lit(k).alias("kind"), F.floor(v * BARS).alias("bar")) for k, v in sides]))
+    bars = drawn.select("lang", "good", each.alias("one")).groupBy("lang", "one.kind", "one.bar").agg(F.sum("good").alias("n"), F.sum(1 - F.col("good")).alias("poor"))
+    bars = bars.unionByName(bars.groupBy("kind", "bar").agg(F.sum("n").alias("n"), F.sum("poor").alias("poor")).select(F.lit(None).cast("string").alias("lang"), "kind", "bar", "n", "poor"))
+    whole = Window.partitionBy("lang", "kind")
+    share = lambda c: F.coalesce(F.sum(c).over(whole.orderBy("bar")) / F.nullif(F.sum(c).over(whole), F.lit(0)), F.lit(0.0))
+    parted = bars.withColumns({"held": share("n"), "missed": share("poor")}).where(F.col("held") >= least)
+    best = parted.groupBy("lang", "kind").agg(((F.min(F.struct((F.col("missed") - F.col("held")).alias("loss"), "bar"))["bar"] + 1) / F.lit(BARS)).alias("limit"))
+    limits = best.groupBy("lang").agg(*[F.max(F.when(F.col("kind") == k, F.col("limit") * (-1 if k == "lower" else 1))).alias(k) for k in LIMITS])
+    return means.join(limits, means["lang"].eqNullSafe(limits["lang"])).select(means["lang"], "mean", *LIMITS)
+
+
+def figures(docs: DataFrame, labels: DataFrame, model: np.ndarray, least: float = LEAST) -> tuple[DataFrame, DataFrame]:
     """All rows' costs as a table, and the figures per language and overall."""
-    scored = written(docs.select(F.col("doc_id"), F.col("lang"), cost_column(docs, model).alias("cost"), F.length(F.coalesce("text", F.lit(""))).cast("bigint").alias("symbols")), "costs")
-    return scored, _language_figures(scored, labels, quantile, margin)
+    scored = written(docs.select(F.col("doc_id"), F.col("lang"), *measures(docs, model)), "costs")
+    return scored, _language_figures(scored, labels, least)
 
 
 def judged(costs: DataFrame, by_language: DataFrame) -> DataFrame:
-    """costs with score, perplexity, threshold and keep; by_language has one row per language."""
-    own = by_language.select(F.col("lang").alias("of_lang"), F.struct("mean", "threshold").alias("own")).where("of_lang is not null")
+    """costs with score, perplexity, the three limits and keep; by_language has one row per language."""
+    names = ("mean", *LIMITS)
+    own = by_language.select(F.col("lang").alias("of_lang"), F.struct(*names).alias("own")).where("of_lang is not null")
     whole = by_language.where("lang is null").first()
-    of_all = F.struct(F.lit(whole.mean if whole else None).cast("double").alias("mean"), F.lit(whole.threshold if whole else None).cast("double").alias("threshold"))
+    of_all = F.struct(*[F.lit(whole[k] if whole else None).cast("double").alias(k) for k in names])
     used = F.coalesce("own", of_all)
     joined = costs.join(broadcast_if_small(own, own.count()), F.col("lang") == F.col("of_lang"), "left")
     score = (F.col("cost") + PRIOR * used["mean"]) / (F.col("symbols") + PRIOR)
-    out = joined.withColumns({"score": score, "threshold": used["threshold"]}).drop("of_lang", "own")
-    return out.withColumns({"perplexity": F.exp("score"), "keep": F.coalesce(F.col("score") <= F.col("threshold"), F.lit(True))})
+    out = joined.withColumns({"score": score, **{k: used[k] for k in LIMITS}}).drop("of_lang", "own")
+    # A text without symbols scores the mean, which no limit is meant for.
+    passes = (F.col("symbols") == 0) | (F.col("score").between(F.col("lower"), F.col("threshold")) & (F.col("repeats") <= F.col("most_repeats")))
+    return out.withColumns({"perplexity": F.exp("score"), "keep": F.coalesce(passes, F.lit(True))})
 
 
 def kept(docs: DataFrame, labels: DataFrame, **options: float) -> DataFrame:
@@ -216,7 +262,7 @@ def kept(docs: DataFrame, labels: DataFrame, **options: float) -> DataFrame:
     _, by_language = figures(docs, labels, model, **options)
     by_language = written(by_language, "languages")
     held = F.struct(*docs.columns).alias("_row")
-    costs = docs.select(held, F.col("lang"), cost_column(docs, model).alias("cost"), F.length(F.coalesce("text", F.lit(""))).cast("bigint").alias("symbols"))
+    costs = docs.select(held, F.col("lang"), *measures(docs, model))
     return judged(costs, by_language).where("keep").select("_row.*")
 
 
@@ -242,4 +288,4 @@ def costs_by_joins(docs: DataFrame, tables: dict[str, DataFrame]) -> DataFrame:
 def op8_quality(spark, sf_dir: str) -> DataFrame:
     docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
     costs, by_language = figures(docs, labels, fit(docs, labels))
-    return judged(costs, written(by_language, "languages")).select(F.col("doc_id").cast("bigint").alias("doc_id"), "lang", "symbols", "perplexity", F.exp("threshold").alias("limit"), "keep")
+    return judged(costs, written(by_language, "languages")).select(F.col("doc_id").cast("bigint").alias("doc_id"), "lang", "symbols", "perplexity", F.exp("threshold").alias("limit"), F.exp("lower").alias("lower_limit"), "repeats", "most_repeats", "keep")
