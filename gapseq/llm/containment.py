@@ -67,8 +67,8 @@ Sketch = Callable[[Column, SizeClass], Column]
 
 
 def lowest_values(window: Column, size: SizeClass) -> Column:
-    """MinHash in its bottom-k form: the k lowest hashes of a window."""
-    return F.slice(F.sort_array(window), 1, size.lowest)
+    """MinHash in its bottom-k form: the k lowest distinct hashes of a window; a repeated one must not fill the sketch."""
+    return F.slice(F.sort_array(F.array_distinct(window)), 1, size.lowest)
 
 
 def band_values(window: Column, size: SizeClass) -> Column:
