@@ -6,7 +6,7 @@ its pattern still occurs and the positions where it can end, without and with th
 
 from __future__ import annotations
 
-from collections.abc import Callable, Iterator
+from collections.abc import Callable, Iterable, Iterator, Sequence
 from dataclasses import dataclass, replace
 
 import numpy as np
@@ -112,6 +112,49 @@ def advance(b: np.ndarray, window: GapWindow) -> np.ndarray:
     return reach
 
 
+class RegexCut:
+    """What a node's states say about it: None to keep it, "regex" to cut it, "open" to grow its last element only.
+
+    Read set by set, an item without a transition may still be joined by one that has it: such a node is no answer but stays open for
+    items of its last element. A bound on items or elements counts only where each symbol still to be read needs one of them.
+    """
+
+    def __init__(self, automaton: Automaton | None, level: str, itemset_mode: str, names: Sequence[str], max_len: int | None, max_items: int | None, allow_istep: bool) -> None:
+        self.automaton, self.level, self.names, self.max_len, self.max_items = automaton, level, names, max_len, max_items
+        self.by_set = itemset_mode == "element"
+        self.may_join = self.by_set and allow_istep
+        self.symbol_is_element = self.by_set or not allow_istep
+        self._helpful: dict[frozenset[int], dict[int, frozenset[int]]] = {}
+
+    def usable(self, code: int) -> bool:
+        """Whether the level "items" leaves an item in; an item that no transition names may stand in a set that is read as one symbol."""
+        return self.automaton is None or self.level != "items" or self.may_join or self.names[code] in self.automaton.used
+
+    def fits(self, states: frozenset[int], elements: int, items: int) -> bool:
+        if not states or self.level == "legal":
+            return bool(states)
+        left = min((self.automaton.to_accept[s] for s in states if s in self.automaton.to_accept), default=None)
+        if left is None or self.level == "live":
+            return left is not None
+        too_long = self.symbol_is_element and self.max_len is not None and elements + left > self.max_len
+        return not (too_long or self.max_items is not None and items + left > self.max_items)
+
+    def __call__(self, states: frozenset[int] | None, before: frozenset[int] | None, pattern: Pattern, joinable: Iterable[int]) -> str | None:
+        """joinable: the codes that the last element may still take, those above its last one among them."""
+        if self.automaton is None or self.level in ("none", "items"):
+            return None
+        elements, items = len(pattern), sum(map(len, pattern))
+        if self.fits(states, elements, items):
+            return None
+        if not self.may_join or self.max_items is not None and items >= self.max_items:
+            return "regex"
+        if before not in self._helpful:
+            self._helpful[before] = {k: to for k, name in enumerate(self.names) if (to := self.automaton.step(before, name))}
+        helpful, last = self._helpful[before], pattern[-1][-1]
+        wider = states.union(*(helpful[c] for c in map(int, joinable) if c > last and c in helpful))
+        return "open" if wider != states and self.fits(wider, elements, items) else "regex"
+
+
 @dataclass
 class _Node:
     pattern: Pattern
@@ -155,17 +198,7 @@ def search(
     def hits(found: np.ndarray, rows: np.ndarray) -> np.ndarray:
         return (found.any(-1) @ weights[rows]).astype(np.int64)
 
-    def allowed(states: frozenset[int] | None, length: int) -> str | None:
-        """Why a node of these states and this many items is cut, if it is."""
-        if automaton is None or prune.regex in ("none", "items"):
-            return None
-        if not states:
-            return "regex"
-        if prune.regex == "live" and not any(s in automaton.to_accept for s in states):
-            return "regex"
-        if prune.regex == "live_bounded" and max_len is not None and min((automaton.to_accept.get(s, 10**9) for s in states)) + length > max_len:
-            return "regex"
-        return None
+    regex_cut = RegexCut(automaton, prune.regex, itemset_mode, names, max_len, max_items, allow_istep)
 
     def moved(node: _Node, code: int, kind: str) -> tuple[frozenset[int] | None, frozenset[int] | None]:
         """States after adding an item, and those before its element."""
@@ -177,15 +210,15 @@ def search(
             return automaton.step(node.states, names[code]), node.before
         return node.states | automaton.step(node.before, names[code]), node.before
 
-    if automaton is not None and prune.regex == "items":
-        roots = [r for r in roots if names[r] in automaton.used]
+    roots = [r for r in roots if regex_cut.usable(r)]
     usable = np.array(sorted(roots if trie is None else range(n_items)), np.int64)
     pairs = None
     if prune.pairs and two and trie is None and len(gaps.windows) == 1:
         reach = advance(block.bits, gaps.windows[0])
         pairs = np.stack([((reach[a] & block.bits).any(-1) @ weights) >= threshold for a in range(n_items)])
 
-    def children(node: _Node, kind: str, codes: np.ndarray, sub: dict | None) -> Iterator[tuple[Found, _Node | None]]:
+    def children(node: _Node, kind: str, codes: np.ndarray) -> tuple[np.ndarray, list[tuple[Found, tuple]]]:
+        """The codes that pass the list's count, whether or not a child survives, and the children that do."""
         depth = len(node.pattern)
         if kind == "S":
             free_mask = after_first(node.free)
@@ -204,47 +237,51 @@ def search(
                     on_cut(Found(_grown(node.pattern, int(codes[k]), kind), int(gap_n[k]), int(free_n[k]), None, "support", kind))
         else:
             keep = np.ones(len(codes), bool)
-        lists = codes[keep]
+        passed = codes[keep]
+        lists = passed if prune.lists else usable
+        grown = []
         for k in np.flatnonzero(keep):
             code = int(codes[k])
             pattern = _grown(node.pattern, code, kind)
             states, before = moved(node, code, kind)
             found = Found(pattern, int(gap_n[k]), int(free_n[k]), states, "kept", kind)
             if trie is None:
-                why = allowed(states, sum(map(len, pattern)))
-                if why is None and gap_n[k] < threshold:
+                why = regex_cut(states, before, pattern, lists)
+                if why != "regex" and gap_n[k] < threshold:
                     why = "gap" if free_n[k] >= threshold else "support"
-                if why is None and pairs is not None and kind == "S" and not pairs[node.pattern[-1][-1], code]:
+                if why in (None, "open") and pairs is not None and kind == "S" and not pairs[node.pattern[-1][-1], code]:
                     why = "gap"
                 if why:
+                    found = replace(found, verdict=why)
                     if on_cut:
-                        on_cut(replace(found, verdict=why))
-                    continue
+                        on_cut(found)
+                    if why != "open":
+                        continue
             alive = free[k].any(-1)
-            yield found, (node.rows[alive], free[k][alive], gap[k][alive], states, before, lists)
+            grown.append((found, (node.rows[alive], free[k][alive], gap[k][alive], states, before)))
+        return passed, grown
 
     def visit(node: _Node, sub: dict | None) -> Iterator[Found]:
         length, size = len(node.pattern), sum(map(len, node.pattern))
         full = max_items is not None and size >= max_items
-        grown: list[tuple[Found, tuple, str]] = []
+        grown: list[tuple[Found, tuple]] = []
         s_lists, i_lists = np.empty(0, np.int64), np.empty(0, np.int64)
         last = node.pattern[-1][-1]
         s_codes = node.s_items if trie is None else np.array(sorted(c for k, c in sub if k == "S"), np.int64)
         i_codes = node.i_items[node.i_items > last] if trie is None else np.array(sorted(c for k, c in sub if k == "I"), np.int64)
         if not full and len(s_codes) and (max_len is None or length < max_len):
-            for found, made in children(node, "S", s_codes, sub):
-                s_lists = made[5]
-                grown.append((found, made, "S"))
+            s_lists, some = children(node, "S", s_codes)
+            grown += some
         if not full and len(i_codes) and (allow_istep or trie is not None):
-            for found, made in children(node, "I", i_codes, sub):
-                i_lists = made[5]
-                grown.append((found, made, "I"))
+            i_lists, some = children(node, "I", i_codes)
+            grown += some
         # A child inherits what passed at its parent; at the length limit the parent's own list is all there is to know.
         if length == max_len:
             s_lists = node.s_items
-        for found, (rows, free, gap, states, before, _), kind in grown:
-            yield found
-            code = found.pattern[-1][-1]
+        for found, (rows, free, gap, states, before) in grown:
+            if found.verdict != "open":
+                yield found
+            code, kind = found.pattern[-1][-1], found.kind
             child = _Node(found.pattern, rows, free, gap, states, before, s_lists if prune.lists else usable, (s_lists if kind == "S" else i_lists) if prune.lists else usable)
             yield from visit(child, sub[kind, code] if sub is not None else None)
 
@@ -264,14 +301,17 @@ def search(
     for code in todo:
         states = automaton.step(frozenset([automaton.start]), names[code]) if automaton else None
         found = Found(((code,),), by_code[code], by_code[code], states)
-        if trie is None and (why := allowed(states, 1)):
+        before = frozenset([automaton.start]) if automaton else None
+        why = regex_cut(states, before, found.pattern, frequent) if trie is None else None
+        if why:
             if on_cut:
                 on_cut(replace(found, verdict=why))
-            continue
+            if why != "open":
+                continue
+        else:
+            yield found
         rows = np.flatnonzero(block.bits[code].any(-1))
         own = block.bits[code][rows]
-        yield found
-        before = frozenset([automaton.start]) if automaton else None
         yield from visit(_Node(found.pattern, rows, own, own, states, before, frequent, frequent), trie["S", code] if trie is not None else None)
 
 

@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from gapseq.functions.bits import advance, after_first
-from gapseq.kernel import Pattern
+from gapseq.kernel import Pattern, RegexCut
 from gapseq.miner.planner import Job
 from gapseq.model import to_bitmaps
 from gapseq.pattern import decoded
@@ -30,6 +30,8 @@ class Node:
     i_items: list[int]
     count: int = 0
     free_count: int = 0
+    #: no answer itself, but its last element may still grow into one
+    open: bool = False
 
 
 def levels(seqs: DataFrame, job: Job, on_cut=None):
@@ -38,7 +40,8 @@ def levels(seqs: DataFrame, job: Job, on_cut=None):
     codes = F.create_map(*[x for k, i in enumerate(job.items) for x in (F.lit(i), F.lit(k))]) if job.items else None
     if codes is None:
         return
-    usable = [k for k, i in enumerate(job.items) if job.automaton is None or job.prune.regex != "items" or i in job.automaton.used]
+    cut = RegexCut(job.automaton, job.prune.regex, job.itemset_mode, job.items, job.max_len, job.max_items, job.allow_istep)
+    usable = [k for k in range(len(job.items)) if cut.usable(k)]
     bitmaps = to_bitmaps(seqs).where(F.col("item").isin(list(job.items))).select("cid", "weight", F.element_at(codes, F.col("item")).alias("code"), "bits")
     bitmaps = written(bitmaps.repartition("cid"), "bitmaps")
     counts = {r.code: r.n for r in bitmaps.groupBy("code").agg(F.sum("weight").alias("n")).collect()}
@@ -46,12 +49,13 @@ def levels(seqs: DataFrame, job: Job, on_cut=None):
     nodes: list[Node] = []
     for c in frequent:
         states = job.automaton.step(frozenset([0]), job.items[c]) if job.automaton else None
-        if not _legal(job, states, 1):
-            if on_cut:
-                on_cut(((c,),), counts[c], counts[c], "S", "regex", states)
-            continue
-        nodes.append(Node(((c,),), states, frozenset([0]) if job.automaton else None, frequent, [i for i in frequent if i > c], counts[c], counts[c]))
-    yield nodes
+        before = frozenset([0]) if job.automaton else None
+        why = cut(states, before, ((c,),), frequent)
+        if why and on_cut:
+            on_cut(((c,),), counts[c], counts[c], "S", why, states)
+        if why != "regex":
+            nodes.append(Node(((c,),), states, before, frequent, [i for i in frequent if i > c], counts[c], counts[c], why == "open"))
+    yield [n for n in nodes if not n.open]
     alive = {n.pattern[0][0]: k for k, n in enumerate(nodes)}
     frontier = bitmaps.where(F.col("code").isin(list(alive)) if alive else F.lit(False)).select(_mapped(F.col("code"), alive).alias("pid"), "cid", F.col("bits").alias("free"), F.col("bits").alias("gap"))
     two, size = not job.gaps.free, 1
@@ -72,10 +76,10 @@ def levels(seqs: DataFrame, job: Job, on_cut=None):
         gap = F.when(is_s, _by_depth(F.col("gap"), job)).otherwise(F.col("gap")).bitwiseAND(F.col("bits")) if two else free
         grown = joined.select("pid", "code", "kind", "cid", "weight", free.alias("free"), gap.alias("gap")).where("free <> 0")
         sums = grown.groupBy("pid", "code", "kind").agg(F.sum("weight").alias("free_n"), F.sum(F.when(F.col("gap") != 0, F.col("weight")).otherwise(0)).alias("gap_n")).collect()
-        nodes, frontier = _next(nodes, sums, grown, job, on_cut, usable)
+        nodes, frontier = _next(nodes, sums, grown, job, on_cut, usable, cut)
         if nodes:
             frontier = written(frontier, "frontier")
-            yield nodes
+            yield [n for n in nodes if not n.open]
         size += 1
 
 
@@ -93,20 +97,7 @@ def _by_depth(gap: Column, job: Job) -> Column:
     return out
 
 
-def _legal(job: Job, states, length: int) -> bool:
-    a, level = job.automaton, job.prune.regex
-    if a is None or level in ("none", "items"):
-        return True
-    if not states:
-        return False
-    if level == "live":
-        return any(s in a.to_accept for s in states)
-    if level == "live_bounded" and job.max_len is not None:
-        return min(a.to_accept.get(s, 10**9) for s in states) + length <= job.max_len
-    return True
-
-
-def _next(nodes: list[Node], sums, grown: DataFrame, job: Job, on_cut, usable) -> tuple[list[Node], DataFrame]:
+def _next(nodes: list[Node], sums, grown: DataFrame, job: Job, on_cut, usable, cut: RegexCut) -> tuple[list[Node], DataFrame]:
     """Survivors of a level and their frontier. Lists shrink by the unconstrained counts only."""
     prune = job.prune.lists and job.prune.count == "double"
     passed: dict[tuple[int, str], list[int]] = {}
@@ -125,15 +116,20 @@ def _next(nodes: list[Node], sums, grown: DataFrame, job: Job, on_cut, usable) -
             else:
                 before = parent.before
                 states = job.automaton.step(parent.states, item) if job.itemset_mode == "linear" else parent.states | job.automaton.step(before, item)
-        why = "support" if prune and r.free_n < job.threshold else "regex" if not _legal(job, states, sum(map(len, pattern))) else "gap" if r.gap_n < job.threshold <= r.free_n else "support" if r.gap_n < job.threshold else None
-        if why:
-            if on_cut:
-                on_cut(pattern, r.gap_n, r.free_n, r.kind, why, states)
+        if prune and r.free_n < job.threshold:
+            why = "support"
+        else:
+            why = cut(states, before, pattern, passed.get((r.pid, r.kind), ()) if prune else usable)
+            if why != "regex" and r.gap_n < job.threshold:
+                why = "gap" if r.free_n >= job.threshold else "support"
+        if why and on_cut:
+            on_cut(pattern, r.gap_n, r.free_n, r.kind, why, states)
+        if why not in (None, "open"):
             continue
         full = job.max_len is not None and len(parent.pattern) >= job.max_len
         s_list = parent.s_items if full else passed.get((r.pid, "S"), [])
         own = s_list if r.kind == "S" else passed.get((r.pid, "I"), [])
-        out.append(Node(pattern, states, before, sorted(s_list) if prune else usable, [i for i in (own if prune else usable) if i > r.code], r.gap_n, r.free_n))
+        out.append(Node(pattern, states, before, sorted(s_list) if prune else usable, [i for i in (own if prune else usable) if i > r.code], r.gap_n, r.free_n, why == "open"))
         keys.append((r.pid, r.code, r.kind, len(out) - 1))
     if not out:
         return [], grown

@@ -40,8 +40,8 @@ class Job:
         return {"prune": self.prune, "itemset_mode": self.itemset_mode, "max_len": self.max_len, "max_items": self.max_items, "allow_istep": self.allow_istep}
 
     def final(self, states: frozenset[int] | None) -> bool:
-        """Whether a kept node is an answer: with a regex only in an accepting state."""
-        return self.automaton is None or not self.prune.final_valid or bool(states & self.automaton.accept)
+        """Whether a kept node is an answer: with a regex only a valid one, or any legal one where the final test is off."""
+        return self.automaton is None or bool(states & self.automaton.accept if self.prune.final_valid else states)
 
 
 def job_of(seqs: DataFrame, min_sup, gaps=None, regex: str | Automaton | None = None, *, properties=None, property_items=(), max_len=None, max_items=None, itemset_mode="linear", prune: Prune = Prune(), allow_istep: bool | None = None) -> tuple[Job, dict]:
