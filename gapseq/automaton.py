@@ -25,6 +25,9 @@ class Automaton:
     #: least number of items from a state to acceptance; states from which it cannot be reached are missing
     to_accept: dict[int, int] = field(default_factory=dict)
 
+    #: a plain automaton leaves gaps to the caller; see windows.py for the other kind
+    windowed = False
+
     def step(self, states: frozenset[int], item: str) -> frozenset[int]:
         return frozenset(n for s in states if (n := self.delta[s].get(item)) is not None)
 

@@ -13,6 +13,7 @@ from gapseq.features.segment import substitute
 from gapseq.gaps import GapWindow
 from gapseq.miner.planner import job_of, mine
 from gapseq.model import threshold_of, to_transactions, total_weight
+from gapseq.pattern import text_of
 from gapseq.plans.shared import written
 
 
@@ -24,13 +25,13 @@ def mine_unconstrained(seqs: DataFrame, min_sup, **options) -> DataFrame:
 def mine_then_filter(seqs: DataFrame, min_sup, gaps=None, regex: str | None = None, **options) -> DataFrame:
     """Mines without constraints, then recounts the finds under the windows and keeps the valid ones."""
     free = mine_unconstrained(seqs, min_sup, **options)
-    rows = free.select("pattern", "elements").collect()
+    rows = free.select("elements").collect()
     if regex is not None:
         items = sorted({i for r in rows for e in r.elements for i in e})
         automaton = compile_regex(regex, items)
         rows = [r for r in rows if automaton.is_valid(r.elements)]
     count = threshold_of(min_sup, total_weight(seqs))
-    return pattern_support(seqs, [r.pattern for r in rows], gaps).where(F.col("support_count") >= count)
+    return pattern_support(seqs, [r.elements for r in rows], gaps).where(F.col("support_count") >= count)
 
 
 def id_lists(rows: DataFrame, min_count: int, lo: float, hi: float | None, max_len: int) -> DataFrame:
@@ -83,8 +84,7 @@ def baseline_projection(seqs: DataFrame, min_sup: float, max_len: int = 10) -> D
     found = PrefixSpan(minSupport=(count - 0.5) / max(1, total), maxPatternLength=max_len, sequenceCol="seq").findFrequentSequentialPatterns(seqs)
     each = F.transform("sequence", lambda e: F.array_sort(e))
     shapes = found.select(each.alias("elements"), F.col("freq").alias("support_count"))
-    text = F.array_join(F.transform("elements", lambda e: F.array_join(e, ",")), " > ")
-    return shapes.select(text.alias("pattern"), F.size("elements").alias("n_elements"), "support_count", (F.col("support_count") / total).alias("support"))
+    return shapes.select(text_of(F.col("elements")).alias("pattern"), F.size("elements").alias("n_elements"), "support_count", (F.col("support_count") / total).alias("support"))
 
 
 def slid(seqs: DataFrame, slide: int) -> DataFrame:
@@ -106,17 +106,20 @@ def baseline_levelwise(seqs: DataFrame, min_sup, gaps=None, max_len: int = 4, sl
         seqs = slid(seqs, slide)
     seqs = written(seqs, "sequences")
     job, _ = job_of(seqs, min_sup, gaps)
-    known = written(pattern_support(seqs, job.items, gaps).where(F.col("support_count") >= job.threshold), "level")
-    out, level = known, [tuple(r.pattern.split(" > ")) for r in known.select("pattern").collect()]
+    if job.allow_istep and not (slide or taxonomy):
+        raise ValueError("elements of several items: the patterns of this method have one item per element")
+    seen = lambda df: [tuple(i for (i,) in r.elements) for r in df.select("elements").collect()]
+    known = written(pattern_support(seqs, [[[i]] for i in job.items], gaps).where(F.col("support_count") >= job.threshold), "level")
+    out, level = known, seen(known)
     for _ in range(2, max_len + 1):
         by_head: dict[tuple, list[tuple]] = {}
         for p in level:
             by_head.setdefault(p[:-1], []).append(p)
-        candidates = [" > ".join((*p, q[-1])) for p in level for q in by_head.get(p[1:], [])]
+        candidates = [[[i] for i in (*p, q[-1])] for p in level for q in by_head.get(p[1:], [])]
         if not candidates:
             break
         known = written(pattern_support(seqs, candidates, gaps).where(F.col("support_count") >= job.threshold), "level")
-        level = [tuple(r.pattern.split(" > ")) for r in known.select("pattern").collect()]
+        level = seen(known)
         out = out.unionByName(known)
     return out
 

@@ -9,26 +9,26 @@ from pyspark.sql import functions as F
 
 from gapseq.gaps import plan_of
 from gapseq.kernel import advance, block_of
-from gapseq.pattern import to_elements
+from gapseq.pattern import elements_of, to_text
 
 
-def feature_matrix(seqs: DataFrame, patterns: list[str], gaps=None, level: str = "sequence") -> DataFrame:
+def feature_matrix(seqs: DataFrame, patterns: list, gaps=None, level: str = "sequence") -> DataFrame:
     """Sparse (cid, pos, feature, value): which features occur in a sequence, or cover a position of it.
 
     A position is covered when an occurrence places one of its elements there: reached from the left by the elements up to it, and
     from the right by those after it. At sequence level pos is null.
     """
     plan = plan_of(gaps)
-    items = sorted({i for t in patterns for e in to_elements(t) for i in e})
-    texts = sorted(set(patterns))
+    texts = {to_text(p): p for p in sorted(set(map(elements_of, patterns)))}
+    items = sorted({i for p in texts.values() for e in p for i in e})
 
     def covered(parts):
         for part in parts:
             own = block_of(part.column("seq"), np.ones(part.num_rows), items)
             cids = part.column("cid").to_pylist()
             out: list[tuple] = []
-            for text in texts:
-                each = [np.bitwise_and.reduce([own.bits[items.index(i)] for i in e]) for e in to_elements(text)]
+            for text, elements in texts.items():
+                each = [np.bitwise_and.reduce([own.bits[items.index(i)] for i in e]) for e in elements]
                 forward = [each[0]]
                 for d, bits in enumerate(each[1:], 1):
                     forward.append(advance(forward[-1], plan.at(d)) & bits)

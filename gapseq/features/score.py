@@ -14,6 +14,7 @@ from gapseq.kernel import Prune
 from gapseq.miner.planner import Job, mine, shaped
 from gapseq.miner.two_pass import count_patterns
 from gapseq.model import item_dictionary, total_weight
+from gapseq.pattern import elements_of
 from gapseq.plans.shared import written
 
 
@@ -45,13 +46,13 @@ def filter_features(features: DataFrame, min_len: int | None = None, min_sup: fl
     return features.orderBy(F.desc(by), "pattern").limit(top) if top is not None else features
 
 
-def pattern_support(seqs: DataFrame, patterns: Iterable[str], gaps=None) -> DataFrame:
-    """Exact support of given patterns, those that never occur included: the same columns as mine()."""
-    texts = sorted(set(patterns))
+def pattern_support(seqs: DataFrame, patterns: Iterable, gaps=None) -> DataFrame:
+    """Exact support of given patterns, as text or as elements, those that never occur included: the same columns as mine()."""
+    wanted = sorted(set(map(elements_of, patterns)))
     seqs = seqs if seqs.is_cached else written(seqs, "counted")
-    items = tuple(sorted({i for t in texts for e in t.split(" > ") for i in e.split(",")}))
+    items = tuple(sorted({i for p in wanted for e in p for i in e}))
     job = Job(items, 1, total_weight(seqs), plan_of(gaps), None, Prune(), "linear", None, None, True)
-    return shaped(count_patterns(seqs, job, texts), job)
+    return shaped(count_patterns(seqs, job, wanted), job)
 
 
 def uniqueness(features: DataFrame, outside: DataFrame, gaps=None, mode: str = "exact", floor: float = 0.01, **mine_options) -> DataFrame:
@@ -62,14 +63,13 @@ def uniqueness(features: DataFrame, outside: DataFrame, gaps=None, mode: str = "
     """
     features = written(features, "features")
     if mode == "exact":
-        texts = [r.pattern for r in features.select("pattern").distinct().collect()]
-        other = pattern_support(outside, texts, gaps)
+        other = pattern_support(outside, [r.elements for r in features.select("elements").distinct().collect()], gaps)
     elif mode == "floored":
         other = mine(outside, floor, gaps, **mine_options)
     else:
         raise ValueError(mode)
-    other = other.select("pattern", F.col("support").alias("support_outside"))
-    joined = features.join(other, "pattern", "left")
+    other = other.select("elements", F.col("support").alias("support_outside"))
+    joined = features.join(other, "elements", "left")
     ratio = F.when(F.col("support_outside") > 0, F.col("support") / F.col("support_outside"))
     return joined.withColumn("uniqueness", ratio).withColumn("exclusive", F.coalesce(F.col("support_outside") == 0, F.lit(mode == "exact")))
 
@@ -90,9 +90,9 @@ def implied_precision(u: Column) -> Column:
 
 def sequence_rules(patterns: DataFrame, min_conf: float) -> DataFrame:
     """Rules prefix => extension with confidence support(extension) / support(prefix)."""
-    p = patterns.where("n_elements > 1").withColumn("prefix", F.regexp_replace("pattern", r" > [^>]*$", ""))
-    base = patterns.select(F.col("pattern").alias("prefix"), F.col("support_count").alias("prefix_count"))
-    rules = p.join(base, "prefix").withColumn("confidence", F.col("support_count") / F.col("prefix_count"))
+    p = patterns.where("n_elements > 1").withColumn("head", F.slice("elements", 1, F.size("elements") - 1))
+    base = patterns.select(F.col("elements").alias("head"), F.col("pattern").alias("prefix"), F.col("support_count").alias("prefix_count"))
+    rules = p.join(base, "head").withColumn("confidence", F.col("support_count") / F.col("prefix_count"))
     return rules.where(F.col("confidence") >= min_conf).select("prefix", "pattern", "support_count", "prefix_count", "confidence")
 
 

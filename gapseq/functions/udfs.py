@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from gapseq.automaton import compile_regex
 from gapseq.gaps import GapWindow, plan_of
 from gapseq.kernel import block_of, search
+from gapseq.pattern import decoded, to_elements, to_text
 
 
 def contains_pattern(seq: Column, pattern: list[list[str]], min_gap: int = 0, max_gap: int | None = None) -> Column:
@@ -65,8 +66,8 @@ class _Matches:
 
     def eval(self, seq: list, pattern: str, min_gap: int, max_gap: int):
         ends = None
-        for element in pattern.split(" > "):
-            own = set(element.split(","))
+        for element in to_elements(pattern):
+            own = set(element)
             here = [k for k, e in enumerate(seq or []) if own <= set(e)]
             ends = here if ends is None else [p for p in here if any(min_gap <= p - e - 1 <= max_gap for e in ends)]
         for p in ends or []:
@@ -88,7 +89,7 @@ class _MineTable:
         items = sorted({i for s in self.rows for e in s for i in e})
         block = block_of(pa.array(self.rows, pa.list_(pa.list_(pa.string()))), np.ones(len(self.rows), np.int64), items)
         for f in search(block, self.min_count, plan_of((0, self.max_gap))):
-            yield " > ".join(",".join(items[c] for c in e) for e in f.pattern), f.count
+            yield to_text(decoded(f.pattern, items)), f.count
 
 
 def register(spark: SparkSession) -> None:

@@ -11,6 +11,7 @@ from gapseq.automaton import Automaton, compile_regex
 from gapseq.gaps import GapPlan, GapWindow, plan_of
 from gapseq.kernel import Prune
 from gapseq.model import item_dictionary, threshold_of
+from gapseq.pattern import text_of
 from gapseq.plans.shared import written
 
 RESULT = "pattern string, elements array<array<string>>, n_elements int, n_items int, support_count bigint, support double"
@@ -39,6 +40,11 @@ class Job:
     def search_options(self) -> dict:
         return {"prune": self.prune, "itemset_mode": self.itemset_mode, "max_len": self.max_len, "max_items": self.max_items, "allow_istep": self.allow_istep}
 
+    @property
+    def windowed(self) -> bool:
+        """Whether the expression sets gap windows of its own, so that patterns cannot be counted without it."""
+        return self.automaton is not None and self.automaton.windowed
+
     def final(self, states: frozenset[int] | None) -> bool:
         """Whether a kept node is an answer: with a regex only a valid one, or any legal one where the final test is off."""
         return self.automaton is None or bool(states & self.automaton.accept if self.prune.final_valid else states)
@@ -84,8 +90,7 @@ def mine(seqs: DataFrame, min_sup, gaps: GapWindow | GapPlan | tuple | None = No
 
 def shaped(counts: DataFrame, job: Job) -> DataFrame:
     """(elements, support_count) as the result's columns."""
-    text = F.array_join(F.transform("elements", lambda e: F.array_join(e, ",")), " > ")
     return counts.select(
-        text.alias("pattern"), "elements", F.size("elements").alias("n_elements"), F.aggregate("elements", F.lit(0), lambda a, e: a + F.size(e)).alias("n_items"),
+        text_of(F.col("elements")).alias("pattern"), "elements", F.size("elements").alias("n_elements"), F.aggregate("elements", F.lit(0), lambda a, e: a + F.size(e)).alias("n_items"),
         F.col("support_count").cast("bigint").alias("support_count"), (F.col("support_count") / F.lit(max(1, job.total))).alias("support"),
     )
