@@ -15,41 +15,111 @@ def tok(text):
     return [*(text or "").encode().lower().split(), b"\n"]
 
 
-@pytest.mark.parametrize("held", [1 << 18, 500])
-def test_class_lm_scores(spark, sf, held, monkeypatch):
-    monkeypatch.setattr(class_lm.scored, "__defaults__", (held,))
-    docs = {r.doc_id: r.text for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}
-    count = Counter()
-    for k, v in docs.items():
-        if zlib.crc32(str(k).encode()) % 5 != 1:
-            count.update(tok(v))
+def learnt(spark, sf, held):
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    counts = class_lm.written(class_lm.word_counts(docs.where(~class_lm.is_held_out(F.col("doc_id"))).select("text")), "counts")
+    return docs, class_lm.fit(docs, counts, held)
+
+
+@pytest.mark.parametrize("held", [1 << 18, 900])
+def test_class_lm_scores(spark, sf, held):
+    """All columns by plain code, from the words' classes alone; held words and words aside."""
+    table, (model, rows_, aside) = learnt(spark, sf, held)
+    docs = {r.doc_id: r.text for r in table.collect()}
+    train = {k: v for k, v in docs.items() if zlib.crc32(str(k).encode()) % 5 != 1}
+    count = Counter(w for v in train.values() for w in tok(v))
     n, v = sum(count.values()), len(count)
-    rows = QUERIES["op4_class_lm"](spark, sf).collect()
-    assert len(rows) == len(docs)
-    for r in rows:
+    assert (model.n_tokens, model.n_words) == (n, v) and (len(model.held) < v) == (held < v)
+    cls = plain_classes(train.values(), count, model)
+    of = lambda w: cls.get(w, model.form_class[class_lm.form_of(w)])
+    step = Counter(x for t in train.values() for c in [[0, *map(of, tok(t))]] for x in zip(c, c[1:]))
+    size, words = Counter(), Counter(map(of, count))
+    for (_, c), k in step.items():
+        size[c] += k
+    left = Counter()
+    for (c, _), k in step.items():
+        left[c] += k
+    share = lambda c: (size[c] + 0.5) / (n + 0.5 * class_lm.CLASSES)
+
+    def chance(before, w):
+        c = of(w)
+        return math.log10((step[before, c] + class_lm.BACKOFF * share(c)) / (left[before] + class_lm.BACKOFF) * (count[w] + 0.5) / (size[c] + 0.5 * (words[c] + 1)))
+
+    got = class_lm.scored(model, rows_, aside).collect()
+    assert len(got) == len(docs)
+    for r in got:
         own = tok(docs[r.doc_id])
-        assert r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 5 == 1) and r.train_tokens == n
+        assert r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 5 == 1)
         assert (r.n_tokens, r.n_known) == (len(own), sum(count[w] > 0 for w in own))
         assert r.base_score == pytest.approx(sum(math.log10((count[w] + 0.5) / (n + 0.5 * (v + 1))) for w in own), rel=1e-9)
-    held_out = [r for r in rows if r.held_out]
+        line = [0, *map(of, own)]
+        assert r.score == pytest.approx(sum(chance(b, w) for b, w in zip(line, own, strict=False)), rel=1e-9)
+    held_out = [r for r in got if r.held_out]
     assert sum(r.score for r in held_out) > sum(r.base_score for r in held_out)
 
 
-def test_class_probabilities_sum_to_one(spark):
-    texts = spark.createDataFrame([("a b a c",), ("b a d",), (None,)], "text string")
-    counts = class_lm.written(class_lm.word_counts(texts), "c")
-    m = class_lm.fit(texts, counts)
+def plain_classes(texts, count, model):
+    """Every word's class after its exchange, one word at a time from the classes of units."""
+    ranked = sorted((w for w in count if w != b"\n"), key=lambda w: (-count[w], w))
+    unit = {b"\n": 0} | {w: k + 1 for k, w in enumerate(ranked[: class_lm.UNITS])}
+    unit |= {w: 1 + class_lm.UNITS + class_lm.form_of(w) for w in ranked[class_lm.UNITS :]}
+    lines = [[0, *(unit[w] for w in tok(t))] for t in texts]
+    pairs = np.zeros((class_lm.N_UNITS, class_lm.N_UNITS), np.int64)
+    for x in lines:
+        np.add.at(pairs, (x[:-1], x[1:]), 1)
+    of_unit = class_lm.exchange_clusters(pairs)
+    assert of_unit[1 + class_lm.UNITS :].tolist() == model.form_class.tolist()
+    k = class_lm.CLASSES
+    n = np.zeros((k, k))
+    before, after = {w: Counter() for w in unit}, {w: Counter() for w in unit}
+    for t in texts:
+        own = [b"\n", *tok(t)]
+        c = [int(of_unit[unit[w]]) for w in own]
+        np.add.at(n, (c[:-1], c[1:]), 1)
+        for a, b, x, y in zip(own, own[1:], c, c[1:], strict=False):
+            before[b][x] += 1
+            after[a][y] += 1
+    f = lambda x: x * math.log(x) if x > 0 else 0.0
+    rows, cols = n.sum(1), n.sum(0)
+    out = {b"\n": 0}
+    for w in ranked:
+        own = int(of_unit[unit[w]])
+
+        def gain(g):
+            less = g == own
+            each = sum(f(n[c, g] - less * m + m) - f(n[c, g] - less * m) for c, m in before[w].items()) + sum(f(n[g, c] - less * m + m) - f(n[g, c] - less * m) for c, m in after[w].items())
+            return each - sum(f(x - less * count[w] + count[w]) - f(x - less * count[w]) for x in (rows[g], cols[g]))
+
+        values = [gain(g) for g in range(1, k)]
+        out[w] = 1 + int(np.argmax(values))
+        known = model.held_class[model.held.index(w)] if w in model.held[:50] else out[w]
+        # Two classes may be as good but for the last digits.
+        assert out[w] == known or values[known - 1] == pytest.approx(max(values), abs=1e-2)
+        out[w] = int(known)
+    for w, c in zip(model.held, model.held_class.tolist(), strict=True):
+        if w in out and out[w] != c:
+            assert gain_close(w, c, out[w], n, rows, cols, before, after, count, int(of_unit[unit[w]]), f)
+            out[w] = c
+    return out
+
+
+def gain_close(w, a, b, n, rows, cols, before, after, count, own, f):
+    def gain(g):
+        less = g == own
+        each = sum(f(n[c, g] - less * m + m) - f(n[c, g] - less * m) for c, m in before[w].items()) + sum(f(n[g, c] - less * m + m) - f(n[g, c] - less * m) for c, m in after[w].items())
+        return each - sum(f(x - less * count[w] + count[w]) - f(x - less * count[w]) for x in (rows[g], cols[g]))
+
+    return gain(a) == pytest.approx(gain(b), abs=1e-2)
+
+
+def test_classes_share_out_one(spark):
+    """Over all known words and one unknown one the chances after any class sum to one."""
+    docs = spark.createDataFrame([(0, "a b a c"), (2, "b a d"), (3, None)], "doc_id bigint, text string")
+    counts = class_lm.written(class_lm.word_counts(docs.select("text")), "c")
+    m, _, _ = class_lm.fit(docs.withColumn("doc_id", F.lit(4)), counts)
     assert (10**m.transition).sum(1) == pytest.approx(np.ones(class_lm.CLASSES))
-    cls = Counter()
-    total = Counter()
-    units = class_lm.Units(m.frequent)
-    for r in counts.collect():
-        c = m.unit_class[units[bytes(r.word)]]
-        cls[c] += 1
-        total[c] += r.n
-    # All known words and one mass for unknown ones.
-    for c in cls:
-        assert sum(1 for _ in [c]) * (total[c] + 0.5 * (cls[c] + 1)) == pytest.approx(10 ** m.divisor[c])
+    mass = np.bincount(m.held_class, 10**m.held_log, class_lm.CLASSES) + 0.5
+    assert mass == pytest.approx(10**m.divisor)
 
 
 def likelihood(pairs, cls, n):
@@ -81,11 +151,20 @@ def test_exchange_ends_where_no_single_move_helps():
 
 
 def test_class_lm_without_training_text(spark):
-    docs = spark.createDataFrame([(None, None), (None, "some words")], "doc_id bigint, text string")
-    texts = docs.select("text").limit(0)
-    counts = class_lm.written(class_lm.word_counts(texts), "c")
-    rows = class_lm.scored(docs, class_lm.fit(texts, counts), counts).collect()
+    docs = spark.createDataFrame([(1, None), (1, "some words")], "doc_id bigint, text string").withColumn("doc_id", F.lit(next(k for k in range(99) if zlib.crc32(str(k).encode()) % 5 == 1)))
+    counts = class_lm.written(class_lm.word_counts(docs.select("text").limit(0)), "c")
+    rows = class_lm.scored(*class_lm.fit(docs, counts)).collect()
     assert sorted(r.n_tokens for r in rows) == [1, 3] and all(r.n_known == 0 and math.isfinite(r.score) for r in rows)
+    empty = docs.limit(0)
+    assert class_lm.scored(*class_lm.fit(empty, counts)).count() == 0
+
+
+def test_class_lm_nulls_repeats_and_long_texts(spark):
+    docs = spark.createDataFrame([(None, None, 1), (5, "a b", 2), (5, "a b", 3), (6, "word " * 50_000, 4), (7, "", 5)], "doc_id bigint, text string, row int")
+    counts = class_lm.written(class_lm.word_counts(docs.select("text")), "c")
+    rows = class_lm.scored(*class_lm.fit(docs, counts, 1)).collect()
+    assert sorted((r.doc_id or 0, r.n_tokens) for r in rows) == [(0, 1), (5, 3), (5, 3), (6, 50_001), (7, 1)]
+    assert len({r.score for r in rows if r.doc_id == 5}) == 1
 
 
 def brute_kneser_ney(counts, discounts):
