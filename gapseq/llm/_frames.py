@@ -48,6 +48,20 @@ def broadcast_if_small(df: DataFrame, rows: int, limit: int = BROADCAST_ROWS) ->
     return F.broadcast(df) if rows <= limit else df
 
 
+def least_of_most(counts: DataFrame, most: int) -> int | None:
+    """The lowest n at or above which no more than most rows of (.., n) lie, from a histogram of the logarithms of n, so that nothing is
+    sorted in one place; None where even the highest bar holds more, or there is no row."""
+    step = F.floor(F.log2(F.col("n").cast("double")) * 16)
+    bars = sorted(counts.groupBy(step.alias("k")).agg(F.count("*").alias("rows"), F.min("n").alias("least")).collect(), key=lambda r: -r.k)
+    rows, least = 0, None
+    for bar in bars:
+        rows += bar.rows
+        if rows > most:
+            break
+        least = bar.least
+    return least
+
+
 def let(value: Column, body: Callable[[Column], Column]) -> Column:
     """body(value) with value computed once, however often the body names it."""
     return F.transform(F.array(value), body)[0]

@@ -31,7 +31,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from gapseq.llm._frames import bounded_batches, table, written
+from gapseq.llm._frames import bounded_batches, least_of_most, table, written
 
 #: Frequent words and form groups that are exchanged first, and classes.
 UNITS, FORMS, CLASSES = 768, 256, 64
@@ -82,16 +82,8 @@ def word_counts(texts: DataFrame) -> DataFrame:
 
 
 def most_frequent(counts: DataFrame, most: int) -> pa.Table:
-    """(word, n) of all words at or above the lowest count at which they are no more than most: a histogram of the logarithms of
-    counts gives that count, so that nothing is sorted in one place."""
-    step = F.floor(F.log2(F.col("n").cast("double")) * 16)
-    bars = sorted(counts.groupBy(step.alias("k")).agg(F.count("*").alias("words"), F.min("n").alias("least")).collect(), key=lambda r: -r.k)
-    words, least = 0, None
-    for bar in bars:
-        words += bar.words
-        if words > most:
-            break
-        least = bar.least
+    """(word, n) of all words at or above the lowest count at which they are no more than most."""
+    least = least_of_most(counts, most)
     return counts.where(F.col("n") >= F.lit(least) if least is not None else F.lit(False)).select("word", "n").toArrow()
 
 

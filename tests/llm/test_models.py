@@ -167,64 +167,110 @@ def test_class_lm_nulls_repeats_and_long_texts(spark):
     assert len({r.score for r in rows if r.doc_id == 5}) == 1
 
 
-def brute_kneser_ney(counts, discounts):
-    """Interpolated probabilities by the definition, one at a time."""
-    tri = Counter(counts)
-    bi, uni = Counter(), Counter()
-    for a, b, c in tri:
-        bi[b, c] += 1
-    for b, c in bi:
-        uni[c] += 1
-
-    def d(n, order):
-        return discounts[order][min(n, 3) - 1] if n else 0.0
-
-    def p1(c):
-        total = sum(uni.values())
-        return (uni[c] - d(uni[c], 1)) / total + sum(d(n, 1) for n in uni.values()) / total / qc.SIDE
-
-    def p2(b, c):
-        own = {k[1]: n for k, n in bi.items() if k[0] == b}
+TEXTS = ["abracadabra, said the cat.", "The cat sat on a mat;\nabracadabra!", None, "", "Кот сел на мат, 猫が座った 12", "abc abc abd"]
+
+
+def plain_grams(text):
+    s = ["\n"] * (qc.ORDER - 1) + ["\n" if c in "\n\r" else " " if c.isspace() else "0" if c.isdigit() else c for c in text or ""]
+    return [tuple(s[k : k + qc.ORDER]) for k in range(len(s) - qc.ORDER + 1)]
+
+
+def packed(gram):
+    g = 0
+    for c in gram:
+        g = g << qc.BITS | (ord(c) if ord(c) < 1 << qc.BITS else qc.SPARE + ord(c) % qc.SPARE_SIZE)
+    return g - (1 << 64) if g >> 63 else g
+
+
+def brute_kneser_ney(grams):
+    """The interpolated chance of a gram by the definition, one at a time."""
+    counts = {qc.ORDER: Counter(grams)}
+    for k in range(qc.ORDER - 1, 0, -1):
+        counts[k] = Counter(g[1:] for g in counts[k + 1])
+    taken = {}
+    for k, own in counts.items():
+        n1, n2, n3, n4 = (sum(n == j for n in own.values()) for j in (1, 2, 3, 4))
+        taken[k] = (0.5, 0.75, 0.9)
+        if n1 and n2 and n3:
+            y = n1 / (n1 + 2 * n2)
+            taken[k] = tuple(min(max(j - (j + 1) * y * b / a, 0.05), j) for j, a, b in ((1, n1, n2), (2, n2, n3), (3, n3, n4)))
+
+    def chance(g):
+        if not g:
+            return 1 / (len(counts[1]) + 1)
+        own = {x: n for x, n in counts[len(g)].items() if x[:-1] == g[:-1]}
+        if not own:
+            return chance(g[1:])
+        d = lambda n: taken[len(g)][min(n, 3) - 1] if n else 0.0
         total = sum(own.values())
-        if not total:
-            return p1(c)
-        return (own.get(c, 0) - d(own.get(c, 0), 2)) / total + sum(d(n, 2) for n in own.values()) / total * p1(c)
+        return (own.get(g, 0) - d(own.get(g, 0))) / total + sum(map(d, own.values())) / total * chance(g[1:])
 
-    def p3(a, b, c):
-        own = {k[2]: n for k, n in tri.items() if k[:2] == (a, b)}
-        total = sum(own.values())
-        if not total:
-            return p2(b, c)
-        return (own.get(c, 0) - d(own.get(c, 0), 3)) / total + sum(d(n, 3) for n in own.values()) / total * p2(b, c)
-
-    return p3
+    return chance
 
 
-def test_kneser_ney_table(spark):
-    texts = ["abracadabra, said the cat.", "The cat sat on a mat;\nabracadabra!", None, ""]
-    counts = qc.triple_counts(spark.createDataFrame([(t,) for t in texts], "text string"))
-    plain = Counter()
-    for t in texts:
-        s = [qc.BREAK, qc.BREAK, *qc.symbols(t or "").tolist()]
-        plain.update(zip(s, s[1:], s[2:]))
-    assert {(r.a, r.b, r.c): r.n for r in counts.collect()} == dict(plain)
-    pairs = counts.groupBy("b", "c").agg(F.count("*").alias("n"))
-    d = {3: qc.discounts(counts), 2: qc.discounts(pairs), 1: qc.discounts(pairs.groupBy("c").agg(F.count("*").alias("n")))}
-    p3 = brute_kneser_ney(plain, d)
-    table = np.exp(-qc.complete_table(counts).astype(float)).reshape(qc.SIDE, qc.SIDE, qc.SIDE)
-    assert table.sum(2) == pytest.approx(np.ones((qc.SIDE, qc.SIDE)), abs=1e-4)
-    rng = random.Random(1)
-    for a, b, c in [*list(plain)[:40], *[tuple(rng.randrange(qc.SIDE) for _ in range(3)) for _ in range(40)]]:
-        assert table[a, b, c] == pytest.approx(p3(a, b, c), rel=1e-4)
+def by_parts(texts):
+    """part -> grams that its model is made of; texts by part."""
+    return {k: [g for part, t in texts if part != k for g in plain_grams(t)] for k in range(qc.PARTS)}
 
 
-def test_joins_give_the_same_costs(spark):
-    texts = spark.createDataFrame([(1, "the cat sat"), (2, "a dog!"), (3, "Ünd §§ 123")], "doc_id bigint, text string")
-    counts = qc.triple_counts(texts.where("doc_id < 3"))
-    model = qc.complete_table(counts)
-    direct = {r.doc_id: r.c for r in texts.select("doc_id", qc.cost_column(texts, model).alias("c")).collect()}
-    joined = {r.doc_id: r.cost for r in qc.costs_by_joins(texts, qc.model_tables(counts)).collect()}
-    assert joined == pytest.approx(direct, rel=1e-5)
+def test_kneser_ney_by_definition(spark):
+    texts = [(k % 2, t) for k, t in enumerate(TEXTS)]
+    counts = class_lm.written(qc.gram_counts(spark.createDataFrame(texts, "part int, text string")), "g")
+    own = by_parts(texts)
+    assert {(r.part, r.g): r.n for r in counts.collect()} == {(k, packed(g)): n for k, v in own.items() for g, n in Counter(v).items()}
+    rng = random.Random(1)
+    letters = sorted({c for _, t in texts for c in (t or "").replace("1", "0").replace("2", "0")} | {"\n", "ж"})
+    asked = {(k, g) for k in own for g in [*own[k], *own[1 - k], *(tuple(rng.choice(letters) for _ in range(4)) for _ in range(60)), *(("a", "b", "c", x) for x in letters)]}
+    frame = spark.createDataFrame([(k, packed(g)) for k, g in asked], "part int, g bigint")
+    got = {(r.part, r.g): r.p for r in qc.chances(frame, qc.model_tables(counts)).collect()}
+    chance = {k: brute_kneser_ney(v) for k, v in own.items()}
+    for k, g in asked:
+        assert got[k, packed(g)] == pytest.approx(chance[k](g), rel=1e-9)
+    for k in own:
+        seen = {g[-1] for g in own[k]}
+        # All symbols seen and one for those never seen.
+        assert sum(chance[k](("a", "b", "c", x)) for x in [*seen, "\u2603"]) == pytest.approx(1)
+
+
+@pytest.mark.parametrize("held", [0, 5, 1 << 18])
+def test_costs_whatever_workers_hold(spark, held):
+    docs = spark.createDataFrame([*enumerate(TEXTS), (7, "new words, нет ☃ 𝔘"), (7, "new words, нет ☃ 𝔘"), (None, "xy")], "doc_id bigint, text string")
+    part = {r.doc_id: r.p for r in docs.select("doc_id", qc.part_of(F.col("doc_id")).alias("p")).collect()}
+    texts = [(part[k], t) for k, t in enumerate(TEXTS)]
+    model = qc.model_of(qc.gram_counts(spark.createDataFrame(texts, "part int, text string")), held)
+    chance = {k: brute_kneser_ney(v) for k, v in by_parts(texts).items()}
+    rows = qc.costs(docs, model, F.col("doc_id"), F.col("text")).collect()
+    assert len(rows) == 9
+    for r in rows:
+        assert r.cost == pytest.approx(sum(-math.log(chance[part[r.doc_id]](g)) for g in plain_grams(r.text)), rel=1e-5) and r.symbols == len(r.text or "")
+
+
+def test_limits_by_plain_code(spark):
+    rng = random.Random(4)
+    rows = [(k, rng.choice(["en", "de", None]), rng.choice([0.0, 40.0, 900.0]) * rng.uniform(1.2, 2.6), rng.choice([0.0, rng.random()]), rng.choice([0, 50, 700])) for k in range(300)]
+    labels = [(k, rng.choice([0, 1, 1]), 0) for k in range(0, 300, 2)]
+    scored = spark.createDataFrame(rows, "doc_id bigint, lang string, cost double, repeats double, symbols bigint")
+    found = qc._language_figures(scored, spark.createDataFrame(labels, "doc_id bigint, quality int, toxic int"), 0.9)
+    got = {r.lang: r for r in found.collect()}
+    good = dict((k, q) for k, q, _ in labels)
+    known = [r for r in rows if r[0] in good and r[1] and r[4]]
+    mean = lambda some: sum(r[2] for r in some if good[r[0]]) / sum(r[4] for r in some if good[r[0]])
+    drawn = {r[0]: (r[2] + qc.PRIOR * mean([x for x in known if x[1] == r[1]])) / (r[4] + qc.PRIOR) for r in known}
+    assert set(got) == {"en", "de", None}
+    for lang, r in got.items():
+        own = [x for x in known if lang in (None, x[1])]
+        assert r["mean"] == pytest.approx(mean(own))
+        for name, sign, value in (("threshold", 1, lambda x: drawn[x[0]]), ("lower", -1, lambda x: -drawn[x[0]]), ("most_repeats", 1, lambda x: x[3])):
+            bars = sorted((math.floor(value(x) * qc.BARS), good[x[0]]) for x in own)
+            n, poor = sum(g for _, g in bars), sum(1 - g for _, g in bars)
+            best = None
+            for bar in sorted({b for b, _ in bars}):
+                held = sum(g for b, g in bars if b <= bar) / n
+                loss = sum(1 - g for b, g in bars if b <= bar) / poor - held
+                after = min((b for b, _ in bars if b > bar), default=math.inf)
+                if held >= 0.9 and (best is None or loss < best[0] - 1e-12):
+                    best = loss, (bar + 1 + after) / 2 / qc.BARS
+            assert r[name] == pytest.approx(sign * best[1])
 
 
 def test_quality_against_labels(spark):
@@ -243,3 +289,12 @@ def test_quality_edge_cases(spark):
         kept = qc.kept(docs, some)
         assert kept.columns == docs.columns and kept.count() == 5
     assert qc.kept(docs.limit(0), labels).count() == 0
+
+
+def test_quality_of_very_long_texts(spark):
+    """A text is scored in parts, as if it were in one."""
+    text = "some words, and more. " * 120_000
+    docs = spark.createDataFrame([(1, text), (2, "some words, and more. " * 40)], "doc_id bigint, text string")
+    model = qc.model_of(qc.gram_counts(spark.createDataFrame([(k, "some other words. and less, ") for k in range(qc.PARTS)], "part int, text string")))
+    rows = {r.doc_id: r for r in qc.costs(docs, model, F.col("doc_id")).collect()}
+    assert rows[1].symbols == len(text) > 2 * qc.PART and rows[1].cost / rows[1].symbols == pytest.approx(rows[2].cost / rows[2].symbols, rel=0.02)
