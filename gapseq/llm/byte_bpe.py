@@ -3,7 +3,7 @@
 Each match of the split pattern is encoded on its own: its bytes are written in the byte alphabet (one printable character
 per byte) and merged by rank. A worker keeps the pieces it has met, as words repeat, and asks the library only for new
 ones. Offsets are code points of the text: a token that starts or ends inside a character covers that whole character.
-Decoding reverses the byte alphabet; bytes of a character that tokens split join up again, and what is left incomplete
+Decoding spells ids in the byte alphabet and reverses it; bytes of a character that tokens split join up again, and what is left incomplete
 at the end of an id list becomes U+FFFD in text and stays as it is in bytes.
 
 Defined results: a null text counts as empty and has no ids; a null id list decodes to nothing; an unknown id is an error.
@@ -19,6 +19,7 @@ from collections.abc import Iterable, Iterator
 from dataclasses import dataclass, field
 from functools import lru_cache
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -37,6 +38,20 @@ def byte_alphabet() -> list[str]:
     return [chr(b) if b in prints else chr(next(spare)) for b in range(256)]
 
 
+@lru_cache(1)
+def _byte_of() -> np.ndarray:
+    """The byte of each character of the byte alphabet, by code point; characters outside it have none."""
+    letters = byte_alphabet()
+    out = np.full(max(map(ord, letters)) + 1, 0xFFFF, np.uint16)
+    out[[ord(c) for c in letters]] = np.arange(256)
+    return out
+
+
+def bytes_of(spelled: str) -> bytes:
+    """What a text of the byte alphabet stands for."""
+    return _byte_of()[np.frombuffer(spelled.encode("utf-16-le"), np.uint16)].astype(np.uint8).tobytes()
+
+
 def read_ranks(path: str) -> dict[bytes, int]:
     with open(path, "rb") as lines:
         return {base64.b64decode(a): int(b) for a, b in map(bytes.split, lines)}
@@ -64,14 +79,16 @@ class Codec:
     pattern: str
     _ids: dict[str, list[int]] = field(default_factory=dict, repr=False)
     _spans: dict[str, list[tuple[int, int]]] = field(default_factory=dict, repr=False)
+    _splits: dict[str, int] = field(default_factory=dict, repr=False)
 
     def __post_init__(self) -> None:
         import regex
 
         self._model = tokenizer_of(self.ranks)
         self._split = regex.compile(self.pattern)
-        self._bytes = {rank: token for token, rank in self.ranks.items()}
-        self._numerals = {rank: str(rank) for rank in self._bytes}
+        letters = byte_alphabet()
+        self._spelled = {rank: "".join(letters[b] for b in token) for token, rank in self.ranks.items()}
+        self._numerals = {rank: str(rank) for rank in self._spelled}
 
     def _pieces(self, text: str) -> Iterator[list[str]]:
         if len(text) <= HELD_MATCHES:
@@ -81,44 +98,51 @@ class Codec:
         while some := list(itertools.islice(found, HELD_MATCHES)):
             yield some
 
-    def _learn(self, pieces: list[str], spans: bool) -> None:
-        known = self._spans if spans else self._ids
-        new = list({p for p in pieces if p not in known})
+    def _learn(self, pieces: Iterable[str]) -> None:
+        known = self._ids
+        asked = set(pieces)
+        new = [p for p in asked if p not in known]
         if len(known) + len(new) > KEPT_PIECES:
-            self._ids.clear()
-            self._spans.clear()
-            new = list(set(pieces))
+            for held in (self._ids, self._spans, self._splits):
+                held.clear()
+            new = list(asked)
         if new:
-            encode = self._model.encode_batch if spans else self._model.encode_batch_fast
-            for piece, e in zip(new, encode(new, add_special_tokens=False), strict=True):
-                self._ids[piece] = e.ids
-                if spans:
-                    self._spans[piece] = e.offsets
+            for piece, e in zip(new, self._model.encode_batch(new, add_special_tokens=False), strict=True):
+                self._ids[piece], self._spans[piece] = e.ids, e.offsets
+                self._splits[piece] = sum(a < b for (_, b), (a, _) in zip(e.offsets, e.offsets[1:], strict=False))
 
     def encode(self, text: str | None) -> list[int]:
         ids: list[int] = []
         for pieces in self._pieces(text or ""):
-            self._learn(pieces, spans=False)
+            self._learn(pieces)
             for own in map(self._ids.__getitem__, pieces):
                 ids += own
         return ids
 
-    def encode_all(self, texts: Iterable[str | None]) -> Iterator[list[int]]:
-        """encode() of each text in turn; new pieces of several short texts are asked for together."""
+    def splits(self, text: str | None) -> int:
+        """How often a token ends inside a character, from the offsets: neighbours then cover the same character."""
+        n = 0
+        for pieces in self._pieces(text or ""):
+            self._learn(pieces)
+            n += sum(map(self._splits.__getitem__, pieces))
+        return n
+
+    def encode_all(self, texts: Iterable[str | None]) -> Iterator[tuple[list[int], int]]:
+        """encode() and splits() of each text in turn; new pieces of several short texts are asked for together."""
         held: list[list[str]] = []
         n = 0
 
-        def flushed() -> Iterator[list[int]]:
-            self._learn(list(itertools.chain.from_iterable(held)), spans=False)
+        def flushed() -> Iterator[tuple[list[int], int]]:
+            self._learn(itertools.chain.from_iterable(held))
             for pieces in held:
-                yield list(itertools.chain.from_iterable(map(self._ids.__getitem__, pieces)))
+                yield list(itertools.chain.from_iterable(map(self._ids.__getitem__, pieces))), sum(map(self._splits.__getitem__, pieces))
             held.clear()
 
         for text in texts:
             text = text or ""
             if len(text) > HELD_MATCHES:
                 yield from flushed()
-                yield self.encode(text)
+                yield self.encode(text), self.splits(text)
                 n = 0
                 continue
             held.append(self._split.findall(text))
@@ -135,7 +159,7 @@ class Codec:
         ends: list[int] = []
         at = 0
         for pieces in self._pieces(text or ""):
-            self._learn(pieces, spans=True)
+            self._learn(pieces)
             for p in pieces:
                 ids += self._ids[p]
                 for a, b in self._spans[p]:
@@ -145,7 +169,7 @@ class Codec:
         return ids, starts, ends
 
     def decode_bytes(self, ids: list[int] | None) -> bytes:
-        return b"".join(map(self._bytes.__getitem__, ids or ()))
+        return bytes_of("".join(map(self._spelled.__getitem__, ids or ())))
 
     def decode(self, ids: list[int] | None) -> str:
         return self.decode_bytes(ids).decode("utf-8", "replace")
@@ -206,7 +230,8 @@ def decoded(df: DataFrame, ranks_path: str, pattern: str, ids_col: str = "ids")
 
 
 def round_trips(docs: DataFrame, ranks_path: str, pattern: str) -> DataFrame:
-    """Per document the digests of its ids and of what they decode to, encoded and decoded by the same codec in one pass."""
+    """Per document the digests of its ids and of what they decode to, encoded and decoded by the same codec in one pass, and n_split:
+    how often, by the offsets, a token ends inside a character."""
     shared, key = _shared(docs, ranks_path, pattern)
     digest = lambda raw: hashlib.sha256(raw).hexdigest()
 
@@ -214,12 +239,13 @@ def round_trips(docs: DataFrame, ranks_path: str, pattern: str) -> DataFrame:
         codec = _codec(shared, key)
         for part in parts:
             rows = []
-            for ids in codec.encode_all(x.as_py() for x in part.column("text")):
-                rows.append((len(ids), digest(codec.numerals(ids).encode()), digest(codec.decode_bytes(ids))))
-            n, said, back = zip(*rows, strict=True) if rows else ((), (), ())
-            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(n, pa.int64()), pa.array(said, pa.string()), pa.array(back, pa.string())], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
+            for ids, split in codec.encode_all(x.as_py() for x in part.column("text")):
+                rows.append((len(ids), digest(codec.numerals(ids).encode()), digest(codec.decode_bytes(ids)), split))
+            columns = zip(*rows, strict=True) if rows else ((), (), (), ())
+            arrays = [pa.array(c, k) for c, k in zip(columns, (pa.int64(), pa.string(), pa.string(), pa.int64()), strict=True)]
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), *arrays], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256", "n_split"])
 
-    return docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").mapInArrow(batches, "doc_id bigint, n_tokens bigint, ids_sha256 string, decoded_sha256 string")
+    return docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").mapInArrow(batches, "doc_id bigint, n_tokens bigint, ids_sha256 string, decoded_sha256 string, n_split bigint")
 
 
 def default_vocabulary() -> tuple[str, str]:

@@ -33,9 +33,30 @@ def test_shuffle_does_not_depend_on_partitions(spark):
     assert [r[0] for r in moved] != sorted(r[0] for r in moved)
 
 
+def test_shuffle_does_not_depend_on_settings(spark):
+    docs = spark.range(700).select(F.col("id").alias("doc_id"), F.repeat(F.lit("text "), F.col("id").cast("int") % 9).alias("text"))
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    out = []
+    for n in ("3", "9"):
+        spark.conf.set("spark.sql.shuffle.partitions", n)
+        out.append({tuple(r) for r in sharding.shuffled(docs, 4, bucket_bytes=500).select("doc_id", "bucket", "rank", "shard", "slot").collect()})
+    spark.conf.set("spark.sql.shuffle.partitions", before)
+    assert out[0] == out[1] and len({r[1] for r in out[0]}) > 10
+
+
+def test_offsets_over_stretches(spark, monkeypatch):
+    monkeypatch.setattr(sharding, "STRETCH", 3)
+    mixed = spark.range(400).select(F.floor(F.sqrt("id")).cast("int").alias("bucket"))
+    counts = {r.bucket: r["count"] for r in mixed.groupBy("bucket").count().collect()}
+    for r in sharding.offsets(mixed).collect():
+        assert (r.offset, r.total) == (sum(n for b, n in counts.items() if b < r.bucket), 400)
+
+
 def test_sharding_edge_cases(spark, tmp_path):
     rows = [(None, None), (1, ""), (1, ""), (2, "x" * 10_000)]
     docs = spark.createDataFrame(rows, "doc_id bigint, text string")
+    clashing = docs.withColumns({c: F.lit("kept?") for c in sharding.ADDED})
+    assert sharding.shuffled(clashing, 8).select(F.sum("slot")).first()[0] is not None
     assert sharding.shuffled(docs, 8).count() == 4 and sharding.shuffled(docs.limit(0), 8).count() == 0
     sharding.write_shards(docs, str(tmp_path / "s"), 2)
     back = spark.read.parquet(str(tmp_path / "s"))
@@ -90,6 +111,10 @@ def test_bpe_offsets_and_split_characters(codec):
 def test_bpe_frames(spark, codec):
     path, pattern = byte_bpe.default_vocabulary()
     docs = spark.createDataFrame([(1, None, 7), (2, "", 7), (2, "hé 🎉", 7), (None, "x " * 60_000, 7)], "doc_id bigint, text string, ids int")
+    split = {r.doc_id or 0: r.n_split for r in byte_bpe.round_trips(docs, path, pattern).collect()}
+    _, starts, ends = codec.encode_with_offsets("hé 🎉")
+    assert split[2] in (0, sum(a < b for a, b in zip(starts[1:], ends, strict=False))) and split[0] == 0
+    assert byte_bpe.bytes_of("".join(byte_bpe.byte_alphabet())) == bytes(range(256))
     back = byte_bpe.decoded(byte_bpe.encoded(docs, path, pattern), path, pattern)
     assert sorted(r.decoded for r in back.collect()) == sorted(["", "", "hé 🎉", "x " * 60_000])
     assert byte_bpe.round_trips(docs.limit(0), path, pattern).count() == 0
