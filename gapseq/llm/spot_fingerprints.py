@@ -18,7 +18,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from gapseq.llm._frames import let, table
+from gapseq.llm._frames import broadcast_if_small, let, table
 from gapseq.llm._shingles import words
 
 #: Common words of English, French, German and Spanish.
@@ -100,25 +100,49 @@ def near_pairs(prints: DataFrame, threshold: float) -> tuple[DataFrame, DataFram
     return pairs, named
 
 
+def _cell(low: Column, width: Column, n: Column) -> Column:
+    """Which of n stretches of one width an id lies in; as doubles, which keep the order and never overflow."""
+    at = F.least(F.floor((F.col("doc_id").cast("double") - low) / width), n - 1).cast("bigint")
+    return F.when(F.col("doc_id").isNotNull(), at)
+
+
+def ranged(rows: DataFrame, ids: DataFrame, n: int) -> DataFrame:
+    """rows with at: ranges of doc_id in its order, rows of one id together, null ids in range -1.
+
+    Ids are cut into stretches of equal width, and each stretch again by the number of its rows between its own lowest and highest id, so that a few
+    far ids do not leave all others in one range. The table of stretches has at most MOST_RANGES rows and is broadcast.
+    """
+    count = max(1, min(MOST_RANGES, n // RANGE_ROWS))
+    low, high = ids.agg(F.min("doc_id"), F.max("doc_id")).first()
+    if low is None:
+        return rows.withColumn("at", F.lit(-1).cast("bigint"))
+    width = max((float(high) - float(low)) / count, 1.0)
+    first = _cell(F.lit(float(low)), F.lit(width), F.lit(count))
+    stretches = ids.where("doc_id is not null").groupBy(first.alias("_cell")).agg(F.count("*").alias("n"), F.min("doc_id").cast("double").alias("_low"), F.max("doc_id").cast("double").alias("_high"))
+    parts = F.least(F.floor(F.col("n") / RANGE_ROWS) + 1, F.lit(MOST_RANGES))
+    stretches = stretches.select("_cell", "_low", F.greatest((F.col("_high") - F.col("_low")) / parts, F.lit(1.0)).alias("_width"), parts.alias("_parts"))
+    marked = rows.withColumn("_cell", first).join(F.broadcast(stretches), "_cell", "left")
+    at = F.col("_cell") * 2 * MOST_RANGES + _cell(F.col("_low"), F.col("_width"), F.col("_parts"))
+    return marked.withColumn("at", F.coalesce(at, F.lit(-1))).drop("_cell", "_low", "_width", "_parts")
+
+
 def with_next(prints: DataFrame, ids: DataFrame) -> DataFrame:
     """Each row with next_text and next_spots: the row after it by descending id, and after the last the first.
 
-    ids: one column doc_id, read apart so that no text is touched. Ids are cut into ranges; each range's head also
-    goes, as a closing row, to the range before it. Texts are shuffled once, whatever the number of ranges.
+    ids: one column doc_id, read apart so that no text is touched. Ids are cut into ranges; each range's head also goes, as a closing
+    row, to the range before it. Texts are shuffled once, whatever the number of ranges.
     """
-    n, low, high = ids.agg(F.count("*"), F.min("doc_id"), F.max("doc_id")).first()
+    n = ids.count()
     if not n:
         return prints.withColumns({"next_text": F.lit(None).cast("string"), "next_spots": F.lit(None).cast("array<int>")})
-    count = max(1, min(MOST_RANGES, n // RANGE_ROWS))
-    width = max(1, -(-(high - low + 1) // count)) if low is not None else 1
-    in_range = F.when(F.col("doc_id").isNull(), F.lit(-1)).otherwise(F.floor((F.col("doc_id") - F.lit(low)) / F.lit(width))).cast("int")
-    heads = ids.groupBy(in_range.alias("at")).agg(F.max("doc_id").alias("head"))
+    heads = ranged(ids, ids, n).groupBy("at").agg(F.max("doc_id").alias("head"))
     order = Window.orderBy(F.col("at"))
     everything = order.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    # At most two ranges for each RANGE_ROWS rows, and two for each of MOST_RANGES stretches.
     heads = heads.select("head", F.coalesce(F.lead("at").over(order), F.min("at").over(everything)).alias("closes"))
-    marked = prints.join(F.broadcast(heads), prints["doc_id"].eqNullSafe(heads["head"]), "left").drop("head")
-    own = F.struct(in_range.alias("at"), F.lit(False).alias("closing"))
-    placed = marked.select("*", F.inline(F.array_compact(F.array(own, F.when(F.col("closes").isNotNull(), F.struct(F.col("closes").alias("at"), F.lit(True).alias("closing")))))))
+    marked = ranged(prints, ids, n).join(broadcast_if_small(heads, heads.count()), F.col("doc_id").eqNullSafe(F.col("head")), "left").drop("head")
+    own = F.struct("at", F.lit(False).alias("closing"))
+    placed = marked.select(*[c for c in marked.columns if c != "at"], F.inline(F.array_compact(F.array(own, F.when(F.col("closes").isNotNull(), F.struct(F.col("closes").alias("at"), F.lit(True).alias("closing")))))))
     w = Window.partitionBy("at").orderBy("closing", F.desc_nulls_last("doc_id"), F.xxhash64("text"))
     paired = placed.withColumns({"next_text": F.lead("text").over(w), "next_spots": F.lead("spots").over(w)})
     return paired.where(~F.col("closing")).drop("closing", "at", "closes")

@@ -61,6 +61,26 @@ def test_next_rows_with_gaps_repeats_and_nulls(spark):
     assert sf_.with_next(sf_.fingerprints(none), none.select("doc_id")).count() == 0
 
 
+def test_ranges_hold_about_as_many_rows_wherever_ids_lie(spark):
+    ids = spark.range(20_000).select("id").unionByName(spark.createDataFrame([(2**62,), (-(2**62),), (None,), (2**63 - 1,), (-(2**63),)], "id bigint")).withColumnRenamed("id", "doc_id")
+    prints = sf_.fingerprints(ids.withColumn("text", F.coalesce(F.col("doc_id").cast("string"), F.lit("none"))))
+    n = ids.count()
+    sizes = [r["count"] for r in sf_.ranged(ids, ids, n).groupBy("at").count().collect()]
+    assert max(sizes) <= 2 * sf_.RANGE_ROWS and len(sizes) > 10
+    after = {r.text: r.next_text for r in sf_.with_next(prints, ids).select("text", "next_text").collect()}
+    order = sorted((r.doc_id for r in ids.collect() if r.doc_id is not None), reverse=True)
+    line = [*map(str, order), "none"]
+    assert after == dict(zip(line, line[1:] + line[:1], strict=True))
+
+
+def test_native_only(spark, sf):
+    from gapseq.llm.secret_scan import op7_secrets
+
+    for run in (sf_.op1_fingerprints, op7_secrets):
+        plan = run(spark, sf)._jdf.queryExecution().toString()
+        assert "Python" not in plan and "Arrow" not in plan
+
+
 def test_length_classes_prune_soundly(spark):
     import itertools
 
