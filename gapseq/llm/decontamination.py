@@ -29,14 +29,23 @@ def op2_decontamination(spark, sf_dir: str) -> DataFrame:
     return leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
-def containment_sql(items: str, item: str) -> str:
-    """DuckDB: exact containment of each item's five-word shingles in each document, without any sketch."""
+def containment_sql(items: str, item: str, least_words: int = 5) -> str:
+    """DuckDB: exact containment of each item's five-word shingles in each document, without any sketch; of items of fewer words, from
+    least_words on, all their words in a row."""
+    w = "list_filter(string_split_regex(lower(coalesce(text, '')), '[^\\p{L}\\p{N}]+'), lambda x: x <> '')"
+    short = "".join(
+        f" UNION SELECT DISTINCT doc_id, unnest(list_transform(range(1, len(w) - {k} + 2), lambda i: array_to_string(w[i:i + {k - 1}], ' '))) AS s FROM (SELECT doc_id, {w} AS w FROM documents) WHERE len(w) > {k}"
+        for k in range(least_words, 5)
+    )
+    if short:
+        # Only what some short item says.
+        short = f" UNION SELECT doc_id, s FROM (SELECT NULL AS doc_id, NULL AS s WHERE false{short}) SEMI JOIN b USING (s)"
+
     def shingled(rel: str, key: str) -> str:
-        w = "list_filter(string_split_regex(lower(coalesce(text, '')), '[^\\p{L}\\p{N}]+'), lambda x: x <> '')"
         return f"(SELECT DISTINCT {key}, unnest(list_transform(range(1, greatest(len(w) - 4, 1) + 1), lambda i: array_to_string(w[i:i + 4], ' '))) AS s FROM (SELECT {key}, {w} AS w FROM {rel}) WHERE len(w) > 0)"
 
     return f"""
-        WITH d AS {shingled('documents', 'doc_id')}, b AS {shingled(items, item)},
+        WITH b AS {shingled(items, item)}, d AS (SELECT doc_id, s FROM {shingled('documents', 'doc_id')}{short}),
         n AS (SELECT {item}, count(*) AS n_item FROM b GROUP BY 1),
         h AS (SELECT doc_id, {item}, count(*) AS n_shared FROM d JOIN b USING (s) GROUP BY ALL)
         SELECT doc_id, {item}, n_shared, n_item, n_shared / n_item AS containment FROM h JOIN n USING ({item}) WHERE n_shared / n_item >= 0.8

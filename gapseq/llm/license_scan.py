@@ -1,7 +1,9 @@
 """License scans: MinHash bands over overlapping text windows retrieve templates, exact shingle containment verifies them.
 
-Bands come from one permutation of each window's shingles. Their number is set per size class so that a template contained
-at the threshold collides in some band with a probability of 1 - MISS at least. Edge cases are those of the containment module.
+Templates are of three kinds. Full-length ones are found by bands: these come from one permutation of each window's shingles, their number set per
+size class so that a template contained at the threshold collides in some band with a probability of 1 - MISS at least. One-line notices
+have so few shingles that bands would keep nearly all of them; for these every shingle is looked up, an exact index. Notices of three or
+four words are shingles of their own length. Each kind is found through its own values only. Edge cases are those of the containment module.
 """
 
 from __future__ import annotations
@@ -31,17 +33,57 @@ TEMPLATES = {
     "cc-by-sa-4.0": "This work is licensed under a Creative Commons Attribution-ShareAlike 4.0 International License.",
     "unlicense": "This is free and unencumbered software released into the public domain.",
     "isc-grant": "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted",
+    "reserved": "All rights reserved.",
 }
+#: Full-length texts of public licenses, without their copyright lines.
+FULL_TEXTS = {
+    "mit-full": (
+        "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the \"Software\"), to deal in the Software without restriction, "
+        "including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, "
+        "subject to the following conditions: The above copyright notice and this permission notice shall be included in all copies or substantial portions of the Software. "
+        "THE SOFTWARE IS PROVIDED \"AS IS\", WITHOUT WARRANTY OF ANY KIND, EXPRESS OR IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF MERCHANTABILITY, FITNESS FOR A PARTICULAR PURPOSE AND NONINFRINGEMENT. "
+        "IN NO EVENT SHALL THE AUTHORS OR COPYRIGHT HOLDERS BE LIABLE FOR ANY CLAIM, DAMAGES OR OTHER LIABILITY, WHETHER IN AN ACTION OF CONTRACT, TORT OR OTHERWISE, ARISING FROM, OUT OF OR IN CONNECTION WITH THE SOFTWARE "
+        "OR THE USE OR OTHER DEALINGS IN THE SOFTWARE."
+    ),
+    "isc-full": (
+        "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies. "
+        "THE SOFTWARE IS PROVIDED \"AS IS\" AND THE AUTHOR DISCLAIMS ALL WARRANTIES WITH REGARD TO THIS SOFTWARE INCLUDING ALL IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS. "
+        "IN NO EVENT SHALL THE AUTHOR BE LIABLE FOR ANY SPECIAL, DIRECT, INDIRECT, OR CONSEQUENTIAL DAMAGES OR ANY DAMAGES WHATSOEVER RESULTING FROM LOSS OF USE, DATA OR PROFITS, WHETHER IN AN ACTION OF CONTRACT, "
+        "NEGLIGENCE OR OTHER TORTIOUS ACTION, ARISING OUT OF OR IN CONNECTION WITH THE USE OR PERFORMANCE OF THIS SOFTWARE."
+    ),
+    "bsd-2-full": (
+        "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: "
+        "1. Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer. "
+        "2. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution. "
+        "THIS SOFTWARE IS PROVIDED BY THE COPYRIGHT HOLDERS AND CONTRIBUTORS \"AS IS\" AND ANY EXPRESS OR IMPLIED WARRANTIES, INCLUDING, BUT NOT LIMITED TO, THE IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS FOR A PARTICULAR PURPOSE ARE DISCLAIMED. "
+        "IN NO EVENT SHALL THE COPYRIGHT HOLDER OR CONTRIBUTORS BE LIABLE FOR ANY DIRECT, INDIRECT, INCIDENTAL, SPECIAL, EXEMPLARY, OR CONSEQUENTIAL DAMAGES (INCLUDING, BUT NOT LIMITED TO, PROCUREMENT OF SUBSTITUTE GOODS OR SERVICES; "
+        "LOSS OF USE, DATA, OR PROFITS; OR BUSINESS INTERRUPTION) HOWEVER CAUSED AND ON ANY THEORY OF LIABILITY, WHETHER IN CONTRACT, STRICT LIABILITY, OR TORT (INCLUDING NEGLIGENCE OR OTHERWISE) ARISING IN ANY WAY OUT OF THE USE OF THIS SOFTWARE, "
+        "EVEN IF ADVISED OF THE POSSIBILITY OF SUCH DAMAGE."
+    ),
+    "zlib-full": (
+        "This software is provided 'as-is', without any express or implied warranty. In no event will the authors be held liable for any damages arising from the use of this software. "
+        "Permission is granted to anyone to use this software for any purpose, including commercial applications, and to alter it and redistribute it freely, subject to the following restrictions: "
+        "1. The origin of this software must not be misrepresented; you must not claim that you wrote the original software. If you use this software in a product, an acknowledgment in the product documentation would be appreciated but is not required. "
+        "2. Altered source versions must be plainly marked as such, and must not be misrepresented as being the original software. 3. This notice may not be removed or altered from any source distribution."
+    ),
+    "apache-2.0-header": (
+        "Licensed under the Apache License, Version 2.0 (the \"License\"); you may not use this file except in compliance with the License. You may obtain a copy of the License at http://www.apache.org/licenses/LICENSE-2.0 "
+        "Unless required by applicable law or agreed to in writing, software distributed under the License is distributed on an \"AS IS\" BASIS, WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied. "
+        "See the License for the specific language governing permissions and limitations under the License."
+    ),
+}
+#: Words that a notice must have to be looked for inside longer texts.
+LEAST_WORDS = 3
 
 
-def template_table(spark: SparkSession, templates: dict[str, str] = TEMPLATES) -> DataFrame:
+def template_table(spark: SparkSession, templates: dict[str, str] = TEMPLATES | FULL_TEXTS) -> DataFrame:
     rows = [F.struct(F.lit(k).alias("license"), F.lit(v).alias("text")) for k, v in templates.items()]
     return spark.range(1).select(F.inline(F.array(*rows)))
 
 
 def licenses(docs: DataFrame, templates: DataFrame, threshold: float = SIMILARITY) -> DataFrame:
     """(doc_id, license, n_shared, n_item, containment), one row for each template that a document contains."""
-    found = contained(docs.select("doc_id", "text"), templates, band_values, threshold, item_id="license")
+    found = contained(docs.select("doc_id", "text"), templates, band_values, threshold, item_id="license", least_words=LEAST_WORDS)
     each = found.where(F.size("hits") > 0).select(F.col("_id").alias("doc_id"), F.explode("hits").alias("hit"))
     best = each.groupBy("doc_id", F.col("hit.item").alias("license")).agg(F.max("hit").alias("hit"))
     return best.select("doc_id", "license", *[F.col(f"hit.{c}").cast(t).alias(c) for c, t in (("n_shared", "bigint"), ("n_item", "bigint"), ("containment", "double"))])
@@ -51,4 +93,5 @@ def op3_licenses(spark, sf_dir: str) -> DataFrame:
     return licenses(table(spark, sf_dir, "documents"), template_table(spark))
 
 
-OP3_SQL = containment_sql("(VALUES " + ", ".join("('%s', '%s')" % x for x in TEMPLATES.items()) + ") AS t(license, text)", "license")
+_LISTED = ", ".join("('%s', '%s')" % (k, v.replace("'", "''")) for k, v in (TEMPLATES | FULL_TEXTS).items())
+OP3_SQL = containment_sql(f"(VALUES {_LISTED}) AS t(license, text)", "license", LEAST_WORDS)

@@ -13,12 +13,14 @@ def shingled(text, n=5):
     return {tuple(w[k : k + n]) for k in range(max(1, len(w) - n + 1))} if w else set()
 
 
-def brute_force(docs, items):
+def brute_force(docs, items, least_words=5):
     out = set()
     for i, t in docs:
         for k, x in items:
             own = shingled(x)
-            if own and len(own & shingled(t)) / len(own) >= 0.8:
+            n = len(next(iter(own), ()))
+            held = shingled(t) | (shingled(t, n) if least_words <= n < 5 else set())
+            if own and len(own & held) / len(own) >= 0.8:
                 out.add((i, k))
     return out
 
@@ -43,12 +45,13 @@ def corpus(seed, n=60):
 
 @pytest.mark.parametrize("sketch", [containment.lowest_values, containment.band_values])
 @pytest.mark.parametrize("bound", [200_000, 10])
-def test_equals_brute_force(spark, sketch, bound, monkeypatch):
+@pytest.mark.parametrize("least_words", [5, 3])
+def test_equals_brute_force(spark, sketch, bound, least_words, monkeypatch):
     monkeypatch.setattr(containment, "BROADCAST_ROWS", bound)
     docs, items = corpus(3)
-    found = containment.contained(spark.createDataFrame(docs, SCHEMA), spark.createDataFrame(items, "item_id bigint, text string"), sketch)
+    found = containment.contained(spark.createDataFrame(docs, SCHEMA), spark.createDataFrame(items, "item_id bigint, text string"), sketch, least_words=least_words)
     got = {(r._id, h.item) for r in found.select("_id", "hits").collect() for h in r.hits}
-    assert got == brute_force(docs, items) and len(got) > 15
+    assert got == brute_force(docs, items, least_words) and len(got) > 15
 
 
 def test_guarantees():
@@ -79,6 +82,22 @@ def test_licenses(spark):
     assert got == {(1, "mit-grant"), (1, "mit"), (3, "gpl-3.0")}
 
 
+def test_full_length_licenses_and_short_notices(spark):
+    say = lambda n: " ".join(f"w{k * 7919 % 1000}" for k in range(n))
+    full = license_scan.FULL_TEXTS
+    docs = [(k, f"{say(700)} {t} {say(90)}") for k, t in enumerate(full.values())]
+    cut = {name: t.split() for name, t in full.items()}
+    docs += [(10 + k, " ".join([*w[: len(w) // 2], "changed", *w[len(w) // 2 + 1 :]])) for k, w in enumerate(cut.values())]
+    docs += [(20 + k, " ".join(w[: len(w) // 2])) for k, w in enumerate(cut.values())]
+    docs += [(30, say(40) + ". All rights reserved. " + say(30)), (31, "all rights"), (32, "All rights, reserved!"), (33, "rights all reserved")]
+    got = {(r.doc_id, r.license) for r in license_scan.licenses(spark.createDataFrame(docs, SCHEMA), license_scan.template_table(spark)).collect()}
+    names = list(full)
+    assert {x for x in got if x[1] in full} == {(base + k, name) for base in (0, 10) for k, name in enumerate(names)}
+    assert {i for i, name in got if name == "reserved"} == {30, 32}
+    sizes = containment.size_classes(containment.item_shingles(license_scan.template_table(spark), "license", "text").where("length >= 5"), 0.8)
+    assert sizes[0].exact and not any(c.exact for c in sizes[1:]) and sizes[-1].bands < sizes[-1].window / 2
+
+
 def test_native_only(spark, sf):
     for run in (decontamination.op2_decontamination, license_scan.op3_licenses):
         plan = run(spark, sf)._jdf.queryExecution().toString()
