@@ -246,7 +246,7 @@ def verified(docs: DataFrame, grouped: DataFrame, threshold: float, id_col: str,
                 if (c, f, g) != at:
                     out += done(at, given) if given else []
                     at, given = (c, f, g), {}
-                given[rep] = {"rep": rep, "own": own, "copies": copies, "centres": tuple(centres), "shingles": np.frombuffer(shingles, np.uint64), "values": np.frombuffer(values, np.uint32)}
+                given[rep, shingles] = {"rep": rep, "own": own, "copies": copies, "centres": tuple(centres), "shingles": np.frombuffer(shingles, np.uint64), "values": np.frombuffer(values, np.uint32)}
             yield link_rows(out)
         yield link_rows(done(at, given) if given else [])
 
