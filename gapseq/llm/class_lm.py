@@ -44,7 +44,7 @@ BACKOFF = 20.0
 SWEEPS = 10
 END = b"\n"
 #: Distinct words a worker gathers before it hands counts on; neighbour counts likewise.
-GATHERED, CONTEXTS = 1_000_000, 4_000_000
+GATHERED, CONTEXTS = 1_000_000, 2_000_000
 #: Neighbour counts whose gains come from a table, and neighbour counts valued at once.
 TABLED, VALUED = 32, 16_384
 
