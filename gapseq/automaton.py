@@ -2,7 +2,7 @@
 
 Grammar: an item; `[a b]` or `[a|b]` one of several; `.` any item; `/name` every item that is called name or carries the
 property name, `/prp` every property item; `( )` groups with `|` between alternatives; after any of them `+`, `*`, `?`, a
-count such as `3`, or `{n}`, `{n,m}`, `{n,}`. An item name that ends in digits is read as the item if the alphabet has
+count such as `3`, or `{n}`, `{n,m}`, `{n,}`. Between items `<n>`, `<n,m>` or `<n,*>` sets the gap there; see windows.py. An item name that ends in digits is read as the item if the alphabet has
 it, else as a name and a count. Missing transitions stay missing: there is no sink, so "legal" means something.
 """
 
@@ -12,7 +12,10 @@ import re
 from collections.abc import Iterable, Mapping
 from dataclasses import dataclass, field
 
-_TOKEN = re.compile(r"\s*(\{\s*\d+\s*(?:,\s*\d*\s*)?\}|/[^\W\d]\w*?(?=\d|\W|$)|[\[\]()|+*?.]|[^\s\[\]()|+*?.{}/]+)")
+from gapseq.gaps import GapWindow
+
+_GAP = re.compile(r"<\s*(\d+)\s*(?:,\s*(\d+|\*)\s*)?>")
+_TOKEN = re.compile(r"\s*(<\s*\d+\s*(?:,\s*(?:\d+|\*)\s*)?>|\{\s*\d+\s*(?:,\s*\d*\s*)?\}|/[^\W\d]\w*?(?=\d|\W|$)|[\[\]()|+*?.]|[^\s\[\]()|+*?.{}/]+)")
 
 
 @dataclass(frozen=True)
@@ -62,7 +65,7 @@ def _expand(text: str, alphabet: set[str]) -> list[str]:
         if not m:
             raise ValueError(f"cannot read {text[at:]!r}")
         t, at = m[1], m.end()
-        if t[0] not in "[]()|+*?.{/" and t not in alphabet and (d := re.fullmatch(r"(.*?)(\d+)", t)):
+        if t[0] not in "[]()|+*?.{/" and not _GAP.fullmatch(t) and t not in alphabet and (d := re.fullmatch(r"(.*?)(\d+)", t)):
             out += [d[1]] if d[1] else []
             out.append("{" + d[2] + "}")
         else:
@@ -124,6 +127,8 @@ class _Parser:
             return ("one", self.macro(t[1:]))
         if t in "])+*?" or t[0] == "{":
             raise ValueError(f"nothing before {t}")
+        if t not in self.alphabet and (gap := _GAP.fullmatch(t)):
+            return ("gap", GapWindow(int(gap[1]), int(gap[1]) if gap[2] is None else None if gap[2] == "*" else int(gap[2])))
         return ("one", frozenset([t]))
 
     def repeated(self):
@@ -138,13 +143,14 @@ class _Parser:
         return node
 
 
-def compile_regex(text: str, alphabet: Iterable[str], properties: Mapping[str, Iterable[str]] | None = None, property_items: Iterable[str] = ()) -> Automaton:
+def compile_regex(text: str, alphabet: Iterable[str], properties: Mapping[str, Iterable[str]] | None = None, property_items: Iterable[str] = (), windowed: bool = False) -> Automaton:
+    """The automaton of an expression; a WindowedAutomaton if it sets gaps, or where windowed asks for one."""
     names = sorted(set(alphabet))
     parser = _Parser(_expand(text, set(names)), set(names), properties or {}, property_items)
     tree = parser.alternatives()
     if parser.peek() is not None:
         raise ValueError(f"unexpected {parser.peek()}")
-    moves: list[list[tuple[frozenset[str] | None, int]]] = []
+    moves: list[list[tuple[frozenset[str] | GapWindow | None, int]]] = []
 
     def new() -> int:
         moves.append([])
@@ -153,7 +159,7 @@ def compile_regex(text: str, alphabet: Iterable[str], properties: Mapping[str, I
     def build(node, a: int) -> int:
         """Adds node after state a and returns the state it ends in."""
         kind = node[0]
-        if kind == "one":
+        if kind in ("one", "gap"):
             b = new()
             moves[a].append((node[1], b))
             return b
@@ -185,6 +191,10 @@ def compile_regex(text: str, alphabet: Iterable[str], properties: Mapping[str, I
 
     first = new()
     last = build(tree, first)
+    if windowed or any(isinstance(label, GapWindow) for row in moves for label, _ in row):
+        from gapseq.windows import windowed_of
+
+        return windowed_of(tuple(names), moves, first, last)
 
     def closed(states: Iterable[int]) -> frozenset[int]:
         seen, todo = set(states), list(states)

@@ -38,6 +38,8 @@ class Found:
     states: frozenset[int] | None
     verdict: str = "kept"
     kind: str = "S"
+    #: the sequences counted, where a search was asked for them
+    rows: np.ndarray | None = None
 
 
 @dataclass
@@ -90,6 +92,12 @@ def shift(b: np.ndarray, by: int) -> np.ndarray:
     return out
 
 
+def first_bits(n: np.ndarray, words: int) -> np.ndarray:
+    """The first n positions of each row."""
+    left = np.clip(n[:, None] - 64 * np.arange(words)[None, :], 0, 64).astype(np.uint64)
+    return np.where(left == 64, ONES, (np.uint64(1) << (left % np.uint64(64))) - np.uint64(1))
+
+
 def after_first(b: np.ndarray) -> np.ndarray:
     with np.errstate(over="ignore"):
         own = ~(b ^ (b - np.uint64(1)))
@@ -186,8 +194,15 @@ def search(
 ) -> Iterator[Found]:
     """Depth-first search. With a trie (code -> children, kinds 'S' and 'I') exactly its patterns are counted, whatever their support.
 
-    roots: the only items used; first: the only item that patterns may start with.
+    roots: the only items used; first: the only item that patterns may start with. An expression with gap windows of its own has its own search.
     """
+    if automaton is not None and automaton.windowed:
+        from gapseq.windows import search_windows
+
+        yield from search_windows(
+            block, threshold, gaps, automaton, items, prune=prune, itemset_mode=itemset_mode, max_len=max_len, max_items=max_items, allow_istep=allow_istep, trie=trie, roots=roots, first=first, on_cut=on_cut
+        )
+        return
     two = not gaps.free
     n_items = len(block.bits)
     weights = block.weights

@@ -37,6 +37,8 @@ class Node:
 def levels(seqs: DataFrame, job: Job, on_cut=None):
     """Yields the surviving nodes level by level, as lists."""
     spark = seqs.sparkSession
+    if job.windowed:
+        raise ValueError("an expression with windows keeps positions state by state: take another strategy")
     codes = F.create_map(*[x for k, i in enumerate(job.items) for x in (F.lit(i), F.lit(k))]) if job.items else None
     if codes is None:
         return

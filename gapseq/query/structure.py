@@ -17,8 +17,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from gapseq.gaps import GapWindow
+from gapseq.automaton import compile_regex
+from gapseq.gaps import GapWindow, plan_of
 from gapseq.kernel import Block, advance, block_of
+from gapseq.kernel import first_bits as _first_bits
+from gapseq.pattern import to_text
+from gapseq.windows import search_windows
 
 _SEGMENT = re.compile(r"\s*<\s*(\S+)\s+(\d+)\s+(\d+|\*)\s*>")
 
@@ -80,6 +84,22 @@ def compile_query(parts: list[Segment]) -> Query:
     return Query(tuple(segments), tuple(gaps), lead, lo)
 
 
+def mining_regex(q: Query) -> str:
+    """The query as an expression of the miner: runs of symbols, and windows at the places of its gaps alone; elsewhere positions are neighbours."""
+    if odd := [s for s in q.symbols if not re.fullmatch(r"[^\s\[\]()|+*?.{}/<>]*[^\s\[\]()|+*?.{}/<>\d]", s)]:
+        raise ValueError(f"no plain symbols: {odd}")
+
+    def span(lo: int, hi: int | None, none: str) -> str:
+        return f"{lo},{none if hi is None else hi}"
+
+    text = f"<{q.lead},*> " if q.lead else ""
+    for k, s in enumerate(q.segments):
+        if k and q.gaps[k - 1] != GapWindow(0, 0):
+            text += f"<{span(q.gaps[k - 1].min, q.gaps[k - 1].max, '*')}> "
+        text += f"{s.symbol}{{{span(s.lo, s.hi, '')}}} "
+    return (text + (f"<{q.tail},*>" if q.tail else "")).strip()
+
+
 def of(query: str | Query) -> Query:
     return query if isinstance(query, Query) else compile_query(parse_query(query))
 
@@ -150,12 +170,6 @@ def end_bits(block: Block, items: list[str], q: Query, maximal: bool = False) ->
     return ends & _first_bits(np.maximum(block.n_pos - q.tail, 0), block.bits.shape[-1]) & valid
 
 
-def _first_bits(n: np.ndarray, words: int) -> np.ndarray:
-    """The first n positions of each row."""
-    left = np.clip(n[:, None] - 64 * np.arange(words)[None, :], 0, 64).astype(np.uint64)
-    return np.where(left == 64, np.uint64(0xFFFFFFFFFFFFFFFF), (np.uint64(1) << (left % np.uint64(64))) - np.uint64(1))
-
-
 def by_automaton(seqs: DataFrame, query: str | Query, maximal: bool = False) -> DataFrame:
     """(cid): no pattern is listed and nothing is shuffled."""
     q = of(query)
@@ -266,47 +280,33 @@ def by_segments(positions: DataFrame, query: str | Query, maximal: bool = False)
 
 
 def query_patterns(seqs: DataFrame, query: str | Query) -> DataFrame:
-    """(pattern, cid): every symbol string that the query accepts and a sequence holds: the mining engine's leaves.
+    """(pattern, cid): every symbol string that the query accepts and a sequence holds, by mining at a support of one sequence.
 
-    Segments are spelled out for each length; a search with the windows of their places grows only what some sequence holds.
+    The query is an expression with windows; which sequences hold a pattern is read off its bitmaps, so blocks of sequences need
+    nothing from each other.
     """
     q = of(query)
-    symbols = q.symbols
+    automaton = compile_regex(mining_regex(q), q.symbols, windowed=True)
 
-    def leaves(parts):
+    def mined(parts):
         for part in parts:
-            own = block_of(part.column("seq"), np.ones(part.num_rows), symbols)
-            cids = part.column("cid").to_pylist()
-            out: list[tuple[str, str]] = []
-            words = own.bits.shape[-1]
-            inside = _first_bits(np.maximum(own.n_pos - q.tail, 0), words)
-
-            def grow(k: int, at: np.ndarray, text: tuple[str, ...], rows: np.ndarray) -> None:
-                """at: where segment k may start."""
-                s = q.segments[k]
-                bits = own.bits[symbols.index(s.symbol)][rows]
-                length, here = 1, at & bits
-                while here.any() and (s.hi is None or length <= s.hi):
-                    alive = here.any(-1)
-                    rows_, here, bits = rows[alive], here[alive], bits[alive]
-                    spelled = (*text, *[s.symbol] * length)
-                    if length >= s.lo:
-                        if k + 1 == len(q.segments):
-                            out.extend((" > ".join(spelled), cids[r]) for r in rows_[(here & inside[rows_]).any(-1)])
-                        else:
-                            grow(k + 1, advance(here, q.gaps[k]), spelled, rows_)
-                    rows, here = rows_, advance(here, GapWindow(0, 0)) & bits
-                    length += 1
-
-            everywhere = ~_first_bits(np.full(part.num_rows, q.lead), words)
-            if part.num_rows:
-                grow(0, everywhere, (), np.arange(part.num_rows))
-            pattern, cid = zip(*sorted(set(out)), strict=True) if out else ((), ())
-            yield pa.RecordBatch.from_arrays([pa.array(pattern, pa.string()), pa.array(cid, pa.string())], ["pattern", "cid"])
-
-    return prefilter(seqs, q).select("cid", "seq").mapInArrow(leaves, "pattern string, cid string")
+            own = block_of(part.column("seq"), np.ones(part.num_rows), q.symbols)
+            found = search_windows(own, 1, plan_of((0, 0)), automaton, q.symbols, allow_istep=False, keep_rows=True)
+            answers = [(to_text([[q.symbols[c] for c in e] for e in f.pattern]), f.rows) for f in found if f.states & automaton.accept]
+            at = np.concatenate([np.empty(0, np.int64), *(rows for _, rows in answers)])
+            names = [text for text, rows in answers for _ in range(len(rows))]
+            yield pa.RecordBatch.from_arrays([pa.array(names, pa.string()), part.column("cid").take(pa.array(at))], ["pattern", "cid"])
+
+    return prefilter(seqs, q).select("cid", "seq").mapInArrow(mined, "pattern string, cid string")
 
 
 def by_mining(seqs: DataFrame, query: str | Query) -> DataFrame:
     """(cid): the union of the sequences of all mined patterns."""
     return query_patterns(seqs, query).select("cid").distinct()
+
+
+def query_supports(seqs: DataFrame, query: str | Query, min_sup=1, strategy: str = "auto") -> DataFrame:
+    """mine() under the query's expression: the symbol strings that min_sup sequences hold, with their supports."""
+    from gapseq.miner.planner import mine
+
+    return mine(seqs, min_sup, (0, 0), mining_regex(of(query)), strategy=strategy, allow_istep=False)
