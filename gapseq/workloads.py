@@ -6,6 +6,7 @@ QUERIES: name -> (spark, sf_dir) -> DataFrame. ORACLES: name -> DuckDB SQL with
 
 from __future__ import annotations
 
+import time
 from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -18,6 +19,7 @@ from gapseq.gaps import GapPlan, GapWindow
 from gapseq.kernel import Prune
 from gapseq.miner.planner import mine
 from gapseq.miner.trace import mine_topk, mine_trace, search_counters
+from gapseq.plans.shared import written
 from gapseq.query import structure
 from gapseq.sources import views
 from gapseq.sources.tables import load
@@ -255,19 +257,45 @@ def mine_regex_legal(spark, d):
     return result(mine(views.user_weeks(spark, d), 0.05, (0, 2), "view+ purchase", prune=Prune(final_valid=False), max_len=5))
 
 
-SET_REGEX = r"^[^,>]+( > [^,>]+)*$"
-
-
-@query(f"SELECT * FROM ({mine_sets_sql(OP, 0.1, 0, 1, 3, 4)}) WHERE regexp_matches(pattern, '^(1-URGENT,)?F > (1-URGENT,)?O$')")
+@query(f"SELECT * FROM ({mine_sets_sql(OP, 0.1, 0, 1, 4, 4)}) WHERE regexp_matches(replace(pattern, ' > ', ','), '^(1-URGENT,)?F,(1-URGENT,)?O$')")
 def mine_regex_linear(spark, d):
-    """Items of a set are read one after another in text order."""
-    return result(mine(views.order_states(spark, d), 0.1, (0, 1), "1-URGENT? F 1-URGENT? O", max_len=2, max_items=4)).where("pattern not like '1-URGENT >%' and pattern not like '% > 1-URGENT > %' and pattern not like 'F > 1-URGENT >%' and n_elements = 2")
+    """Items of a set are read one after another in text order, wherever elements end."""
+    return result(mine(views.order_states(spark, d), 0.1, (0, 1), "1-URGENT? F 1-URGENT? O"))
 
 
 @query(f"SELECT * FROM ({mine_sets_sql(OP, 0.1, 0, 1, 2, 4)}) WHERE regexp_matches(pattern, '^([^>]*,)?F(,[^>]*)? > ([^>]*,)?O(,[^>]*)?$')")
 def mine_regex_element(spark, d):
     """A set is read as one symbol and matches where one of its items does."""
-    return result(mine(views.order_states(spark, d), 0.1, (0, 1), "F O", itemset_mode="element", prune=Prune(regex="none"), max_len=2, max_items=4))
+    return result(mine(views.order_states(spark, d), 0.1, (0, 1), "F O", itemset_mode="element"))
+
+
+SETS_LINEAR = f"SELECT * FROM ({mine_sets_sql(OP, 0.1, 0, 1, 4, 4)}) WHERE regexp_matches(replace(pattern, ' > ', ','), '^((1-URGENT|2-HIGH),)?F,((1-URGENT|2-HIGH),)?[FO]$')"
+SETS_ELEMENT = f"SELECT * FROM ({mine_sets_sql(OP, 0.1, 0, 1, 3, 6)}) WHERE regexp_matches(pattern, '^([^>]*,)?F(,[^>]*)?( > ([^>]*,)?(1-URGENT|2-HIGH)(,[^>]*)?)? > ([^>]*,)?O(,[^>]*)?$')"
+for _name in ("local", "levelwise", "two_pass", "prefix_tasks"):
+    query(SETS_LINEAR, f"mine_regex_sets_linear_{_name}")(lambda spark, d, s=_name: result(mine(views.order_states(spark, d), 0.1, (0, 1), "[1-URGENT 2-HIGH]? F [1-URGENT 2-HIGH]? [F O]", strategy=s)))
+    query(SETS_ELEMENT, f"mine_regex_sets_element_{_name}")(lambda spark, d, s=_name: result(mine(views.order_states(spark, d), 0.1, (0, 1), "F [1-URGENT 2-HIGH]? O", itemset_mode="element", strategy=s)))
+
+
+@query(f"SELECT * FROM ({mine_sets_sql(OB, 0.2, 0, 0, 2, 2)}) WHERE pattern LIKE '%,%' OR n_elements = 2")
+def mine_regex_sets_baskets(spark, d):
+    """Any two items, in one basket or in neighbouring ones."""
+    return result(mine(views.baskets(spark, d), 0.2, (0, 0), ". ."))
+
+
+def gap_regex_sql(runs: dict[str, list[tuple[int, int | None]]], min_sup: float) -> str:
+    """Patterns that are each mined under windows of their own for each place."""
+    return " UNION ALL ".join("SELECT * FROM (" + mine_sql(EW, min_sup, max_len=len(w) + 1, per_place=w, keep=f"pattern = '{p}'") + ")" for p, w in runs.items())
+
+
+@query(gap_regex_sql({" > ".join(["view"] * k + ["purchase"]): [(0, 0)] * (k - 1) + [(1, 2)] for k in (1, 2, 3)}, 0.02))
+def mine_regex_gap(spark, d):
+    """A run of variable length, and a window at the place behind it alone."""
+    return result(mine(views.user_weeks(spark, d), 0.02, (0, 0), "view{1,3} <1,2> purchase"))
+
+
+@query(gap_regex_sql({"click > view > purchase": [(0, 1), (1, 3)], "error > view > purchase": [(0, 1), (1, 3)], "click > view > purchase > error": [(0, 1), (1, 3), (2, None)], "error > view > purchase > error": [(0, 1), (1, 3), (2, None)]}, 0.01))
+def mine_regex_gap_open(spark, d):
+    return result(mine(views.user_weeks(spark, d), 0.01, (0, 1), "[click error] view <1,3> purchase (<2,*> error)?"))
 
 
 STRATEGY_SQL = mine_sql(EW, 0.2, 0, 2, 4)
@@ -453,7 +481,21 @@ def motif_shape(spark, d):
     return u.select("pattern", "support_count", rounded("support").alias("support"), rounded("support_outside").alias("support_outside"), rounded("uniqueness").alias("uniqueness"), "exclusive")
 
 
-@query()
+def nines_sql() -> str:
+    """Every word as a string of v and c, cut where a letter is neither; its stretches of nine."""
+    spelled = f"regexp_replace(regexp_replace(regexp_replace(word, '[^{VOWELS}{CONSONANTS}]', '.', 'g'), '[{VOWELS}]', '1', 'g'), '[{CONSONANTS}]', '2', 'g')"
+    return f"""
+        WITH w AS (SELECT lang = 'en' AS en, {spelled} AS p, weight, row_number() OVER () AS id FROM ({WORDS}) WHERE length(word) >= 9 AND lang IS NOT NULL),
+        t AS (SELECT sum(weight) FILTER (NOT en) AS a, sum(weight) FILTER (en) AS b FROM w),
+        g AS (SELECT DISTINCT id, en, weight, p[i:i + 8] AS g FROM (SELECT *, unnest(range(1, length(p) - 7)) AS i FROM w)),
+        c AS (SELECT g, sum(weight) FILTER (NOT en) AS own, coalesce(sum(weight) FILTER (en), 0) AS other FROM g WHERE regexp_full_match(g, '[12]{{9}}') GROUP BY g)
+        SELECT array_to_string(list_transform(string_split(g, ''), lambda x: CASE x WHEN '1' THEN 'vowel' ELSE 'consonant' END), ' > ') AS pattern, CAST(own AS BIGINT) AS support_count, round(own / a, 6) AS support,
+            CASE WHEN other > 0 THEN round((own / a) / (other / b), 6) END AS uniqueness FROM c, t WHERE own >= ceil(CAST(0.01 AS DECIMAL(9, 4)) * a)
+        ORDER BY (own / a) / nullif(other / b, 0) DESC NULLS LAST, pattern LIMIT 10
+    """
+
+
+@query(nines_sql())
 def property_nines(spark, d):
     """Any nine contiguous properties of longer words; the ten of highest uniqueness to non-English words."""
     props = properties.of_letters(only=("vowel", "consonant"))
@@ -661,12 +703,23 @@ def query_positions(spark, d):
     return structure.query_positions(structure.labelled_db(views.labelled_events(spark, d)), STRUCTURE["gap_bounded"])
 
 
-@query()
+#: Each string that the query accepts, as a query of its own.
+SPELLED = {" > ".join(["h"] * i + ["P"] * j): f"<h {i} {i}><? 0 3><P {j} {j}>" for i in (2, 3, 4) for j in (2, 3)}
+SPELLED_SQL = " UNION ALL ".join(f"SELECT '{p}' AS pattern, count(*) AS support_count FROM ({structure_sql(q)}) HAVING count(*) > 0" for p, q in SPELLED.items())
+
+
+@query(SPELLED_SQL)
 def query_patterns(spark, d):
     found = structure.query_patterns(structure.labelled_db(views.labelled_events(spark, d)), STRUCTURE["gap_bounded"])
     return found.groupBy("pattern").agg(F.countDistinct("cid").alias("support_count"))
 
 
+for _name in ("auto", "two_pass", "prefix_tasks"):
+    query(SPELLED_SQL, f"query_supports_{_name}")(
+        lambda spark, d, s=_name: structure.query_supports(structure.labelled_db(views.labelled_events(spark, d)), STRUCTURE["gap_bounded"], strategy=s).select("pattern", "support_count")
+    )
+
+
 # --- measures and curves -------------------------------------------------------------------------------------------------
 
 
@@ -681,22 +734,30 @@ def memory_actual(spark, d):
     return cost.word_bytes(views.user_events(spark, d), 5).withColumn("mean_positions", rounded("mean_positions"))
 
 
-def curve(spark, d, settings: list[tuple[str, float, tuple]], max_len: int | None = None):
-    weeks = views.user_weeks(spark, d).cache()
-    rows = [cost.output_size(mine(weeks, s, w, max_len=max_len)).select(F.lit(n).alias("setting"), "patterns") for n, s, w in settings]
-    out = rows[0]
-    for r in rows[1:]:
-        out = out.unionByName(r)
+def curve(spark, d, settings: list[tuple[str, float, tuple]], max_len: int | None = None, view=views.user_weeks):
+    """Output sizes. Each window is mined once, at its lowest threshold; higher ones count the finds that reach them."""
+    seqs = written(view(spark, d), "sequences")
+    total = model.total_weight(seqs)
+    out = None
+    for window in dict.fromkeys(w for _, _, w in settings):
+        own = [(n, model.threshold_of(s, total)) for n, s, w in settings if w == window]
+        found = mine(seqs, min(t for _, t in own), window, max_len=max_len)
+        sizes = found.agg(*[F.count_if(F.col("support_count") >= t).alias(n) for n, t in own])
+        row = sizes.select(F.inline(F.array(*[F.struct(F.lit(n).alias("setting"), F.col(f"`{n}`").alias("patterns")) for n, _ in own])))
+        out = row if out is None else out.unionByName(row)
     return out
 
 
-def curve_sql(settings: list[tuple[str, float, tuple]], max_len: int = 5) -> str:
-    return " UNION ALL ".join(f"SELECT '{n}' AS setting, count(*) AS patterns FROM ({mine_sql(EW, s, *w, max_len)})" for n, s, w in settings)
+def curve_sql(settings: list[tuple[str, float, tuple]], max_len: int = 5, rows: str = EW, sets: bool = False) -> str:
+    mined = (lambda s, w: mine_sets_sql(rows, s, *w, max_len)) if sets else (lambda s, w: mine_sql(rows, s, *w, max_len))
+    return " UNION ALL ".join(f"SELECT '{n}' AS setting, count(*) AS patterns FROM ({mined(s, w)})" for n, s, w in settings)
 
 
 MAXGAP = [(f"maxgap {g}", 0.2, (0, g)) for g in (0, 1, 2, 3, 4, 5, 6, 8, 10, 12)] + [("maxgap none", 0.2, (0, None))]
 MINGAP = [(f"mingap {g}", 0.2, (g, None)) for g in range(6)]
-MINSUP = [(f"minsup {s} maxgap {g}", s, (0, g)) for s in (0.1, 0.2, 0.3, 0.4, 0.5) for g in (0, 2, 5, None)]
+MINSUP = [(f"minsup {s} maxgap {g}", s, (0, g)) for s in (0.05, 0.1, 0.2, 0.3, 0.4, 0.5) for g in (0, 1, 2, 3, 4, 5, None)]
+BASKET_GAPS = [(f"minsup {s} maxgap {g}", s, (0, g)) for s in (0.2, 0.3, 0.4) for g in (0, 1, 2)]
+USER_GAPS = [(f"mingap {g}", 0.9, (g, g + 1)) for g in range(4)]
 
 
 @query(curve_sql(MAXGAP))
@@ -725,13 +786,50 @@ def curve_reduction(spark, d):
     return score.reduction(curve(spark, d, MAXGAP), "setting", "patterns").select("setting", "patterns", rounded("removed").alias("removed"))
 
 
+@query(curve_sql(BASKET_GAPS, 2, OB, True))
+def curve_baskets(spark, d):
+    """Sets of items: sizes by threshold and maximum gap, patterns of up to two elements."""
+    return curve(spark, d, BASKET_GAPS, 2, views.baskets)
+
+
+@query(curve_sql(USER_GAPS, 3, EU))
+def curve_users(spark, d):
+    """Whole users, sequences of any length: sizes by minimum gap, patterns of up to three elements."""
+    return curve(spark, d, USER_GAPS, 3, views.user_events)
+
+
+@query()
+def curve_runtime_minsup(spark, d):
+    """Seconds and patterns by threshold and maximum gap, each setting mined on its own."""
+    weeks = written(views.user_weeks(spark, d), "sequences")
+    rows = []
+    for name, s, w in MINSUP:
+        began = time.perf_counter()
+        n = mine(weeks, s, w, max_len=5).count()
+        rows.append((name, float(s), w[1], time.perf_counter() - began, n))
+    return spark.createDataFrame(rows, "setting string, min_sup double, max_gap int, seconds double, patterns bigint")
+
+
+@query()
+def prune_counters(spark, d):
+    """Nodes by verdict under each prune, on single items and on sets: what a prune saves; its results are those of prune_*."""
+    out = None
+    for view, regex, gaps in ((views.user_weeks, "view [click error]* purchase", (0, 1)), (views.order_states, "[1-URGENT 2-HIGH]? F [1-URGENT 2-HIGH]? O", (0, 1))):
+        seqs = written(view(spark, d), "sequences")
+        for name, p in PRUNES.items():
+            counts = search_counters(mine_trace(seqs, 0.1, gaps, regex, prune=p, max_len=4, max_items=4))
+            row = counts.select(F.lit(view.__name__).alias("view"), F.lit(name).alias("prune"), "verdict", "nodes")
+            out = row if out is None else out.unionByName(row)
+    return out
+
+
 SIZES = (25, 50, 75, 100)
 PART = "CAST(split_part(cid, '-', 1) AS BIGINT) * 37 % 100"
 
 
 @query(" UNION ALL ".join(f"SELECT {p} AS share, (SELECT count(DISTINCT cid) FROM ({EW}) WHERE {PART} < {p}) AS sequences, count(*) AS patterns FROM ({mine_sql(f'SELECT * FROM ({EW}) WHERE {PART} < {p}', 0.2, 0, 2, 5)})" for p in SIZES))
 def curve_size_output(spark, d):
-    weeks = views.user_weeks(spark, d).cache()
+    weeks = written(views.user_weeks(spark, d), "sequences")
     out = None
     for p in SIZES:
         own = weeks.where((F.substring_index("cid", "-", 1).cast("bigint") * 37) % 100 < p)
@@ -743,7 +841,7 @@ def curve_size_output(spark, d):
 @query()
 def curve_runtime(spark, d):
     """Seconds by share of the input and window, with the slope and fit of seconds over sequences."""
-    weeks = views.user_weeks(spark, d).cache()
+    weeks = written(views.user_weeks(spark, d), "sequences")
     rows = []
     for p in SIZES:
         own = weeks.where((F.substring_index("cid", "-", 1).cast("bigint") * 37) % 100 < p)
