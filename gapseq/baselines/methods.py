@@ -14,7 +14,7 @@ from gapseq.gaps import GapWindow
 from gapseq.miner.planner import job_of, mine
 from gapseq.model import threshold_of, to_transactions, total_weight
 from gapseq.pattern import text_of
-from gapseq.plans.shared import written
+from gapseq.plans.shared import settled, written
 
 
 def mine_unconstrained(seqs: DataFrame, min_sup, **options) -> DataFrame:
@@ -40,16 +40,24 @@ def id_lists(rows: DataFrame, min_count: int, lo: float, hi: float | None, max_l
     rows: (cid, pos, item), pos a place or a time. The next element stands after pos + lo and, with hi, not after pos + hi.
     """
     rows = written(rows.select("cid", F.col("pos").cast("double").alias("pos"), "item"), "idlist")
+    width = max(hi - lo, 1.0) if hi is not None else None
     counted = lambda df: df.groupBy("pattern").agg(F.countDistinct("cid").alias("support_count")).where(F.col("support_count") >= min_count)
-    lists = rows.select(F.col("item").alias("pattern"), "cid", F.col("pos").alias("end"))
+    lists = rows.select(text_of(F.array(F.array("item"))).alias("pattern"), "cid", F.col("pos").alias("end"))
     kept = counted(lists)
     out = kept.withColumn("n_elements", F.lit(1))
-    usable = written(rows.join(F.broadcast(kept.select(F.col("pattern").alias("item"))), "item"), "idlist")
+    usable = rows.join(kept.select("pattern"), text_of(F.array(F.array(rows["item"]))) == F.col("pattern"), "left_semi")
+    usable = written(usable.withColumn("bin", F.floor(F.col("pos") / width)) if hi is not None else usable, "idlist")
     for n in range(2, max_len + 1):
         lists = written(lists.join(kept.select("pattern"), "pattern", "left_semi"), "idlist")
         near = F.col("pos") > F.col("end") + lo
-        near = near & (F.col("pos") <= F.col("end") + hi) if hi is not None else near
-        lists = lists.join(usable, "cid").where(near).select(F.concat_ws(" > ", "pattern", "item").alias("pattern"), "cid", F.col("pos").alias("end")).distinct()
+        if hi is None:
+            # What may follow any end may follow the first.
+            met = lists.groupBy("pattern", "cid").agg(F.min("end").alias("end")).join(usable, "cid").where(near)
+        else:
+            # Bins as wide as the window: an end reaches two or three of them, however long the sequence is.
+            bins = F.explode(F.sequence(F.floor((F.col("end") + lo) / width), F.floor((F.col("end") + hi) / width)))
+            met = lists.withColumn("bin", bins).join(usable, ["cid", "bin"]).where(near & (F.col("pos") <= F.col("end") + hi))
+        lists = met.select(F.concat_ws(" > ", "pattern", text_of(F.array(F.array("item")))).alias("pattern"), "cid", F.col("pos").alias("end")).distinct()
         lists = written(lists, "idlist")
         kept = counted(lists)
         if kept.isEmpty():
@@ -59,7 +67,9 @@ def id_lists(rows: DataFrame, min_count: int, lo: float, hi: float | None, max_l
 
 
 def baseline_idlist(seqs: DataFrame, min_sup, gaps: GapWindow = GapWindow(), max_len: int = 5) -> DataFrame:
-    """For single-item sequences."""
+    """For single-item sequences; sets are refused, as their patterns would be left out."""
+    if seqs.where(F.exists("seq", lambda e: F.size(e) > 1)).limit(1).count():
+        raise ValueError("elements of several items: the patterns of this method have one item per element")
     total = total_weight(seqs)
     rows = to_transactions(seqs).select("cid", F.col("tid").alias("pos"), F.explode("items").alias("item"))
     found = id_lists(rows, threshold_of(min_sup, total), gaps.min, None if gaps.max is None else gaps.max + 1, max_len)
@@ -104,7 +114,7 @@ def baseline_levelwise(seqs: DataFrame, min_sup, gaps=None, max_len: int = 4, sl
         seqs = substitute(seqs, taxonomy, "both")
     if slide:
         seqs = slid(seqs, slide)
-    seqs = written(seqs, "sequences")
+    seqs = settled(seqs, "sequences")
     job, _ = job_of(seqs, min_sup, gaps)
     if job.allow_istep and not (slide or taxonomy):
         raise ValueError("elements of several items: the patterns of this method have one item per element")

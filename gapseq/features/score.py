@@ -15,7 +15,7 @@ from gapseq.miner.planner import Job, mine, shaped
 from gapseq.miner.two_pass import count_patterns
 from gapseq.model import item_dictionary, total_weight
 from gapseq.pattern import elements_of
-from gapseq.plans.shared import written
+from gapseq.plans.shared import settled, written
 
 
 def apr(elements: Column, property_items: Iterable[str]) -> Column:
@@ -49,7 +49,7 @@ def filter_features(features: DataFrame, min_len: int | None = None, min_sup: fl
 def pattern_support(seqs: DataFrame, patterns: Iterable, gaps=None) -> DataFrame:
     """Exact support of given patterns, as text or as elements, those that never occur included: the same columns as mine()."""
     wanted = sorted(set(map(elements_of, patterns)))
-    seqs = seqs if seqs.is_cached else written(seqs, "counted")
+    seqs = settled(seqs, "counted")
     items = tuple(sorted({i for p in wanted for e in p for i in e}))
     job = Job(items, 1, total_weight(seqs), plan_of(gaps), None, Prune(), "linear", None, None, True)
     return shaped(count_patterns(seqs, job, wanted), job)

@@ -1,8 +1,8 @@
 """All patterns of one length in one job, in native columns.
 
-The frontier has a row per pattern and sequence with the end positions as a BIGINT. A level joins it with the item bitmaps
-on cid, filters by the broadcast candidates and sums two weights per candidate; of those sums alone anything comes to the
-driver. The frontier of each level is written, so lineage does not pile up; the next level's join shuffles it by cid again,
+The frontier has a row per pattern and sequence with the end positions as a BIGINT. A level joins it with the sequence's item bitmaps, one
+row per cid, and with its node's candidates; only the items that are candidates become rows, and two weights are summed per candidate. Of
+those sums alone what can survive comes to the driver. The frontier of each level is written, so lineage does not pile up; the next level's join shuffles it by cid again,
 which is why deep runs over large inputs are better served by two_pass. For sequences of up to 63 positions; longer ones take the other strategies.
 """
 
@@ -21,6 +21,10 @@ from gapseq.model import to_bitmaps
 from gapseq.pattern import decoded
 from gapseq.plans.shared import written
 
+#: Numbers of a table that is broadcast; a longer one is shuffled.
+MOST_BROADCAST = 1_000_000
+
+
 @dataclass
 class Node:
     pattern: Pattern
@@ -46,6 +50,8 @@ def levels(seqs: DataFrame, job: Job, on_cut=None):
     usable = [k for k in range(len(job.items)) if cut.usable(k)]
     bitmaps = to_bitmaps(seqs).where(F.col("item").isin(list(job.items))).select("cid", "weight", F.element_at(codes, F.col("item")).alias("code"), "bits")
     bitmaps = written(bitmaps.repartition("cid"), "bitmaps")
+    # A sequence has 63 positions at most, so its items are a short list.
+    held = written(bitmaps.groupBy("cid", "weight").agg(F.collect_list(F.struct("code", "bits")).alias("held")), "held")
     counts = {r.code: r.n for r in bitmaps.groupBy("code").agg(F.sum("weight").alias("n")).collect()}
     frequent = [c for c in usable if counts.get(c, 0) >= job.threshold]
     nodes: list[Node] = []
@@ -64,20 +70,26 @@ def levels(seqs: DataFrame, job: Job, on_cut=None):
     while nodes and (job.max_items is None or size < job.max_items):
         wanted = []
         for pid, n in enumerate(nodes):
-            if job.max_len is None or len(n.pattern) < job.max_len:
-                wanted += [(pid, c, "S") for c in n.s_items]
-            if job.allow_istep:
-                wanted += [(pid, c, "I") for c in n.i_items]
+            s_codes = n.s_items if job.max_len is None or len(n.pattern) < job.max_len else []
+            i_codes = n.i_items if job.allow_istep else []
+            if s_codes or i_codes:
+                wanted.append((pid, len(n.pattern), list(map(int, s_codes)), list(map(int, i_codes))))
         if not wanted:
             return
-        depth_of = F.broadcast(spark.createDataFrame([(k, len(n.pattern)) for k, n in enumerate(nodes)], "pid int, depth int"))
-        cands = F.broadcast(spark.createDataFrame(wanted, "pid int, code int, kind string"))
-        joined = frontier.join(bitmaps, "cid").join(cands, ["pid", "code"]).join(depth_of, "pid")
+        cands = _sized(spark.createDataFrame(wanted, "pid int, depth int, s_codes array<int>, i_codes array<int>"), sum(2 + len(s) + len(i) for _, _, s, i in wanted))
+        met = frontier.join(held, "cid").join(cands, "pid")
+        asked = lambda codes, kind: F.transform(F.filter("held", lambda x: F.array_contains(codes, x["code"])), lambda x: F.struct(F.lit(kind).alias("kind"), x["code"].alias("code"), x["bits"].alias("bits")))
+        joined = met.select("pid", "depth", "cid", "weight", "free", "gap", F.inline(F.concat(asked(F.col("s_codes"), "S"), asked(F.col("i_codes"), "I"))))
         is_s = F.col("kind") == "S"
         free = F.when(is_s, after_first(F.col("free"))).otherwise(F.col("free")).bitwiseAND(F.col("bits"))
         gap = F.when(is_s, _by_depth(F.col("gap"), job)).otherwise(F.col("gap")).bitwiseAND(F.col("bits")) if two else free
         grown = joined.select("pid", "code", "kind", "cid", "weight", free.alias("free"), gap.alias("gap")).where("free <> 0")
-        sums = grown.groupBy("pid", "code", "kind").agg(F.sum("weight").alias("free_n"), F.sum(F.when(F.col("gap") != 0, F.col("weight")).otherwise(0)).alias("gap_n")).collect()
+        sums = grown.groupBy("pid", "code", "kind").agg(F.sum("weight").alias("free_n"), F.sum(F.when(F.col("gap") != 0, F.col("weight")).otherwise(0)).alias("gap_n"))
+        if on_cut is None:
+            # What is below the threshold without windows is neither a node nor in a list, unless lists are off.
+            prunes = job.prune.lists and job.prune.count == "double"
+            sums = sums.where(F.col("free_n" if prunes else "gap_n") >= job.threshold)
+        sums = sums.collect()
         nodes, frontier = _next(nodes, sums, grown, job, on_cut, usable, cut)
         if nodes:
             frontier = written(frontier, "frontier")
@@ -85,6 +97,11 @@ def levels(seqs: DataFrame, job: Job, on_cut=None):
         size += 1
 
 
+def _sized(df: DataFrame, n: int) -> DataFrame:
+    """df with a broadcast hint while its numbers are few."""
+    return F.broadcast(df) if n <= MOST_BROADCAST else df
+
+
 def _mapped(code: Column, table: dict) -> Column:
     if not table:
         return F.lit(None).cast("int")
@@ -135,7 +152,7 @@ def _next(nodes: list[Node], sums, grown: DataFrame, job: Job, on_cut, usable, c
         keys.append((r.pid, r.code, r.kind, len(out) - 1))
     if not out:
         return [], grown
-    kept = F.broadcast(grown.sparkSession.createDataFrame(keys, "pid int, code int, kind string, child int"))
+    kept = _sized(grown.sparkSession.createDataFrame(keys, "pid int, code int, kind string, child int"), len(keys))
     return out, grown.join(kept, ["pid", "code", "kind"]).select(F.col("child").alias("pid"), "cid", "free", "gap")
 
 

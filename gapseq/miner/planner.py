@@ -10,15 +10,17 @@ from pyspark.sql import functions as F
 from gapseq.automaton import Automaton, compile_regex
 from gapseq.gaps import GapPlan, GapWindow, plan_of
 from gapseq.kernel import Prune
-from gapseq.model import item_dictionary, threshold_of
+from gapseq.model import item_counts, threshold_of
 from gapseq.pattern import text_of
-from gapseq.plans.shared import written
+from gapseq.plans.shared import settled
 
 RESULT = "pattern string, elements array<array<string>>, n_elements int, n_items int, support_count bigint, support double"
 #: Frequent items that a run may have: they become the columns of the bitmaps.
 MOST_ITEMS = 100_000
 #: Estimated bytes up to which one task mines alone.
-ONE_TASK_BYTES = 512 << 20
+ONE_TASK_BYTES = 64 << 20
+#: Bitmaps that a search holds at once for each item's: along a path of the tree, without and with windows.
+HELD_AT_ONCE = 4
 
 
 @dataclass(frozen=True)
@@ -52,9 +54,14 @@ class Job:
 
 def job_of(seqs: DataFrame, min_sup, gaps=None, regex: str | Automaton | None = None, *, properties=None, property_items=(), max_len=None, max_items=None, itemset_mode="linear", prune: Prune = Prune(), allow_istep: bool | None = None) -> tuple[Job, dict]:
     """Counts items and sequences once. Positions of items that are not frequent stay, as blanks."""
-    size = seqs.agg(F.coalesce(F.sum("weight"), F.lit(0)).alias("w"), F.count("*").alias("n"), F.coalesce(F.avg("n_pos"), F.lit(0.0)).alias("c"), F.coalesce(F.max("n_pos"), F.lit(0)).alias("longest"), F.coalesce(F.max(F.array_max(F.transform("seq", lambda e: F.size(e)))), F.lit(0)).alias("widest")).first()
+    held = F.aggregate(F.flatten("seq"), F.lit(0).cast("bigint"), lambda a, i: a + F.octet_length(i) + 8)
+    size = seqs.agg(
+        F.coalesce(F.sum("weight"), F.lit(0)).alias("w"), F.count("*").alias("n"), F.coalesce(F.avg("n_pos"), F.lit(0.0)).alias("c"), F.coalesce(F.max("n_pos"), F.lit(0)).alias("longest"),
+        F.coalesce(F.max(F.array_max(F.transform("seq", lambda e: F.size(e)))), F.lit(0)).alias("widest"), F.coalesce(F.sum(held + 8 * F.col("n_pos") + 16), F.lit(0)).alias("held"),
+    ).first()
     threshold = threshold_of(min_sup, int(size.w))
-    rows = item_dictionary(seqs).where(F.col("seq_count") >= threshold).orderBy("item").limit(MOST_ITEMS + 1).collect()
+    # Numbered here, after the collect: the list is bounded, the alphabet is not.
+    rows = item_counts(seqs).where(F.col("seq_count") >= threshold).limit(MOST_ITEMS + 1).collect()
     if len(rows) > MOST_ITEMS:
         raise ValueError(f"more than {MOST_ITEMS} frequent items; raise min_sup")
     items = tuple(sorted(r.item for r in rows))
@@ -62,14 +69,17 @@ def job_of(seqs: DataFrame, min_sup, gaps=None, regex: str | Automaton | None =
     istep = size.widest > 1 if allow_istep is None else allow_istep
     job = Job(items, threshold, int(size.w), plan_of(gaps), automaton, prune, itemset_mode, max_len, max_items, istep)
     words = -(-int(size.longest) // 64) or 1
-    return job, {"sequences": int(size.n), "mean": float(size.c), "longest": int(size.longest), "bytes": int(size.n) * words * 8 * max(1, len(items))}
+    return job, {"sequences": int(size.n), "mean": float(size.c), "longest": int(size.longest), "bytes": int(size.held) + HELD_AT_ONCE * int(size.n) * words * 8 * max(1, len(items))}
 
 
 def choose(job: Job, stats: dict) -> str:
-    """One task for what fits it; else two passes where partitions keep enough weight for their own thresholds; else prefix tasks."""
+    """One task for what surely fits it, strings, bitmaps and search together; else two passes, or prefix tasks where the threshold is too low to be shared
+    among blocks."""
+    from gapseq.miner.two_pass import LEAST_SHARE
+
     if stats["bytes"] <= ONE_TASK_BYTES:
         return "local"
-    return "two_pass" if job.threshold >= 50 else "prefix_tasks"
+    return "two_pass" if job.threshold >= 2 * LEAST_SHARE else "prefix_tasks"
 
 
 def mine(seqs: DataFrame, min_sup, gaps: GapWindow | GapPlan | tuple | None = None, regex: str | None = None, *, strategy: str = "auto", **options) -> DataFrame:
@@ -80,9 +90,8 @@ def mine(seqs: DataFrame, min_sup, gaps: GapWindow | GapPlan | tuple | None = No
     """
     from gapseq.miner import levelwise, local, prefix_tasks, two_pass
 
-    if not seqs.is_cached:
-        # Sizes, items and the search read the sequences in turn; building them once is cheaper than thrice.
-        seqs = written(seqs, "sequences")
+    # Sizes, items and the search read the sequences in turn; building them once is cheaper than thrice.
+    seqs = settled(seqs, "sequences")
     job, stats = job_of(seqs, min_sup, gaps, regex, **options)
     run = {"local": local.run, "levelwise": levelwise.run, "two_pass": two_pass.run, "prefix_tasks": prefix_tasks.run}[choose(job, stats) if strategy == "auto" else strategy]
     return shaped(run(seqs, job), job)

@@ -6,17 +6,28 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from gapseq.functions.bits import USABLE
 from gapseq.kernel import Found, search
 from gapseq.miner.blocks import block
-from gapseq.miner.planner import job_of, mine
+from gapseq.miner.levelwise import levels
+from gapseq.miner.planner import ONE_TASK_BYTES, job_of, mine
+from gapseq.model import threshold_of, total_weight
 from gapseq.pattern import decoded, to_text
+from gapseq.plans.shared import settled, written
 
 TRACE = "pattern string, kind string, sup_free bigint, sup_gap bigint, state string, verdict string"
 
 
 def mine_trace(seqs: DataFrame, min_sup, gaps=None, regex: str | None = None, **options) -> DataFrame:
-    """Every node the search looked at: kept, valid (kept and accepting), or cut by support, gap or regex. One task."""
-    job, _ = job_of(seqs, min_sup, gaps, regex, **options)
+    """Every node the search looked at: kept, valid (kept and accepting), open (no answer, but its last element may still grow), or cut by
+    support, gap or regex.
+
+    One task for what fits it, else level by level; the trace itself is the output, and levels hold it on the driver.
+    """
+    seqs = settled(seqs, "sequences")
+    job, stats = job_of(seqs, min_sup, gaps, regex, **options)
+    if stats["bytes"] > ONE_TASK_BYTES and stats["longest"] <= USABLE and not job.windowed:
+        return _by_levels(seqs, job)
 
     def traced(parts):
         batches = list(parts)
@@ -38,19 +49,32 @@ def mine_trace(seqs: DataFrame, min_sup, gaps=None, regex: str | None = None, **
     return seqs.select("seq", "weight").repartition(1).mapInArrow(traced, TRACE)
 
 
+def _by_levels(seqs: DataFrame, job) -> DataFrame:
+    rows: list[tuple] = []
+
+    def note(pattern, gap_n: int, free_n: int, kind: str, verdict: str, states) -> None:
+        state = None if states is None or verdict == "support" else ",".join(map(str, sorted(states)))
+        rows.append((to_text(decoded(pattern, job.items)), kind, int(free_n), int(gap_n), state, verdict))
+
+    for level in levels(seqs, job, on_cut=note):
+        for n in level:
+            valid = job.automaton is not None and bool(n.states & job.automaton.accept)
+            # A pattern of one item, or whose last element was begun by its last item, came by an S-step.
+            note(n.pattern, n.count, n.free_count, "S" if len(n.pattern[-1]) == 1 else "I", "valid" if valid else "kept", n.states)
+    return seqs.sparkSession.createDataFrame(rows, TRACE)
+
+
 def search_counters(trace: DataFrame) -> DataFrame:
     return trace.groupBy("verdict").agg(F.count("*").alias("nodes"))
 
 
 def mine_topk(seqs: DataFrame, k: int, gaps=None, start: float = 0.5, **options) -> DataFrame:
     """The k most frequent patterns, ties by text: the threshold is halved until k are found or it is one sequence."""
-    from gapseq.model import threshold_of, total_weight
-
+    seqs = settled(seqs, "sequences")
     total = total_weight(seqs)
     count = threshold_of(start, total)
     while True:
-        found = mine(seqs, count, gaps, **options).cache()
+        found = written(mine(seqs, count, gaps, **options), "found")
         if count == 1 or found.count() >= k:
             return found.orderBy(F.desc("support_count"), "pattern").limit(k)
-        found.unpersist()
         count = max(1, count // 2)

@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from gapseq.functions.bits import USABLE
+from gapseq.plans.shared import settled
 
 
 def as_set(items: Column) -> Column:
@@ -63,11 +64,23 @@ def from_strings(df: DataFrame, seq_id: str, residues: str, labels: str | None =
     return df.select(F.col(seq_id).cast("string").alias("seq_id"), F.posexplode(both).alias("p", "x")).select("seq_id", (F.col("p") + 1).alias("pos"), "x.residue", "x.label")
 
 
-def item_dictionary(seqs: DataFrame) -> DataFrame:
-    """(item, code, seq_count): items by text order; seq_count is the weight of the sequences that hold the item."""
+def item_counts(seqs: DataFrame) -> DataFrame:
+    """(item, seq_count): the weight of the sequences that hold each item."""
     held = seqs.select("weight", F.explode(F.array_distinct(F.flatten("seq"))).alias("item"))
-    counts = held.groupBy("item").agg(F.sum("weight").alias("seq_count"))
-    return counts.select("item", (F.row_number().over(Window.orderBy("item")) - 1).alias("code"), "seq_count")
+    return held.groupBy("item").agg(F.sum("weight").alias("seq_count"))
+
+
+def item_dictionary(seqs: DataFrame) -> DataFrame:
+    """(item, code, seq_count): items by text order; seq_count is the weight of the sequences that hold the item.
+
+    Items are sorted in ranges; a code is the number of items in the ranges before and the place in its own, so that no task takes the whole alphabet.
+    """
+    ranged = settled(item_counts(seqs).repartitionByRange("item").withColumn("part", F.spark_partition_id()), "alphabet")
+    sizes = ranged.groupBy("part").agg(F.count("*").alias("n"))
+    # One row per range.
+    before = sizes.select("part", (F.sum("n").over(Window.orderBy("part")) - F.col("n")).alias("before"))
+    place = F.row_number().over(Window.partitionBy("part").orderBy("item")) - 1
+    return ranged.withColumn("place", place).join(F.broadcast(before), "part").select("item", (F.col("before") + F.col("place")).cast("int").alias("code"), "seq_count")
 
 
 def to_bitmaps(seqs: DataFrame) -> DataFrame:

@@ -24,8 +24,15 @@ def equi_join(a: DataFrame, b: DataFrame, on: Sequence[str] | Column, how: str =
     return a.join(b.hint(hint) if hint else b, on, how)
 
 
+#: Rows of a side that a join without an equality may send to every task.
+MOST_THETA_ROWS = 100_000
+
+
 def theta_join(a: DataFrame, b: DataFrame, condition: Column) -> DataFrame:
-    """Any condition; b must be small, as it is sent to every task."""
+    """Any condition; b is sent to every task once its rows are counted. A larger b is refused: range_join serves conditions on ranges."""
+    n = b.limit(MOST_THETA_ROWS + 1).count()
+    if n > MOST_THETA_ROWS:
+        raise ValueError(f"more than {MOST_THETA_ROWS} rows for a join without an equality; take range_join or name a key")
     return a.join(F.broadcast(b), condition)
 
 

@@ -17,7 +17,7 @@ from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
 from gapseq.automaton import Automaton, compile_regex
 from gapseq.gaps import GapWindow
-from gapseq.plans.shared import shared_folder
+from gapseq.plans.shared import session_folder
 
 
 def event_stream(spark: SparkSession, sf_dir: str, watermark: str = "1 day") -> DataFrame:
@@ -38,18 +38,20 @@ def _is_folder(spark: SparkSession, path: str) -> bool:
 def run_available(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
     """Runs over what is there, once, and returns all emitted rows as a table. A closing no-data batch moves windows past the watermark."""
     spark = stream.sparkSession
-    folder = f"{shared_folder(spark).rstrip('/')}/stream-{name}-{next(tempfile._get_candidate_names())}"
+    folder = f"{session_folder(spark)}/stream-{name}-{next(tempfile._get_candidate_names())}"
     # Several state variables need the RocksDB store; the provider is read when a query starts.
     key, before = "spark.sql.streaming.stateStore.providerClass", spark.conf.get("spark.sql.streaming.stateStore.providerClass")
     spark.conf.set(key, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
     try:
-        q = stream.writeStream.format("memory").queryName(f"{name}_{folder[-8:]}").outputMode(mode).option("checkpointLocation", folder).trigger(availableNow=True).start()
+        writer = stream.writeStream.outputMode(mode).option("checkpointLocation", folder).trigger(availableNow=True)
+        # Appended rows go to files; only tables that are written anew each time, as small as their groups, are kept by the driver.
+        q = writer.format("parquet").option("path", f"{folder}-out").start() if mode == "append" else writer.format("memory").queryName(f"{name}_{folder[-8:]}").start()
         q.awaitTermination()
     finally:
         spark.conf.set(key, before)
     if q.exception():
         raise q.exception()
-    return spark.table(f"{name}_{folder[-8:]}")
+    return spark.read.schema(stream.schema).parquet(f"{folder}-out") if mode == "append" else spark.table(f"{name}_{folder[-8:]}")
 
 
 def windowed_counts(events: DataFrame, size: str = "1 day", slide: str | None = None) -> DataFrame:
