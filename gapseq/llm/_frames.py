@@ -2,13 +2,13 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
 from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from gapseq.plans.shared import written  # noqa: F401  operators take it from here
+
 #: A side of at most this many narrow rows (ids and hashes, about 32 bytes each) is broadcast; a larger one is shuffled.
 BROADCAST_ROWS = 200_000
 
@@ -22,27 +22,6 @@ def bounded_batches(spark: SparkSession) -> None:
     spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
 
 
-def shared_folder(spark: SparkSession) -> str:
-    """The folder all executors share; a temporary one is set only where the session names none (tests)."""
-    sc = spark.sparkContext
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    if named:
-        return named
-    held = sc._jsc.sc().getCheckpointDir()
-    if held.isEmpty():
-        sc.setCheckpointDir(tempfile.mkdtemp(prefix="gapseq-"))
-        held = sc._jsc.sc().getCheckpointDir()
-    return held.get()
-
-
-def written(df: DataFrame, name: str) -> DataFrame:
-    """df as a parquet table in the shared folder, read back: the lineage is cut and lost executors take nothing along."""
-    spark = df.sparkSession
-    path = f"{shared_folder(spark).rstrip('/')}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
 def broadcast_if_small(df: DataFrame, rows: int, limit: int = BROADCAST_ROWS) -> DataFrame:
     """df with a broadcast hint when its counted rows are within the limit, else as it is."""
     return F.broadcast(df) if rows <= limit else df

@@ -330,8 +330,9 @@ def _language_figures(scored: DataFrame, labels: DataFrame, least: float) -> Dat
     labelled = scored.join(labelled_ids(labels), F.col("doc_id") == F.col("labelled_id")).where("symbols > 0")
     labelled = written(labelled.select("lang", "cost", "symbols", "repeats", "good"), "labelled")
     known = labelled.where(F.col("lang").isNotNull())
-    means = known.where("good = 1").rollup("lang").agg((F.sum("cost") / F.sum("symbols")).alias("mean"))
-    joined = known.join(means.where(F.col("lang").isNotNull()).withColumnRenamed("lang", "l"), F.col("lang") == F.col("l"))
+    means = written(known.where("good = 1").rollup("lang").agg((F.sum("cost") / F.sum("symbols")).alias("mean")), "means")
+    own = means.where(F.col("lang").isNotNull()).withColumnRenamed("lang", "l")
+    joined = known.join(broadcast_if_small(own, own.count()), F.col("lang") == F.col("l"))
     drawn = joined.withColumn("score", (F.col("cost") + PRIOR * F.col("mean")) / (F.col("symbols") + PRIOR))
     # Limits from bars of the scores: few rows per language, and the same whatever order rows come in. All three limit from above.
     sides = zip(LIMITS, (F.col("score"), -F.col("score"), F.col("repeats")), strict=True)
