@@ -136,7 +136,7 @@ def baseline_levelwise(seqs: DataFrame, min_sup, gaps=None, max_len: int = 4, sl
 
 @dataclass(frozen=True)
 class ItemFilter:
-    """include and exclude act on the alphabet before mining; must_contain on the finds."""
+    """include and exclude act on the alphabet before mining; must_contain on the sequences before and the finds after it."""
 
     include: frozenset[str] | None = None
     exclude: frozenset[str] = frozenset()
@@ -144,10 +144,15 @@ class ItemFilter:
 
 
 def mine_item_constraints(seqs: DataFrame, min_sup, only: ItemFilter, gaps=None, **options) -> DataFrame:
-    """Items that are ruled out leave blank positions; patterns without the required items are dropped at the end."""
+    """Items that are ruled out leave blank positions. Only sequences with all required items can support an answer, so the others are left out of the
+    search, though not of the total; patterns without the required items are dropped at the end."""
     keep = lambda i: (i.isin(sorted(only.include)) if only.include is not None else F.lit(True)) & ~i.isin(sorted(only.exclude) or [""])
     blanked = seqs.withColumn("seq", F.transform("seq", lambda e: F.filter(e, keep)))
-    found = mine(blanked, min_sup, gaps, **options)
+    total = total_weight(seqs)
+    able = blanked
+    for item in sorted(only.must_contain):
+        able = able.where(F.array_contains(F.flatten("seq"), item))
+    found = mine(able, threshold_of(min_sup, total), gaps, **options).withColumn("support", F.col("support_count") / F.lit(max(1, total)))
     for item in sorted(only.must_contain):
         found = found.where(F.array_contains(F.flatten("elements"), item))
     return found

@@ -40,9 +40,9 @@ def scan_pushdown(spark, d):
 
 
 def _folder(spark) -> str:
-    from gapseq.plans.shared import shared_folder
+    from gapseq.plans.shared import session_folder
 
-    return f"{shared_folder(spark).rstrip('/')}/surface-{next(tempfile._get_candidate_names())}"
+    return f"{session_folder(spark)}/surface-{next(tempfile._get_candidate_names())}"
 
 
 @query("SELECT 'csv' AS fmt, count(*) AS n, CAST(sum(n_nationkey) AS BIGINT) AS keys FROM nation UNION ALL SELECT 'json', count(*), CAST(sum(n_nationkey) AS BIGINT) FROM nation UNION ALL SELECT 'orc', count(*), CAST(sum(n_nationkey) AS BIGINT) FROM nation UNION ALL SELECT 'parquet', count(*), CAST(sum(n_nationkey) AS BIGINT) FROM nation")
@@ -78,6 +78,18 @@ def sink_partitioned(spark, d):
     return spark.read.parquet(folder).groupBy("n_elements").agg(F.count("*").alias("patterns"))
 
 
+@query("SELECT o_orderpriority, count(*) AS n FROM orders JOIN customer ON c_custkey = o_custkey WHERE c_acctbal > 0 GROUP BY 1")
+def sink_bucketed(spark, d):
+    """Orders and customers written in buckets of one key and joined bucket by bucket."""
+    import uuid
+
+    names = [f"gapseq_{t}_{uuid.uuid4().hex}" for t in ("orders", "customer")]
+    for name, t, key in zip(names, ("orders", "customer"), ("o_custkey", "c_custkey"), strict=True):
+        save(load(spark, d, t), _folder(spark), bucket_by=(8, key), table=name)
+    o, c = map(spark.table, names)
+    return o.join(c.hint("merge"), o.o_custkey == c.c_custkey).where("c_acctbal > 0").groupBy("o_orderpriority").agg(F.count("*").alias("n"))
+
+
 # --- projection, filters, joins ------------------------------------------------------------------------------------------
 
 
@@ -454,14 +466,18 @@ def batch_stateful_matches(spark, d):
     return streams.batch_matches(e, "view purchase", ALPHABET)
 
 
-@query()
+#: Users all of whose events the watermark has passed: it stands a day before the last event of all.
+PASSED = "SELECT user_id FROM events GROUP BY user_id HAVING epoch_ms(max(ts)) + 1 <= (SELECT epoch_ms(max(ts)) FROM events) - 86400000"
+
+
+@query(f"SELECT user_id, CAST(sum(hit) AS BIGINT) AS matches FROM (SELECT user_id, CAST(event_type = 'purchase' AND coalesce(lag(event_type) OVER (PARTITION BY user_id ORDER BY ts, event_id), '') = 'view' AS INTEGER) AS hit FROM events) WHERE user_id IN ({PASSED}) GROUP BY user_id")
 def stream_stateful_matches(spark, d):
     """Matches per user among the events that the watermark has passed."""
     out = streams.run_available(streams.stateful_matches(streams.event_stream(spark, d), {"view purchase": "view purchase"}, ALPHABET), "stateful")
     return out.groupBy("user_id").agg(F.max("matches").alias("matches"))
 
 
-@query()
+@query(f"SELECT pattern, support_count FROM ({mine_sql(EU + f' WHERE user_id IN ({PASSED})', 0.0001, 0, 2, 3, keep='pattern IN ({})'.format(repr('view > purchase') + ', ' + repr('view > click > purchase')))})")
 def stream_incremental_support(spark, d):
     """Support of given patterns over growing sequences, as far as the watermark has come."""
     given = {"view > purchase": "view purchase", "view > click > purchase": "view click purchase"}

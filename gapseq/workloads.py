@@ -19,6 +19,7 @@ from gapseq.gaps import GapPlan, GapWindow
 from gapseq.kernel import Prune
 from gapseq.miner.planner import mine
 from gapseq.miner.trace import mine_topk, mine_trace, search_counters
+from gapseq.pattern import to_text
 from gapseq.plans.shared import written
 from gapseq.query import structure
 from gapseq.sources import views
@@ -531,13 +532,13 @@ def feature_uniqueness_exact(spark, d):
 
 
 @query(f"""
-    WITH a AS ({mine_sql(EVEN, 0.2, 0, 1, 3)}), b AS ({mine_sql(ODD, 0.5, 0, 1, 3)})
+    WITH a AS ({mine_sql(EVEN, 0.2, 0, 1, 3)}), b AS ({mine_sql(ODD, 0.01, 0, 1, 3)})
     SELECT a.pattern, a.n_elements, a.support_count, a.support, b.support AS support_outside,
         round((a.support_count / (SELECT count(DISTINCT cid) FROM ({EVEN}))) / (b.support_count / (SELECT count(DISTINCT cid) FROM ({ODD}))), 6) AS uniqueness,
         coalesce(b.support_count = 0, false) AS exclusive FROM a LEFT JOIN b USING (pattern)
 """)
 def feature_uniqueness_floored(spark, d):
-    return _unique(spark, d, mode="floored", floor=0.5, max_len=3)
+    return _unique(spark, d, mode="floored", floor=0.01, max_len=3)
 
 
 @query(mine_sql(EW, 0.0001, 0, 5, 3, "pattern IN ('view > click > purchase', 'view > purchase', 'error')"))
@@ -651,6 +652,25 @@ def loglinear_fitted(spark, d):
     return loglinear.per_position_accuracy(p, (F.col("proba") >= 0.5).cast("int"), F.col("quality"))
 
 
+@query()
+def predict_positions(spark, d):
+    """Features to prediction: patterns that are specific to runs of the label h become columns of positions, a log-linear model is fitted on users of even
+    id, and its labels are compared with those of the others, position by position."""
+    positions = views.labelled_events(spark, d)
+    own, other = (segment.as_sequences(x) for x in segment.split_regions(segment.segment_regions(positions), "h"))
+    found = score.uniqueness(mine(own, 0.02, (0, 0), max_len=3), other, (0, 0))
+    best = score.filter_features(found.where("uniqueness is not null and support_outside > 0"), top=6, by="uniqueness").select("elements").collect()
+    names = {to_text(r.elements): f"f{k}" for k, r in enumerate(best)}
+    residues = model.to_sequences(positions.select(F.col("seq_id").alias("cid"), F.col("pos").alias("tid"), F.array("residue").alias("items")))
+    matrix = loglinear.feature_matrix(residues, [r.elements for r in best], (0, 0), level="position")
+    columns = matrix.groupBy(F.col("cid").alias("seq_id"), "pos").agg(*[F.max((F.col("feature") == text).cast("int")).alias(c) for text, c in names.items()])
+    rows = positions.join(columns, ["seq_id", "pos"], "left").na.fill(0, list(names.values())).withColumn("truth", (F.col("label") == "h").cast("int"))
+    even = F.col("seq_id").cast("bigint") % 2 == 0
+    weights, bias = loglinear.fit_loglinear(rows.where(even), list(names.values()), "truth")
+    p = loglinear.loglinear_proba(rows.where(~even), list(names.values()), weights, bias)
+    return loglinear.per_position_accuracy(p, (F.col("proba") >= F.lit(0.5)).cast("int"), F.col("truth"))
+
+
 @query()
 def chain_marginals(spark, d):
     """Per-position marginals of a two-label chain over event values."""
