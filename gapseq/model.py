@@ -90,6 +90,11 @@ def to_bitmaps(seqs: DataFrame) -> DataFrame:
     return placed.groupBy("cid", "weight", "item").agg(F.bit_or(bit).alias("bits"))
 
 
+def to_bitmap_map(seqs: DataFrame) -> DataFrame:
+    """(cid, weight, bits MAP<STRING, BIGINT>): one row per sequence, the words of its items by item."""
+    return to_bitmaps(seqs).groupBy("cid", "weight").agg(F.map_from_entries(F.collect_list(F.struct("item", "bits"))).alias("bits"))
+
+
 def to_bitmap_words(seqs: DataFrame) -> DataFrame:
     """(cid, weight, item, words ARRAY<BIGINT>): words of 63 positions, for sequences of any length."""
     placed = seqs.select("cid", "weight", "n_pos", F.posexplode("seq").alias("p", "items")).select("cid", "weight", "n_pos", F.floor(F.col("p") / USABLE).cast("int").alias("w"), (F.col("p") % USABLE).alias("q"), F.explode("items").alias("item"))

@@ -183,11 +183,13 @@ def agg_distinct(spark, d):
     return load(spark, d, "lineitem", ["l_orderkey", "l_linenumber"]).agg(F.count("*").alias("rows"), F.countDistinct("l_orderkey", "l_linenumber").alias("keys"))
 
 
-@query()
+@query("SELECT count(DISTINCT l_orderkey || '-' || l_linenumber) AS exact, true AS approx_near, true AS sketch_near FROM lineitem")
 def agg_approximate(spark, d):
     """Two sketches of the number of keys beside the exact count."""
     key = F.concat_ws("-", "l_orderkey", "l_linenumber")
-    return load(spark, d, "lineitem", ["l_orderkey", "l_linenumber"]).agg(F.countDistinct(key).alias("exact"), F.approx_count_distinct(key, 0.02).alias("approx"), F.hll_sketch_estimate(F.hll_sketch_agg(key, 14)).alias("sketch"))
+    found = load(spark, d, "lineitem", ["l_orderkey", "l_linenumber"]).agg(F.countDistinct(key).alias("exact"), F.approx_count_distinct(key, 0.02).alias("approx"), F.hll_sketch_estimate(F.hll_sketch_agg(key, 14)).alias("sketch"))
+    near = lambda c: F.abs(F.col(c) / F.col("exact") - 1) < 0.08  # noqa: E731  four times the stated error
+    return found.select("exact", near("approx").alias("approx_near"), near("sketch").alias("sketch_near"))
 
 
 LEVELS = "SELECT o_orderstatus AS status, o_orderpriority AS priority, count(*) AS n FROM orders GROUP BY {0}"
@@ -286,6 +288,15 @@ def sample_hash(spark, d):
     return rel.hash_sample(load(spark, d, "events"), "user_id", 10).select("event_id", "user_id")
 
 
+@query("SELECT CAST(0 AS BIGINT) AS cut_users, true AS about_a_tenth FROM (SELECT 1)")
+def sample_hash_bounds(spark, d):
+    """No user is taken in part, and the share of users is near the asked one."""
+    events = load(spark, d, "events")
+    own = rel.hash_sample(events, "user_id", 10).groupBy("user_id").agg(F.count("*").alias("n"))
+    both = events.groupBy("user_id").agg(F.count("*").alias("whole")).join(own, "user_id", "left")
+    return both.agg(F.count_if(F.col("n") < F.col("whole")).alias("cut_users"), (F.count("n") / F.count("*")).between(0.02, 0.2).alias("about_a_tenth"))
+
+
 @query()
 def sample_stratified(spark, d):
     return rel.stratified_sample(load(spark, d, "events"), "event_type", {"view": 0.1, "purchase": 0.5}, 7).select("event_id", "event_type")

@@ -138,6 +138,22 @@ def bitmap_word_weeks(spark, d):
     return model.to_bitmaps(views.user_weeks(spark, d)).select("cid", "item", "bits")
 
 
+@query(f"SELECT cid, count(DISTINCT item) AS items, coalesce(CAST(bit_or(CASE WHEN item = 'view' THEN 1::BIGINT << CAST(pos - 1 AS INTEGER) ELSE 0 END) AS BIGINT), 0) AS view_bits FROM ({EW}) GROUP BY cid")
+def bitmap_map_weeks(spark, d):
+    """The map layout: one row per sequence."""
+    m = model.to_bitmap_map(views.user_weeks(spark, d))
+    return m.select("cid", F.size("bits").cast("bigint").alias("items"), F.coalesce(F.try_element_at("bits", F.lit("view")), F.lit(0).cast("bigint")).alias("view_bits"))
+
+
+@query(f"SELECT cid AS seq_id, CAST(pos AS INTEGER) AS pos, residue, label FROM ({LABELLED})")
+def from_strings_events(spark, d):
+    """Residue and label strings of whole users, cut into positions again."""
+    rows = F.array_sort(F.collect_list(F.struct("pos", "residue", "label")))
+    joined = lambda k: F.array_join(F.transform("r", lambda x: x[k]), "")
+    strings = views.labelled_events(spark, d).groupBy("seq_id").agg(rows.alias("r")).select("seq_id", joined("residue").alias("residues"), joined("label").alias("labels"))
+    return model.from_strings(strings, "seq_id", "residues", "labels")
+
+
 @query(f"SELECT cid, item, count(*) AS ones, CAST((max(n) - 1) // 63 + 1 AS BIGINT) AS words FROM (SELECT *, max(pos) OVER (PARTITION BY cid) AS n FROM ({EU})) GROUP BY cid, item")
 def bitmap_words_events(spark, d):
     w = model.to_bitmap_words(views.user_events(spark, d))
@@ -155,6 +171,25 @@ def collapse_roles(spark, d):
     return model.collapse(views.roles(spark, d)).agg(F.count("*").alias("sequences"), F.sum("weight").alias("weight"))
 
 
+#: The four sequences of the worked example.
+WORKED = {"1": "ac a a b d", "2": "a c c b d", "3": "a c b d", "4": "ab b bc cd"}
+WORKED_ROWS = "SELECT * FROM (VALUES " + ", ".join(f"('{k}', {p}, '{i}')" for k, s in WORKED.items() for p, e in enumerate(s.split(), 1) for i in e) + ") AS t(cid, pos, item)"
+
+
+def worked(spark) -> DataFrame:
+    rows = [(k, [list(e) for e in s.split()], len(s.split()), 1) for k, s in WORKED.items()]
+    return spark.createDataFrame(rows, "cid string, seq array<array<string>>, n_pos int, weight bigint")
+
+
+for _name, (_lo, _hi) in {"free": (0, None), "contig": (0, 0), "maxgap1": (0, 1), "gap_1_1": (1, 1), "mingap1": (1, None)}.items():
+    query(mine_sets_sql(WORKED_ROWS, 0.5, _lo, _hi, 5), f"worked_example_{_name}")(lambda spark, d, w=(_lo, _hi): result(mine(worked(spark), 0.5, w)))
+
+
+@query(f"SELECT * FROM ({mine_sets_sql(WORKED_ROWS, 0.25, 0, None, 5)}) WHERE regexp_matches(pattern, '^a( > a)* > [bc] > [bc] > d$')")
+def worked_example_regex(spark, d):
+    return result(mine(worked(spark), 0.25, None, "a+ [b c]2 d", allow_istep=False))
+
+
 # --- mining --------------------------------------------------------------------------------------------------------------
 
 WINDOWS = {"free": (0, None), "maxgap0": (0, 0), "maxgap1": (0, 1), "maxgap2": (0, 2), "maxgap5": (0, 5), "mingap1": (1, None), "mingap2": (2, None), "gap_1_3": (1, 3)}
@@ -671,7 +706,18 @@ def predict_positions(spark, d):
     return loglinear.per_position_accuracy(p, (F.col("proba") >= F.lit(0.5)).cast("int"), F.col("truth"))
 
 
-@query()
+def lse(a: str, b: str) -> str:
+    return f"(greatest({a}, {b}) + ln(1 + exp(-abs(({a}) - ({b})))))"
+
+
+@query(f"""
+    WITH RECURSIVE s AS (SELECT CAST(user_id AS VARCHAR) AS cid, row_number() OVER (PARTITION BY user_id ORDER BY ts, event_id) AS tid, CASE WHEN event_type = 'purchase' THEN 1.0::DOUBLE ELSE -1.0::DOUBLE END AS w, count(*) OVER (PARTITION BY user_id) AS n FROM events),
+    f AS (SELECT cid, tid, 0.0::DOUBLE AS f0, w AS f1 FROM s WHERE tid = 1
+        UNION ALL SELECT s.cid, s.tid, {lse('f0 + 1.5', 'f1')}, s.w + {lse('f0', 'f1 + 1.5')} FROM f JOIN s ON s.cid = f.cid AND s.tid = f.tid + 1),
+    b AS (SELECT cid, tid, 0.0::DOUBLE AS b0, 0.0::DOUBLE AS b1 FROM s WHERE tid = n
+        UNION ALL SELECT s.cid, s.tid - 1, {lse('b0 + 1.5', 's.w + b1')}, {lse('b0', 's.w + b1 + 1.5')} FROM b JOIN s ON s.cid = b.cid AND s.tid = b.tid WHERE s.tid > 1)
+    SELECT cid, CAST(tid AS INTEGER) AS tid, round(1 / (1 + exp(f0 + b0 - f1 - b1)), 6) AS proba FROM f JOIN b USING (cid, tid)
+""")
 def chain_marginals(spark, d):
     """Per-position marginals of a two-label chain over event values."""
     e = views.event_transactions(spark, d, "user").select("cid", "tid", (F.array_contains("items", "purchase").cast("double") * 2 - 1).alias("w"))
