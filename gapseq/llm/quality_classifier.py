@@ -53,8 +53,8 @@ STRETCH = 100
 PRIOR_PAIRS = 20
 #: Bars of a score's unit that quantiles are read from.
 BARS = 1000
-#: Code points of a text that are scored at once.
-PART = 1 << 20
+#: Code points of a text that are scored at once, and n-grams that a worker counts at once.
+PART, COUNTED = 1 << 18, 1 << 20
 
 
 @lru_cache(1)
@@ -103,13 +103,23 @@ def gram_counts(texts: DataFrame) -> DataFrame:
     """
 
     def batches(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def handed(k: int, some: list[np.ndarray]) -> pa.RecordBatch:
+            seen, n = np.unique(np.concatenate(some), return_counts=True)
+            some.clear()
+            return pa.RecordBatch.from_arrays([pa.array(np.full(len(seen), k, np.int32)), pa.array(seen), pa.array(n.astype(np.int64))], ["part", "g", "n"])
+
+        held: dict[int, list[np.ndarray]] = {k: [] for k in range(PARTS)}
         for part in parts:
-            own = part.column("part").to_numpy()
-            for k in range(PARTS):
-                some = [g for text in part.column("text").filter(pa.array(own != k)) for g in grams(text.as_py() or "")]
-                if some:
-                    seen, n = np.unique(np.concatenate(some), return_counts=True)
-                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(seen), k, np.int32)), pa.array(seen), pa.array(n.astype(np.int64))], ["part", "g", "n"])
+            for text, of in zip(part.column("text"), part.column("part").to_pylist(), strict=True):
+                for g in grams(text.as_py() or ""):
+                    for k in held:
+                        if k != of:
+                            held[k].append(g)
+                            if sum(map(len, held[k])) > COUNTED:
+                                yield handed(k, held[k])
+        for k, some in held.items():
+            if some:
+                yield handed(k, some)
 
     bounded_batches(texts.sparkSession)
     return texts.select("part", "text").mapInArrow(batches, "part int, g bigint, n bigint").groupBy("part", "g").agg(F.sum("n").alias("n"))
