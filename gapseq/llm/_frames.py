@@ -14,7 +14,7 @@ BROADCAST_ROWS = 200_000
 
 
 #: Bytes of rows that a Python worker is handed at once; long texts make smaller batches of rows.
-BATCH_BYTES = 8 << 20
+BATCH_BYTES = 4 << 20
 
 
 def bounded_batches(spark: SparkSession) -> None:
