@@ -387,7 +387,7 @@ def kept(docs: DataFrame, labels: DataFrame, least: float = LEAST) -> DataFrame:
     scored, by_language = figures(docs, labels, fit(docs, labels), key.alias("_key"), least=least)
     gone = judged(scored, by_language).where("not keep").select(F.col("_key").alias("_gone")).distinct()
     gone = written(gone, "gone")
-    return docs.join(broadcast_if_small(gone, gone.count()), key == F.col("_gone"), "left_anti")
+    return docs.join(broadcast_if_small(gone, gone.count()), key == gone["_gone"], "left_anti")
 
 
 def op8_quality(spark, sf_dir: str) -> DataFrame:
