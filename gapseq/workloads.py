@@ -540,6 +540,16 @@ def property_nines(spark, d):
     return score.filter_features(score.uniqueness(found, other, GapWindow(0, 0)), top=10, by="uniqueness").select("pattern", "support_count", rounded("support").alias("support"), rounded("uniqueness").alias("uniqueness"))
 
 
+FOURS = mine_sets_sql(f"SELECT cid, pos, prop AS item FROM ({EW}) JOIN ({PROPERTY_ROWS}) USING (item)", 0.02, 0, 0, 4, 4).replace("(SELECT count(DISTINCT cid) FROM b)", f"(SELECT count(DISTINCT cid) FROM ({EW}))")
+
+
+@query(f"SELECT * FROM ({FOURS}) WHERE len(string_split(replace(pattern, ' > ', ','), ',')) = 4")
+def property_fours_weeks(spark, d):
+    """Any four contiguous properties of a user's week; an event may carry two, which are read one after another."""
+    weeks = segment.substitute(views.user_weeks(spark, d), BROWSE, "property")
+    return result(mine(weeks, 0.02, (0, 0), "/prp4", property_items=("browse", "money", "rare")))
+
+
 def _week_sides(spark, d):
     weeks = views.user_weeks(spark, d)
     inside = F.substring_index("cid", "-", 1).cast("int") % 2 == 0
