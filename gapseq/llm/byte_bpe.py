@@ -106,10 +106,23 @@ class Codec:
             for held in (self._ids, self._spans, self._splits):
                 held.clear()
             new = list(asked)
-        if new:
-            for piece, e in zip(new, self._model.encode_batch(new, add_special_tokens=False), strict=True):
-                self._ids[piece], self._spans[piece] = e.ids, e.offsets
-                self._splits[piece] = sum(a < b for (_, b), (a, _) in zip(e.offsets, e.offsets[1:], strict=False))
+        # A character of ASCII is one byte, so no token splits it and the ids tell the offsets.
+        plain, other = [p for p in new if p.isascii()], [p for p in new if not p.isascii()]
+        for piece, e in zip(plain, self._model.encode_batch_fast(plain, add_special_tokens=False) if plain else (), strict=True):
+            self._ids[piece] = e.ids
+        for piece, e in zip(other, self._model.encode_batch(other, add_special_tokens=False) if other else (), strict=True):
+            self._ids[piece], self._spans[piece] = e.ids, e.offsets
+            if n := sum(a < b for (_, b), (a, _) in zip(e.offsets, e.offsets[1:], strict=False)):
+                self._splits[piece] = n
+
+    def _offsets(self, piece: str) -> list[tuple[int, int]]:
+        if not piece.isascii():
+            return self._spans[piece]
+        ends = list(itertools.accumulate(len(self._spelled[i]) for i in self._ids[piece]))
+        return list(zip([0, *ends], ends, strict=False))
+
+    def _count_splits(self, pieces: list[str]) -> int:
+        return sum(n for p in pieces if (n := self._splits.get(p))) if self._splits else 0
 
     def encode(self, text: str | None) -> list[int]:
         ids: list[int] = []
@@ -124,7 +137,7 @@ class Codec:
         n = 0
         for pieces in self._pieces(text or ""):
             self._learn(pieces)
-            n += sum(map(self._splits.__getitem__, pieces))
+            n += self._count_splits(pieces)
         return n
 
     def encode_all(self, texts: Iterable[str | None]) -> Iterator[tuple[list[int], int]]:
@@ -135,7 +148,7 @@ class Codec:
         def flushed() -> Iterator[tuple[list[int], int]]:
             self._learn(itertools.chain.from_iterable(held))
             for pieces in held:
-                yield list(itertools.chain.from_iterable(map(self._ids.__getitem__, pieces))), sum(map(self._splits.__getitem__, pieces))
+                yield list(itertools.chain.from_iterable(map(self._ids.__getitem__, pieces))), self._count_splits(pieces)
             held.clear()
 
         for text in texts:
@@ -162,7 +175,7 @@ class Codec:
             self._learn(pieces)
             for p in pieces:
                 ids += self._ids[p]
-                for a, b in self._spans[p]:
+                for a, b in self._offsets(p):
                     starts.append(at + a)
                     ends.append(at + b)
                 at += len(p)
