@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -22,6 +24,21 @@ def bounded_batches(spark: SparkSession) -> None:
     spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
 
 
+_kept: dict[str, dict] = {}
+
+
+def kept_by(owner: str) -> dict:
+    """What a Python worker keeps for an operator from task to task. Workers serve one operator after another, so what is kept for any
+    other is dropped, and its memory goes back to the system."""
+    if others := [k for k in _kept if k != owner]:
+        for k in others:
+            del _kept[k]
+        gc.collect()
+        if trim := getattr(ctypes.CDLL(None), "malloc_trim", None):
+            trim(0)
+    return _kept.setdefault(owner, {})
+
+
 def broadcast_if_small(df: DataFrame, rows: int, limit: int = BROADCAST_ROWS) -> DataFrame:
     """df with a broadcast hint when its counted rows are within the limit, else as it is."""
     return F.broadcast(df) if rows <= limit else df

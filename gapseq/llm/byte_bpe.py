@@ -24,10 +24,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gapseq.llm._frames import bounded_batches, table
+from gapseq.llm._frames import bounded_batches, kept_by, table
 
 #: Pieces a worker keeps before it starts anew, and matches of one text that are held at once.
-KEPT_PIECES, HELD_MATCHES = 200_000, 50_000
+KEPT_PIECES, HELD_MATCHES = 150_000, 50_000
 
 
 @lru_cache(1)
@@ -191,15 +191,13 @@ class Codec:
         return ",".join(map(self._numerals.__getitem__, ids))
 
 
-_held: dict[str, Codec] = {}
-
-
 def _codec(shared, key: str) -> Codec:
     """The process's own codec, made once from the broadcast ranks."""
-    if key not in _held:
-        _held.clear()
-        _held[key] = Codec(*shared.value)
-    return _held[key]
+    held = kept_by("byte_bpe")
+    if key not in held:
+        held.clear()
+        held[key] = Codec(*shared.value)
+    return held[key]
 
 
 def _shared(df: DataFrame, ranks_path: str, pattern: str):

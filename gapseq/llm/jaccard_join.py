@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gapseq.llm._frames import bounded_batches, broadcast_if_small, table, written
+from gapseq.llm._frames import bounded_batches, broadcast_if_small, kept_by, table, written
 from gapseq.llm._shingles import SHINGLE, SIMILARITY
 
 ROWS, BANDS = 6, 40
@@ -75,8 +75,8 @@ def minhashes(hashes: np.ndarray, n: int = ROWS * BANDS) -> np.ndarray:
     """n MinHash values of 32 bits; a part of the shingles at a time."""
     a, b = _permutations(n)
     least = np.full(n, 0xFFFFFFFF, np.uint32)
-    for at in range(0, len(hashes), 4096):
-        drawn = (hashes[None, at : at + 4096] * a + b) >> np.uint64(32)
+    for at in range(0, len(hashes), 1024):
+        drawn = (hashes[None, at : at + 1024] * a + b) >> np.uint64(32)
         np.minimum(least, drawn.min(axis=1).astype(np.uint32), out=least)
     return least
 
@@ -106,6 +106,7 @@ def members(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     def batches(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import xxhash
 
+        kept_by("jaccard_join")
         for part in parts:
             digests, keys = [], []
             for text in part.column(1):

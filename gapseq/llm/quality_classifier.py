@@ -34,7 +34,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from gapseq.llm._frames import bounded_batches, broadcast_if_small, least_of_most, table, written
+from gapseq.llm._frames import bounded_batches, broadcast_if_small, kept_by, least_of_most, table, written
 
 ORDER = 4
 #: Bits of a symbol: ORDER of them fill a number. Code points beyond are folded into an area that no script uses.
@@ -108,6 +108,7 @@ def gram_counts(texts: DataFrame) -> DataFrame:
             some.clear()
             return pa.RecordBatch.from_arrays([pa.array(np.full(len(seen), k, np.int32)), pa.array(seen), pa.array(n.astype(np.int64))], ["part", "g", "n"])
 
+        kept_by("quality_classifier")
         held: dict[int, list[np.ndarray]] = {k: [] for k in range(PARTS)}
         for part in parts:
             for text, of in zip(part.column("text"), part.column("part").to_pylist(), strict=True):
@@ -297,6 +298,7 @@ def costs(docs: DataFrame, model: Model, *keep: Column) -> DataFrame:
     pair = pa.list_(pa.struct([("g", pa.int64()), ("n", pa.int64())]))
 
     def batches(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        kept_by("quality_classifier")
         own = shared.value
         for part in parts:
             cost, repeats, n, sizes, asked, times = [], [], [], [0], [], []
