@@ -8,11 +8,12 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from gapseq.automaton import compile_regex
+from gapseq.baselines.idlists import next_level
 from gapseq.features.score import pattern_support
 from gapseq.features.segment import substitute
 from gapseq.gaps import GapWindow
-from gapseq.miner.planner import job_of, mine
-from gapseq.model import threshold_of, to_transactions, total_weight
+from gapseq.miner.planner import job_of, mine, shaped
+from gapseq.model import item_counts, threshold_of, total_weight
 from gapseq.pattern import text_of
 from gapseq.plans.shared import settled, written
 
@@ -67,13 +68,22 @@ def id_lists(rows: DataFrame, min_count: int, lo: float, hi: float | None, max_l
 
 
 def baseline_idlist(seqs: DataFrame, min_sup, gaps: GapWindow = GapWindow(), max_len: int = 5) -> DataFrame:
-    """For single-item sequences; sets are refused, as their patterns would be left out."""
-    if seqs.where(F.exists("seq", lambda e: F.size(e) > 1)).limit(1).count():
+    """Lists of (sequence, end position) joined with each other, level by level. For single-item sequences; sets are refused, as their patterns would be
+    left out. The driver holds the patterns found, which are the output."""
+    seqs = settled(seqs, "sequences")
+    job, _ = job_of(seqs, min_sup, gaps)
+    if job.allow_istep:
         raise ValueError("elements of several items: the patterns of this method have one item per element")
-    total = total_weight(seqs)
-    rows = to_transactions(seqs).select("cid", F.col("tid").alias("pos"), F.explode("items").alias("item"))
-    found = id_lists(rows, threshold_of(min_sup, total), gaps.min, None if gaps.max is None else gaps.max + 1, max_len)
-    return found.select("pattern", "n_elements", "support_count", (F.col("support_count") / total).alias("support"))
+    code = {i: k for k, i in enumerate(job.items)}
+    level = {(code[r.item],): r.seq_count for r in item_counts(seqs).where(F.col("seq_count") >= job.threshold).collect()}
+    found = dict(level)
+    for _ in range(2, max_len + 1):
+        if not level:
+            break
+        level = next_level(seqs, job.items, list(level), gaps, job.threshold)
+        found |= level
+    rows = [([[job.items[c]] for c in p], int(n)) for p, n in found.items()]
+    return shaped(seqs.sparkSession.createDataFrame(rows, "elements array<array<string>>, support_count bigint"), job)
 
 
 def mine_time_gaps(events: DataFrame, cid: Column, seconds: Column, item: Column, min_sup, min_seconds: float, max_seconds: float | None, max_len: int = 4) -> DataFrame:

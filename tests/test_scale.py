@@ -72,6 +72,36 @@ def test_id_lists_of_one_long_sequence(spark):
     assert found == {r.pattern for r in mine(seqs, 2, (0, 1), max_len=3).collect()}
 
 
+@pytest.mark.parametrize("gaps", [(0, None), (2, None), (0, 0), (0, 1), (1, 1), (1, 3)])
+def test_id_lists_are_joined_in_tasks(spark, monkeypatch, gaps):
+    """Neither lists nor sequences travel: no table of lists is written and none is joined with another."""
+
+    def refused(*args, **options):
+        raise AssertionError("lists left their task")
+
+    seqs = frame(spark, [[{"abc"[(k * k + p * (k + 3)) % 3]} if (k + p) % 7 else set() for p in range(k % 9)] for k in range(40)]).withColumn("weight", F.col("n_pos").cast("bigint") % 3 + 1).repartition(5)
+    want = {r.pattern: r.support_count for r in mine(seqs, 15, gaps, max_len=4).collect()}
+    monkeypatch.setattr(methods, "written", refused)
+    monkeypatch.setattr(type(seqs), "join", refused)
+    found = {r.pattern: r.support_count for r in methods.baseline_idlist(seqs, 15, methods.GapWindow(*gaps), 4).collect()}
+    assert found == want and len(want) > 5
+    assert not methods.baseline_idlist(seqs, 15000).collect()
+
+
+def test_pieces_of_id_lists_hold_every_sequence(monkeypatch):
+    import numpy as np
+    import pyarrow as pa
+
+    from gapseq.baselines import idlists
+
+    seqs = [[["a"]] * n for n in (0, 2, 9, 1, 1, 0, 4)]
+    batch = pa.RecordBatch.from_arrays([pa.array(seqs, pa.list_(pa.list_(pa.string()))), pa.array(np.arange(7))], ["seq", "weight"])
+    monkeypatch.setattr(idlists, "MOST_PLACES", 4)
+    parts = list(idlists.pieces(batch))
+    assert [x for own, _ in parts for x in own.to_pylist()] == seqs and [w for _, ws in parts for w in ws.tolist()] == list(range(7)) and len(parts) > 3
+    assert not list(idlists.pieces(batch.slice(0, 0)))
+
+
 def test_joins_without_equality_count_their_side(spark, monkeypatch):
     a, b = spark.range(5).toDF("x"), spark.range(20).toDF("y")
     assert relational.theta_join(a, b, F.col("x") < F.col("y")).count() == 85
