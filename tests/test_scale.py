@@ -4,7 +4,7 @@ import pytest
 from example import EXAMPLE
 from pyspark.sql import functions as F
 
-from gapseq import model, workloads
+from gapseq import model, surface, workloads
 from gapseq.baselines import methods
 from gapseq.miner import planner, trace
 from gapseq.miner.planner import choose, job_of, mine
@@ -102,6 +102,17 @@ def test_pieces_of_id_lists_hold_every_sequence(monkeypatch):
     assert not list(idlists.pieces(batch.slice(0, 0)))
 
 
+def test_recursive_sql_has_no_limit_of_rows(spark, sf):
+    key, want = "spark.sql.cteRecursionRowLimit", surface.QUERIES["sql_recursive"](spark, sf).collect()
+    before = spark.conf.get(key)
+    spark.conf.set(key, 500)
+    try:
+        assert sorted(surface.QUERIES["sql_recursive"](spark, sf).collect()) == sorted(want) and want
+        assert spark.conf.get(key) == "500"
+    finally:
+        spark.conf.set(key, before)
+
+
 def test_joins_without_equality_count_their_side(spark, monkeypatch):
     a, b = spark.range(5).toDF("x"), spark.range(20).toDF("y")
     assert relational.theta_join(a, b, F.col("x") < F.col("y")).count() == 85
