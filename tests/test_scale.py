@@ -44,6 +44,19 @@ def test_traces_by_levels_are_the_same(spark, monkeypatch, regex, options):
     assert [r for r in one if r[1]] == levels and len(levels) > 10
 
 
+@pytest.mark.parametrize("regex,options", [(None, {}), ("a+ [b c]2 d", {"max_len": 3}), ("a b", {"itemset_mode": "element", "max_items": 4}), ("[a b] c", {"max_items": 3})])
+def test_prunes_are_counted_together(spark, monkeypatch, regex, options):
+    """Eight searches share the scans of their levels and count the nodes that each alone would look at."""
+    seqs = shared.written(frame(spark, [s.split() for s in EXAMPLE.values()]).repartition(3), "sequences")
+    alone = {(name, r.verdict): r.nodes for name, p in workloads.PRUNES.items() for r in trace.search_counters(trace.mine_trace(seqs, 2, (0, 1), regex, prune=p, **options)).collect()}
+    scans, counted = [], trace.both_counts
+    monkeypatch.setattr(trace, "both_counts", lambda *a: scans.append(a) or counted(*a))
+    together = {(r.prune, r.verdict): r.nodes for r in trace.prune_counts(seqs, 2, (0, 1), regex, workloads.PRUNES, **options).collect()}
+    assert together == alone and len(alone) > 10
+    # A scan of the items and one of each level, the last one without a candidate.
+    assert len(scans) <= 7
+
+
 def test_prunes_search_less_and_find_the_same(spark, sf):
     nodes = {}
     for r in workloads.QUERIES["prune_counters"](spark, sf).collect():
