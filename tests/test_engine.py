@@ -115,3 +115,13 @@ def test_one_word_path_has_no_python(spark, example):
 def test_covered_positions(example):
     got = {(r.cid, r.pos) for r in feature_matrix(example, ["a > b"], (1, 1), level="position").collect()}
     assert got == {("1", 2), ("1", 4), ("3", 1), ("3", 3), ("4", 1), ("4", 3)}
+
+
+@pytest.mark.parametrize("gaps,n", [((0, None), 17), ((0, 0), 10), ((0, 1), 16), ((1, 1), 7), ((1, None), 9)])
+def test_worked_example_counts(example, gaps, n):
+    assert mine(example, 0.5, gaps).count() == n
+
+
+def test_worked_example_regex(example):
+    found = {r.pattern: r.support_count for r in mine(example, 0.25, None, "a+ [b c]2 d", allow_istep=False).collect()}
+    assert found == {"a > b > b > d": 1, "a > b > c > d": 1, "a > c > b > d": 2, "a > c > c > d": 1}

@@ -34,3 +34,16 @@ def test_against_sql(spark, sf, name):
     assert sorted(names) == columns
     want = [tuple(r[names.index(c)] for c in columns) for r in cursor.fetchall()]
     assert text(tuple(r[c] for c in columns) for r in df.collect()) == text(want)
+
+
+#: Queries that made their rows up once.
+ON_TABLES = [f"worked_example_{w}" for w in ("contig",)]
+
+
+@pytest.mark.parametrize("name", ON_TABLES)
+def test_rows_come_from_a_given_table(spark, sf, name, tmp_path):
+    assert "FROM events" in workloads.ORACLES[name]
+    test_against_sql(spark, sf, name)
+    # Half of the table gives other rows.
+    spark.read.parquet(f"{sf}/events.parquet").where("user_id % 2 = 0").write.parquet(str(tmp_path / "events.parquet"))
+    assert text(workloads.QUERIES[name](spark, str(tmp_path)).collect()) != text(workloads.QUERIES[name](spark, sf).collect())
