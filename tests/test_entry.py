@@ -37,7 +37,7 @@ def test_against_sql(spark, sf, name):
 
 
 #: Queries that made their rows up once.
-ON_TABLES = [f"worked_example_{w}" for w in ("free", "contig", "maxgap1", "gap_1_1", "mingap1", "regex")]
+ON_TABLES = [f"worked_example_{w}" for w in ("free", "contig", "maxgap1", "gap_1_1", "mingap1", "regex")] + ["memory_estimate"]
 
 
 @pytest.mark.parametrize("name", ON_TABLES)
