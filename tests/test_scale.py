@@ -126,6 +126,20 @@ def test_recursive_sql_has_no_limit_of_rows(spark, sf):
         spark.conf.set(key, before)
 
 
+def test_recursive_sql_gathers_no_rows_on_the_driver(spark, sf):
+    """Whatever the session holds to be small, the one row of the total is all that is broadcast."""
+    want = surface.QUERIES["sql_recursive"](spark, sf).collect()
+    held = {"spark.sql.autoBroadcastJoinThreshold": "1g", "spark.sql.maxBroadcastTableSize": "4k"}
+    before = {key: spark.conf.get(key) for key in held}
+    try:
+        for key, value in held.items():
+            spark.conf.set(key, value)
+        assert sorted(surface.QUERIES["sql_recursive"](spark, sf).collect()) == sorted(want) and want
+    finally:
+        for key, value in before.items():
+            spark.conf.set(key, value)
+
+
 def test_joins_without_equality_count_their_side(spark, monkeypatch):
     a, b = spark.range(5).toDF("x"), spark.range(20).toDF("y")
     assert relational.theta_join(a, b, F.col("x") < F.col("y")).count() == 85
